@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
-from . import exact, packing
+from . import ann, bpe, exact, lines, packing, simhash
 
 QUERIES = {
+    "op1_line_dedup": lines.op1_line_dedup,
+    "op2_simhash_near_dedup": simhash.op2_simhash_near_dedup,
+    "op3_ann": ann.op3_ann,
+    "op4_byte_bpe": bpe.op4_byte_bpe,
     "op5_exact_dedup": exact.op5_exact_dedup,
     "op10_packing": packing.op10_packing,
 }
 
 ORACLES = {
+    "op1_line_dedup": lines.OP1_SQL,
     "op5_exact_dedup": exact.OP5_SQL,
 }
