@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import ann, bpe, exact, lines, packing, simhash
+from . import ann, bpe, exact, lines, packing, quality, secrets, simhash, toxicity
 
 QUERIES = {
     "op1_line_dedup": lines.op1_line_dedup,
@@ -10,6 +10,9 @@ QUERIES = {
     "op3_ann": ann.op3_ann,
     "op4_byte_bpe": bpe.op4_byte_bpe,
     "op5_exact_dedup": exact.op5_exact_dedup,
+    "op6_secret_scan": secrets.op6_secret_scan,
+    "op7_quality": quality.op7_quality,
+    "op8_toxicity": toxicity.op8_toxicity,
     "op10_packing": packing.op10_packing,
 }
 
