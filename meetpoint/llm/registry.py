@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import ann, bpe, exact, lines, packing, quality, secrets, simhash, toxicity
+from . import ann, bpe, exact, lines, packing, passages, quality, secrets, simhash, toxicity
 
 QUERIES = {
     "op1_line_dedup": lines.op1_line_dedup,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_secret_scan": secrets.op6_secret_scan,
     "op7_quality": quality.op7_quality,
     "op8_toxicity": toxicity.op8_toxicity,
+    "op9_passage_dedup": passages.op9_passage_dedup,
     "op10_packing": packing.op10_packing,
 }
 
