@@ -121,22 +121,24 @@ def possibly_repeated(df: DataFrame, column: str, filters: DataFrame, n: int, fl
     return df.join(again, df[column] == F.col("__mp_h"), "left").withColumn(flag, F.col("__mp_h").isNotNull()).drop("__mp_h")
 
 
-def mark_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
+def mark_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, wide: bool | None = None) -> DataFrame:
     """One row for each input row with ``keep_id, group_size, kept, text_sha256`` beside the columns ``carry``.
 
     Texts are equal if they are identical without ASCII white space; null is empty, and empty texts form one group.
     The row with the most code points stays, then the smallest id (null last); of rows that tie in both, exactly one
     stays.  ``carry`` (default: all columns) are the input's columns in the result; they may have any other names.
-    An empty table gives an empty result.
+    An empty table gives an empty result.  Rows that are ``wide`` (they carry texts) are scanned twice instead of being
+    written in between.
     """
     carry = docs.columns if carry is None else carry
     text = F.col(text_col)
     rows = docs.select(*[F.col(f"`{c}`").alias(f"__mp_c{i}") for i, c in enumerate(carry)], F.col(id_col).alias("__mp_id"), F.sha2(normalised(text).cast("binary"), 256).alias("__mp_sha"), F.length(F.coalesce(text, F.lit(""))).alias("__mp_len"))
     rows = rows.withColumn("__mp_hash", F.xxhash64("__mp_sha"))
-    if text_col not in carry:
+    wide = text_col in carry if wide is None else wide
+    if not wide:
         rows = materialise(rows, "keys")
         narrow = rows
-    else:
+    else:  # wide rows are read twice rather than written
         narrow = materialise(rows.select("__mp_hash"), "keys")
     filters, n = repeated_filter(narrow, "__mp_hash", narrow.count())
     tested = possibly_repeated(rows, "__mp_hash", filters, n, "__mp_maybe")
@@ -149,6 +151,13 @@ def mark_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return alone.unionByName(grouped)
 
 
+def drop_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each group of equal texts, all columns as they were."""
+    nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__mp_doc"), F.col(id_col).alias("__mp_key"), F.col(text_col).alias("__mp_body"))
+    kept = mark_duplicates(nested, "__mp_key", "__mp_body", carry=["__mp_doc"], wide=True).where("kept")
+    return kept.select(*[F.col(f"__mp_doc.`{c}`").alias(c) for c in docs.columns])
+
+
 def op5_exact_dedup(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return mark_duplicates(docs, carry=["doc_id"]).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")

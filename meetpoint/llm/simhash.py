@@ -180,6 +180,18 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return marks.join(by_fp, "fp").select(F.col("id").alias(id_col), "fp", "component_id")
 
 
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, t: int = 7) -> DataFrame:
+    """``docs`` with one row of each component of linked fingerprints: the smallest id, null last; all columns stay."""
+    nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(id_col).alias("id"), fingerprint(F.col(text_col), k).alias("fp"), F.monotonically_increasing_id().alias("row"))
+    rows = materialise(nested, "marked")
+    distinct = rows.groupBy("fp").agg(F.min(F.struct(F.col("id").isNull().alias("n"), "id", "row")).alias("first"))
+    distinct = materialise(distinct, "distinct")
+    roots = connected_components(linked(distinct.select("fp"), t), "a", "b")
+    placed = distinct.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    stays = placed.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.row").alias("row"))
+    return rows.join(stays, "row", "left_semi").select(*[F.col(f"doc.`{c}`").alias(c) for c in docs.columns])
+
+
 def op2_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return near_duplicates(docs).select("doc_id", hex_of(F.col("fp")).alias("fingerprint"), "component_id")
