@@ -1,4 +1,298 @@
-"""Queries of the meeting-point engine by name, and their SQL twins."""
+"""Queries of the meeting-point engine by name.
 
-QUERIES = {}
-ORACLES = {}
+Methods run on the nearest-neighbour network with the customer groups unless their name says otherwise.  The network,
+the located groups and the shortest-path index are stored once for each session and input folder, as every method
+presupposes them; all else is computed anew.
+"""
+
+from __future__ import annotations
+
+import functools
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from .operators import baseline, cost, euclid, exact, greedy, kdtree, metrics, prune
+from .operators import index as ix
+from .operators import network as NW
+from .operators import points as P
+from .oracles import ORACLES  # noqa: F401
+from .plans import planner
+from .plans.scratch import materialise
+from .sources import networks as N
+from .sources import workloads as L
+from .streaming import windows as S
+
+
+class Ground:
+    """A stored network with its groups and index."""
+
+    _held: dict = {}
+
+    def __init__(self, spark: SparkSession, sf_dir: str, network: str = "knn"):
+        net = {"knn": N.knn, "town": N.town, "lattice": N.lattice, "cosupply": N.cosupply}[network](spark, sf_dir)
+        if network == "town":
+            net = NW.largest_component(net)
+        self.net = NW.RoadNetwork(materialise(net.vertices, "vertices"), materialise(net.edges, "edges"), network)
+        self.spark, self.sf_dir = spark, sf_dir
+
+    @functools.cached_property
+    def points(self) -> DataFrame:
+        return materialise(L.segments(self.spark, self.sf_dir, self.net), "points")
+
+    @functools.cached_property
+    def index(self) -> DataFrame:
+        return materialise(ix.build(self.net, "full"), "index")
+
+    @functools.cached_property
+    def best(self) -> DataFrame:
+        return materialise(exact.vertex_scan(self.points, self.index), "best")
+
+    @classmethod
+    def of(cls, spark: SparkSession, sf_dir: str, network: str = "knn") -> Ground:
+        key = (spark.sparkContext.applicationId, sf_dir, network)
+        if key not in cls._held:
+            cls._held[key] = cls(spark, sf_dir, network)
+        return cls._held[key]
+
+
+def _on(network: str = "knn"):
+    """A query from a function of the stored ground."""
+
+    def wrap(f):
+        @functools.wraps(f)
+        def run(spark, sf_dir):
+            return f(Ground.of(spark, sf_dir, network))
+
+        return run
+
+    return wrap
+
+
+QUERIES: dict = {}
+
+
+def _query(name: str, network: str | None = "knn"):
+    def put(f):
+        QUERIES[name] = f if network is None else _on(network)(f)
+        return f
+
+    return put
+
+
+for _name, _build in (("net_town", N.town), ("net_knn", N.knn), ("net_lattice", N.lattice), ("net_cosupply", N.cosupply)):
+    QUERIES[f"{_name}_edges"] = lambda spark, sf_dir, f=_build: f(spark, sf_dir).edges
+QUERIES["net_town_vertices"] = lambda spark, sf_dir: N.town(spark, sf_dir).vertices
+QUERIES["town_components"] = lambda spark, sf_dir: NW.components(N.town(spark, sf_dir))
+QUERIES["order_points"] = lambda spark, sf_dir: L.order_groups(spark, sf_dir, N.town(spark, sf_dir))
+QUERIES["network_faults"] = lambda spark, sf_dir: NW.validate(N.town(spark, sf_dir))
+
+_simple = {
+    "segment_points": lambda g: L.segments(g.spark, g.sf_dir, g.net),
+    "segment_points_flipped": lambda g: P.flip(g.points),
+    "index_full": lambda g: ix.build(g.net, "full"),
+    "index_relax": lambda g: ix.build(g.net, "relax", P.ends(g.points.where("q_seq = 1")), radius=20000),
+    "index_radius": lambda g: ix.build(g.net, "full", radius=20000).select("src", "dst", "dist"),
+    "dist_vv": lambda g: cost.vertex_vertex(g.net.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), g.index),
+    "dist_pv": lambda g: cost.pairwise(g.points, g.index).groupBy("query_id", "q_seq").agg(F.sum("d").alias("total"), F.min("d").alias("nearest"), F.max("d").alias("farthest")),
+    "dist_pp": lambda g: cost.point_point(g.points, g.index),
+    "vertex_scan": lambda g: exact.vertex_scan(g.points, g.index),
+    "vertex_scan_unweighted": lambda g: exact.vertex_scan(g.points.withColumn("w", F.lit(1).cast("long")), g.index),
+    "vertex_scan_ties": lambda g: exact.vertex_scan(g.points, g.index, ties="all"),
+    "flow_scan": lambda g: exact.flow_scan(g.points, g.net),
+    "top_k_places": lambda g: exact.top_k(g.points, g.index, 5),
+    "surface": lambda g: exact.surface(g.points, g.index),
+    "local_minima": lambda g: metrics.local_minima(exact.surface(g.points, g.index), g.net),
+    "split_scan": lambda g: baseline.split_scan(g.points, g.net, g.index),
+    "minmax": lambda g: exact.minmax(g.points, g.net, g.index),
+    "hull_phase1": lambda g: _corners(prune.end_hull(g.points, g.net)),
+    "hull_phase1_window": lambda g: prune.inside(prune.end_hull(g.points, g.net), kdtree.build(g.net.vertices)),
+    "hull_window1": lambda g: prune.hull_window(g.points, g.net, g.index, phases=1),
+    "hull_phase2": lambda g: _corners(prune.path_hull(g.points, g.net, g.index)),
+    "hull_window2": lambda g: prune.hull_window(g.points, g.net, g.index, phases=2),
+    "window_terms": lambda g: prune.window_terms(g.points, g.net, g.index),
+    "partition_window": lambda g: baseline.partition_window(g.points, g.net, g.index),
+    "centroid": lambda g: greedy.centroid(g.points),
+    "nearest_vertex": lambda g: greedy.start(g.points, g.net),
+    "kd_leaves": lambda g: kdtree.leaves(kdtree.build(g.net.vertices)),
+    "greedy_descent": lambda g: greedy.descend(g.points, g.net, g.index)[0],
+    "greedy_trace": lambda g: greedy.descend(g.points, g.net, g.index)[1],
+    "greedy_steps": lambda g: metrics.steps(greedy.descend(g.points, g.net, g.index)[0]),
+    "greedy_forest": lambda g: greedy.forest(exact.surface(g.points, g.index), g.net),
+    "greedy_with_points": lambda g: greedy.with_points(greedy.descend(g.points, g.net, g.index)[0], g.points, g.index),
+    "abandon_trace": lambda g: cost.abandon_trace(g.points, g.index),
+    "io_cost": lambda g: cost.io_cost(g.points, g.points.select("query_id").distinct().crossJoin(g.net.vertices.agg(F.count("*").alias("n_vertices")))),
+    "search_space": lambda g: metrics.search_space(g.points, g.net),
+    "weber": lambda g: euclid.weber(g.points),
+    "enclosing_circle": lambda g: euclid.enclosing_circle(g.points),
+    "sampled_costs": lambda g: baseline.sampled(g.points, g.net, g.index, 1).groupBy("query_id").agg(F.min("sd").alias("least"), F.count("*").alias("n")),
+    "method_choice": lambda g: planner.choose(g.points, g.net),
+}
+for _name, _f in _simple.items():
+    QUERIES[_name] = _on()(_f)
+
+
+def _corners(hulls: DataFrame) -> DataFrame:
+    return hulls.select("query_id", F.explode("corners").alias("c")).select("query_id", "c.v", "c.x", "c.y")
+
+
+@_query("hub_distances")
+def _hub_distances(g):
+    v = g.net.vertices
+    pairs = v.select(F.col("v").alias("a")).join(v.select(F.col("v").alias("b")), F.col("a") < F.col("b"))
+    return ix.hub_distance(pairs, materialise(ix.hub_labels(g.net), "labels"))
+
+
+def _seed(g) -> DataFrame:
+    return materialise(greedy.descend(g.points, g.net, g.index)[0].select("query_id", "v", "sd"), "seed")
+
+
+@_query("ball_scan")
+def _ball_scan(g):
+    return prune.ball_scan(g.points, g.net, g.index, _seed(g)).select("query_id", "kind", "cand_id", "sd")
+
+
+@_query("seeded_scan")
+def _seeded_scan(g):
+    return exact.vertex_scan(g.points, g.index, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+
+
+@_query("seeded_hull1")
+def _seeded_hull1(g):
+    return prune.hull_window(g.points, g.net, g.index, phases=1, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+
+
+@_query("seeded_hull2")
+def _seeded_hull2(g):
+    return prune.hull_window(g.points, g.net, g.index, phases=2, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+
+
+@_query("abandon_trace_seeded")
+def _abandon_trace_seeded(g):
+    return cost.abandon_trace(g.points, g.index, _seed(g).select("query_id", F.col("sd").alias("bound")))
+
+
+@_query("greedy_budget")
+def _greedy_budget(g):
+    budget = g.best.select("query_id", (F.col("sd") + (F.col("query_id") % 3 - 1) * F.floor(F.col("sd") / 500)).alias("budget"))
+    return greedy.within_budget(g.points, g.net, g.index, budget)
+
+
+@_query("cosupply_scan", "cosupply")
+def _cosupply_scan(g):
+    return exact.vertex_scan(g.points, g.index)
+
+
+@_query("lattice_median", "lattice")
+def _lattice_median(g):
+    placed = materialise(L.at_vertices(g.spark, g.sf_dir, g.net), "placed")
+    return exact.flow_scan(placed, g.net).select("query_id", "sd")
+
+
+@_query("order_flow", "town")
+def _order_flow(g):
+    """Every order on the town network: the flow of queries that the engine is for."""
+    return exact.flow_scan(materialise(L.order_groups(g.spark, g.sf_dir, g.net), "orders"), g.net)
+
+
+@_query("path_hops")
+def _path_hops(g):
+    return ix.path(prune.corner_pairs(prune.end_hull(g.points, g.net)), g.index)
+
+
+@_query("metric_violations")
+def _metric_violations(g):
+    a, b = g.index.alias("a"), g.index.alias("b")
+    back = a.join(b, (F.col("a.src") == F.col("b.dst")) & (F.col("a.dst") == F.col("b.src"))).agg(F.count_if(F.col("a.dist") != F.col("b.dist")).alias("asymmetric"))
+    arcs = g.net.arcs().select(F.col("src").alias("x"), F.col("dst").alias("y"), "len")
+    over = a.join(arcs, F.col("a.dst") == F.col("x")).join(b, (F.col("b.src") == F.col("a.src")) & (F.col("b.dst") == F.col("y"))).agg(F.count_if(F.col("b.dist") > F.col("a.dist") + F.col("len")).alias("triangle"))
+    return back.crossJoin(over)
+
+
+@_query("theorem_violations")
+def _theorem_violations(g):
+    inside = baseline.sampled(g.points, g.net, g.index, 3).groupBy("query_id").agg(F.min("sd").alias("inside"))
+    return inside.join(g.best, "query_id").agg(F.count_if(F.col("inside") < F.col("sd")).alias("cheaper_inside"))
+
+
+def _answers(g, points: DataFrame) -> tuple[dict[str, DataFrame], DataFrame]:
+    best = materialise(exact.vertex_scan(points, g.index), "exact")
+    walk = materialise(greedy.descend(points, g.net, g.index)[0], "walk")
+    return {"vertex_scan": best, "hull_window1": prune.hull_window(points, g.net, g.index, 1), "hull_window2": prune.hull_window(points, g.net, g.index, 2), "greedy_descent": walk, "partition_window": baseline.partition_window(points, g.net, g.index)}, best
+
+
+def _sweep(kind: str):
+    def run(g):
+        configs = L.configurations(g.spark, kind)
+        points = materialise(L.generate(g.net, configs), "generated")
+        answers, best = _answers(g, points)
+        compared = metrics.compare(answers, best).join(F.broadcast(configs.select("query_id", "config_id", "alpha_pct", "np", "nw")), "query_id")
+        return metrics.summary(compared, ["config_id", "alpha_pct", "np", "nw"])
+
+    return run
+
+
+for _kind in ("alpha", "np", "groups"):
+    QUERIES[f"sweep_{_kind}"] = _on()(_sweep(_kind))
+
+
+@_query("generated_points")
+def _generated_points(g):
+    return L.generate(g.net, L.configurations(g.spark, "alpha"))
+
+
+@_query("generated_clipped")
+def _generated_clipped(g):
+    return L.generate_clipped(g.net, L.configurations(g.spark, "groups", 20))
+
+
+@_query("generated_windows")
+def _generated_windows(g):
+    return L.windows(g.net, L.configurations(g.spark, "groups"))
+
+
+@_query("failure_census")
+def _failure_census(g):
+    answers, best = _answers(g, g.points)
+    return metrics.failures(metrics.compare(answers, best))
+
+
+@_query("report_rollup")
+def _report_rollup(g):
+    answers, best = _answers(g, g.points)
+    rows = metrics.compare(answers, best).withColumn("nation", F.floor(F.col("query_id") / 26))
+    return rows.rollup("method", "nation").agg(F.count("*").alias("n_queries"), F.count_if(F.col("sd") == F.col("best")).alias("hits"), F.round(F.avg("ratio"), 6).alias("avg_ratio"), F.percentile("ratio", 0.95).alias("p95"))
+
+
+@_query("report_pivot")
+def _report_pivot(g):
+    answers, best = _answers(g, g.points)
+    return metrics.compare(answers, best).groupBy("query_id").pivot("method", list(answers)).agg(F.first("sd"))
+
+
+@_query("optimum_kinds")
+def _optimum_kinds(g):
+    return g.best.groupBy("kind").agg(F.count("*").alias("n"), F.sum("sd").alias("total"))
+
+
+@_query("stream_windows_batch_twin")
+def _stream_twin(g):
+    return S.answer_windows(g.spark, S.located(N.read(g.spark, g.sf_dir, "events"), g.net), g.net, "1 day")
+
+
+@_query("session_groups")
+def _session_groups(g):
+    return S.sessions(N.read(g.spark, g.sf_dir, "events"))
+
+
+@_query("asof_location")
+def _asof(g):
+    return S.latest_before(N.read(g.spark, g.sf_dir, "events"), "1 day")
+
+
+@_query("props_filter", None)
+def _props(spark, sf_dir):
+    return S.with_props(N.read(spark, sf_dir, "events")).groupBy("event_type").agg(F.count("*").alias("n"), F.sum("k").alias("total"))
+
+
+__all__ = ["QUERIES", "ORACLES", "Ground"]

@@ -1 +1 @@
-
+"""Groups that arrive as a stream of located events."""
