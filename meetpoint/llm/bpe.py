@@ -14,6 +14,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+import struct
 
 import numpy as np
 import pandas as pd
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 from ..plans.scratch import materialise
 
 #: Characters in a block (one longer text is a block of its own), and ranges of word hashes.
-BLOCK_CHARS, RANGES = 12_000_000, 64
+BLOCK_CHARS, RANGES = 32_000_000, 64
 #: Distinct words that a task keeps encoded.
 CACHE_WORDS = 400_000
 #: White space as Unicode defines it, which the tokenizer's pattern means by ``\\s``.
@@ -34,6 +35,16 @@ _WS = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u30
 _WORDS = re.compile(f" ?[^{_WS}]+|[{_WS}]+(?![^{_WS}])|[{_WS}]+")
 
 
+#: Marks that end a word; after a letter or digit the pattern begins a match of its own there.
+_MARKS = ".,;:!?#$%&*"
+
+
+def split_marks(word: str) -> tuple[str, str]:
+    """A word without the marks that end it, and those marks, where that splits no match of the pattern."""
+    stem = word.rstrip(_MARKS)
+    return (stem, word[len(stem) :]) if stem != word and stem[-1:].isalnum() else (word, "")
+
+
 def read_ranks(path: str) -> dict[bytes, int]:
     with open(path, "rb") as f:
         return {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
@@ -61,18 +72,35 @@ class WordBpe:
 
 
 def _squeeze(a: bytes) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(a)
+    return zstandard.ZstdCompressor(level=3).compress(a)
 
 
 def _expand(a: bytes) -> bytes:
     return zstandard.ZstdDecompressor().decompress(a)
 
 
+def _pack(values: np.ndarray) -> bytes:
+    """Non-negative integers, compressed by byte planes; small values leave the upper planes empty."""
+    width = max(1, (int(values.max()).bit_length() + 7) // 8) if values.size else 1
+    planes = values.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :width].T
+    return bytes([width]) + _squeeze(np.ascontiguousarray(planes).tobytes())
+
+
+def _unpack(data: bytes) -> np.ndarray:
+    planes = np.frombuffer(_expand(data[1:]), np.uint8).reshape(data[0], -1)
+    out = np.zeros((planes.shape[1], 4), np.uint8)
+    out[:, : data[0]] = planes.T
+    return out.view("<u4").ravel()
+
+
 _BLOCK = "block long, part int, ids binary, sizes binary, body binary"
 
 
 def _explode(id_type: pa.DataType, block_chars: int, ranges: int):
-    """Blocks: part -1 has the texts' sizes and word indexes, part r the distinct words of hash range r."""
+    """Blocks: part -1 has the texts' sizes and entry indexes, part r the distinct words of hash range r.
+
+    Entries are numbered by falling frequency; the hash range of each, in that order, restores it from the ranges' own.
+    """
     from pyspark import TaskContext
 
     def run(batches):
@@ -87,16 +115,30 @@ def _explode(id_type: pa.DataType, block_chars: int, ranges: int):
             nonlocal serial
             block = (where << 32) | serial
             serial += 1
-            words = [w.encode() for w in places]
-            # order the entries by range, so that an index needs no range beside it
+            entries: dict[str, int] = {}
+            pair = np.full((len(places), 2), -1, np.int64)
+            for k, w in enumerate(places):
+                stem, marks = split_marks(w)
+                pair[k, 0] = entries.setdefault(stem, len(entries))
+                if marks:
+                    pair[k, 1] = entries.setdefault(marks, len(entries))
+            chunks = np.concatenate(at)
+            both = pair[chunks]
+            per_text = np.diff(np.concatenate([[0], np.cumsum(1 + (both[:, 1] >= 0))])[np.concatenate([[0], np.cumsum(sizes)])])
+            stream = both.ravel()
+            stream = stream[stream >= 0]
+            by_use = np.argsort(-np.bincount(stream, minlength=len(entries)), kind="stable")
+            rank = np.empty(len(entries), np.int64)
+            rank[by_use] = np.arange(len(entries))
+            listed = [w.encode() for w in entries]
+            words = [listed[i] for i in by_use]
             part = np.fromiter((hash_of(w) % ranges for w in words), np.int64, len(words))
             order = np.argsort(part, kind="stable")
-            rank = np.empty(len(words), np.int32)
-            rank[order] = np.arange(len(words), dtype=np.int32)
-            rows = [(block, -1, _ids_bytes(pa.concat_arrays(ids), id_type), np.array(sizes, "<i4").tobytes(), _squeeze(rank[np.concatenate(at)].tobytes() if sum(sizes) else b""))]
+            body = b"".join(struct.pack("<I", len(x)) + x for x in (_pack(rank[stream]), _pack(part)))
+            rows = [(block, -1, _ids_bytes(pa.concat_arrays(ids), id_type), _pack(per_text), body)]
             for r, group in zip(*_runs(part[order], order)):
                 mine = [words[i] for i in group]
-                rows.append((block, int(r), b"", np.array([len(w) for w in mine], "<i4").tobytes(), _squeeze(b"".join(mine))))
+                rows.append((block, int(r), b"", _pack(np.array([len(w) for w in mine])), _squeeze(b"".join(mine))))
             places.clear(), ids.clear(), sizes.clear(), at.clear()
             cols = list(zip(*rows))
             return pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), *(pa.array(c, pa.binary()) for c in cols[2:])], names=["block", "part", "ids", "sizes", "body"])
@@ -144,11 +186,11 @@ def _encode_parts(path: str, pattern: str):
         bpe = WordBpe(path, pattern)
         for b in batches:
             for k in range(b.num_rows):
-                sizes = np.frombuffer(b.column("sizes")[k].as_py(), "<i4")
+                sizes = _unpack(b.column("sizes")[k].as_py()).astype(np.int64)
                 data, cut = _expand(b.column("body")[k].as_py()), np.concatenate([[0], np.cumsum(sizes)]).tolist()
                 ids = bpe.encode([data[i:j] for i, j in zip(cut, cut[1:])])
-                counts = np.array([len(x) // 4 for x in ids], "<i4")
-                yield pa.RecordBatch.from_arrays([b.column("block").slice(k, 1), b.column("part").slice(k, 1), pa.array([b""], pa.binary()), pa.array([_squeeze(counts.tobytes())], pa.binary()), pa.array([_squeeze(b"".join(ids))], pa.binary())], names=["block", "part", "ids", "sizes", "body"])
+                counts = np.array([len(x) // 4 for x in ids])
+                yield pa.RecordBatch.from_arrays([b.column("block").slice(k, 1), b.column("part").slice(k, 1), pa.array([b""], pa.binary()), pa.array([_pack(counts)], pa.binary()), pa.array([_pack(np.frombuffer(b"".join(ids), "<u4"))], pa.binary())], names=["block", "part", "ids", "sizes", "body"])
 
     return run
 
@@ -163,10 +205,15 @@ def _reassemble(with_ids: bool, out_type: pa.DataType, token_path: str):
 
         def finish():
             ids = pa.ipc.open_stream(head[0]).read_all().column(0)
-            sizes, index = np.frombuffer(head[1], "<i4"), np.frombuffer(_expand(head[2]), "<i4")
-            counts = np.concatenate([np.frombuffer(_expand(c), "<i4") for c, _ in parts]) if parts else np.empty(0, "<i4")
-            flat = np.concatenate([np.frombuffer(_expand(d), "<u4") for _, d in parts]) if parts else np.empty(0, "<u4")
-            first = np.concatenate([[0], np.cumsum(counts)])[:-1] if counts.size else np.empty(0, np.int64)
+            sizes = _unpack(head[1]).astype(np.int64)
+            (n,) = struct.unpack_from("<I", head[2])
+            index, part = _unpack(head[2][4 : 4 + n]), _unpack(head[2][8 + n :])
+            order = np.argsort(part, kind="stable")
+            told = np.concatenate([_unpack(c) for c, _ in parts]).astype(np.int64) if parts else np.empty(0, np.int64)
+            flat = np.concatenate([_unpack(d) for _, d in parts]) if parts else np.empty(0, "<u4")
+            counts, first = np.empty(part.size, np.int64), np.empty(part.size, np.int64)
+            counts[order] = told
+            first[order] = np.cumsum(told) - told
             bounds = np.concatenate([[0], np.cumsum(sizes)])
             for lo in range(0, sizes.size, 512):
                 rows = []
