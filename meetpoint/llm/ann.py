@@ -28,6 +28,10 @@ SAMPLE, ROUNDS, SUBSPACES, CODES = 8192, 6, 16, 256
 PROBE_SHARE, RERANK, BLOCK_ROWS = 0.8, 250, 20_000
 
 
+#: Rows that a task scores at most on average: blocks are dealt to shards, so that a query sends one answer list a shard.
+SHARD_ROWS, LEAST_SHARDS = 50_000, 8
+
+
 @dataclass
 class Index:
     """The fitted part: unit centroids, and a codebook ``(CODES, width)`` for each slice of the dimensions."""
@@ -132,31 +136,35 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
                 yield pd.DataFrame({"list": near.ravel(), "query_id": np.repeat(b["id"].to_numpy(), near.shape[1]), "query": [v for v in x.tolist() for _ in range(near.shape[1])]})
 
     routed = asked.mapInPandas(route, "list long, query_id long, query array<float>").join(F.broadcast(blocks), "list").select("list", "query_id", "query", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"))
+    shards = max(LEAST_SHARDS, math.ceil(n / SHARD_ROWS))
+    shard = F.pmod(F.xxhash64("list", "block"), F.lit(shards)).alias("shard")
     keep = rerank + k + 1
 
     def score(members: pd.DataFrame, questions: pd.DataFrame) -> pd.DataFrame:
         ix = shared.value
-        if not len(members) or not len(questions):
-            return pd.DataFrame({"query_id": np.empty(0, np.int64), "vec_id": np.empty(0, np.int64), "near": np.empty(0, np.float32)})
-        members = members.sort_values("id", kind="stable")
-        ids = members["id"].to_numpy()
-        codes = np.frombuffer(b"".join(members["codes"]), np.uint8).reshape(len(members), -1)
-        centroid = ix.centroids[int(members["list"].iloc[0])]
         out = []
-        for lo in range(0, len(questions), 512):
-            part = questions.iloc[lo : lo + 512]
-            q = np.array(part["query"].tolist(), np.float32)
-            tables = [q[:, a:b] @ book.T for (a, b), book in zip(ix.cuts, ix.books)]  # asymmetric: exact query, coded rows
-            base_score = q @ centroid
-            for row, qid in enumerate(part["query_id"].to_numpy()):
-                s = np.full(len(ids), base_score[row], np.float32)
-                for j, t in enumerate(tables):
-                    s += t[row][codes[:, j]]
-                top = np.argsort(-s, kind="stable")[:keep] if len(s) > keep else np.arange(len(s))
-                out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[top], "near": s[top]}))
-        return pd.concat(out)
-
-    found = placed.groupBy("list", "block").cogroup(routed.groupBy("list", "block")).applyInPandas(score, "query_id long, vec_id long, near float")
+        if len(members) and len(questions):
+            units = {}
+            for unit, m in members.sort_values("id", kind="stable").groupby(["list", "block"], sort=False):
+                units[unit] = (m["id"].to_numpy(), np.frombuffer(b"".join(m["codes"]), np.uint8).reshape(len(m), -1))
+            for qid, asks in questions.groupby("query_id", sort=False):
+                q = np.array(asks["query"].iloc[0], np.float32)
+                tables = [book @ q[a:b] for (a, b), book in zip(ix.cuts, ix.books)]  # asymmetric: exact query, coded rows
+                ids, near = [], []
+                for unit in dict.fromkeys(zip(asks["list"], asks["block"])):
+                    if unit in units:
+                        s = np.full(len(units[unit][0]), q @ ix.centroids[unit[0]], np.float32)
+                        for j, t in enumerate(tables):
+                            s += t[units[unit][1][:, j]]
+                        ids.append(units[unit][0])
+                        near.append(s)
+                if ids:
+                    ids, near = np.concatenate(ids), np.concatenate(near)
+                    top = np.lexsort((ids, -near))[:keep]
+                    out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[top], "near": near[top]}))
+        return pd.concat(out) if out else pd.DataFrame({"query_id": np.empty(0, np.int64), "vec_id": np.empty(0, np.int64), "near": np.empty(0, np.float32)})
+
+    found = placed.select("*", shard).groupBy("shard").cogroup(routed.select("*", shard).groupBy("shard")).applyInPandas(score, "query_id long, vec_id long, near float")
     best = W.Window.partitionBy("query_id").orderBy(F.desc("near"), "vec_id")
     short = found.where("query_id <> vec_id").withColumn("at", F.row_number().over(best)).where(F.col("at") <= rerank)
     pairs = short.join(base.select(F.col("id").alias("vec_id"), "vec"), "vec_id").join(asked.select(F.col("id").alias("query_id"), F.col("vec").alias("query")), "query_id")
