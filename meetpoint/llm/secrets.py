@@ -17,6 +17,7 @@ import math
 import random
 import re
 import string
+import uuid
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -24,6 +25,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.scratch import materialise
+
 #: Texts with and without a find that the field is fitted on at most, tokens of a window, fitting steps and their size.
 WITH_FIND, WITHOUT_FIND, WINDOW, STEPS, RATE, DECAY = 400, 400, 25, 120, 0.1, 2e-4
 #: Words that a worker remembers the scores of at most, and tokens that are scored together.
@@ -71,6 +74,16 @@ def file_features(n_tokens: int, n_signs: int, n_keywords: int) -> np.ndarray:
     return np.array([math.log1p(n_tokens) / 8, min(1.0, 10 * n_signs / max(1, n_tokens)), min(1.0, 20 * n_keywords / max(1, n_tokens)), n_keywords > 0], float)
 
 
+@dataclass
+class Held:
+    known: dict = field(default_factory=dict)
+    rows: list = field(default_factory=list)
+    table: np.ndarray = field(default_factory=lambda: np.zeros((256, 15)))
+
+
+_HELD: dict[str, Held] = {}
+
+
 @dataclass
 class Model:
     """Weights for each tag (rows) of own, previous, second previous, next and file features, and transitions."""
@@ -81,21 +94,28 @@ class Model:
     after: np.ndarray
     file: np.ndarray
     trans: np.ndarray
-    known: dict = field(default_factory=dict, repr=False)
-    rows: list = field(default_factory=list, repr=False)
-    table: np.ndarray = field(default_factory=lambda: np.zeros((256, 15)), repr=False)
+    name: str = field(default_factory=lambda: uuid.uuid4().hex)
+
+    @property
+    def held(self) -> Held:
+        """Scores of the words that this worker has met, for the model it used last only: workers outlive models."""
+        if self.name not in _HELD:
+            _HELD.clear()
+            _HELD[self.name] = Held()
+        return _HELD[self.name]
 
     def _index(self, words: list[str]) -> np.ndarray:
-        known = self.known
+        held = self.held
+        known = held.known
         for w in {w for w in words if w not in known}:
             kind = (min(len(w), 64), bool(_KEYWORD.search(w))) if _PLAIN(w) else w
             if kind not in known:
                 own, near = shape(w)
-                if len(self.rows) == len(self.table):
-                    self.table = np.concatenate([self.table, np.zeros_like(self.table)])
-                self.table[len(self.rows)] = np.concatenate([self.own @ own, self.before @ near, self.before2 @ near, self.after @ near, near[:3]])
-                known[kind] = len(self.rows)
-                self.rows.append(kind)
+                if len(held.rows) == len(held.table):
+                    held.table = np.concatenate([held.table, np.zeros_like(held.table)])
+                held.table[len(held.rows)] = np.concatenate([self.own @ own, self.before @ near, self.before2 @ near, self.after @ near, near[:3]])
+                known[kind] = len(held.rows)
+                held.rows.append(kind)
             known[w] = known[kind]
         return np.fromiter(map(known.__getitem__, words), np.int64, len(words))
 
@@ -115,14 +135,14 @@ class Model:
 
     def tags(self, texts: list[list[str]]) -> list[tuple[int, int, int]]:
         """Tagged tokens of the texts as ``(text, first token, last token)`` of each secret."""
-        if len(self.known) > CACHE_WORDS:
-            self.known.clear(), self.rows.clear()  # rows of the table are then filled anew
+        if len(self.held.known) > CACHE_WORDS:
+            _HELD.clear()
         size = np.array([len(t) for t in texts], np.int64)
         words = [w for t in texts for w in t]
         if not words:
             return []
         at = self._index(words)
-        row = self.table
+        row = self.held.table
         of = np.repeat(np.arange(size.size), size)
         begin = np.concatenate([[0], np.cumsum(size)[:-1]])
         first = np.arange(len(words)) - begin[of]
@@ -281,8 +301,10 @@ def sample_texts(docs: DataFrame, id_col: str, text_col: str) -> list[str]:
     """Whole texts with and without a find of the patterns, those of the smallest hashes."""
     found = F.col("t").rlike(r"(?i)(password|passwd|secret|token|api_?key)[\"']? *[:=] *[\"']?[A-Za-z0-9+/_.=-]{8}|AKIA[A-Z0-9]{12}|(?-i)[0-9a-f]{32}")
     rows = docs.select(F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("t"), F.xxhash64(F.col(id_col), F.col(text_col)).alias("h"))
-    draw = lambda part, n: part.orderBy("h").limit(n).collect()
-    return [r.t for r in draw(rows.where(found), WITH_FIND) + draw(rows.where(~found), WITHOUT_FIND)]
+    marks = materialise(rows.select("h", found.alias("found")), "finds")  # only hashes are ordered, never texts
+    draw = lambda part, n: part.select("h").distinct().orderBy("h").limit(n)
+    chosen = draw(marks.where("found"), WITH_FIND).unionByName(draw(marks.where("NOT found"), WITHOUT_FIND))
+    return sorted({r.t for r in rows.join(F.broadcast(chosen), "h", "left_semi").dropDuplicates(["h"]).collect()})
 
 
 def _value_span(text: str, start: int, end: int) -> tuple[int, int]:

@@ -12,6 +12,7 @@ language's threshold lies at one half.
 from __future__ import annotations
 
 import re
+import uuid
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -52,6 +53,17 @@ def _bucket(word: bytes) -> int:
     return xxhash.xxh64_intdigest(word, 8) % BUCKETS
 
 
+#: Rows of the words that this worker has met, for the model it used last only: workers outlive models.
+_KNOWN: dict[str, dict[bytes, int]] = {}
+
+
+def _known(name: str) -> dict[bytes, int]:
+    if name not in _KNOWN:
+        _KNOWN.clear()
+        _KNOWN[name] = {}
+    return _KNOWN[name]
+
+
 @dataclass
 class Model:
     """``row_of`` maps a bucket to a row of ``tables`` (row 0: no embedding); one table for each width and position."""
@@ -62,11 +74,11 @@ class Model:
     out: np.ndarray
     out_bias: float
     shift: dict[str, tuple[float, float]]
-    cache: dict = field(default_factory=dict, repr=False)
+    name: str = field(default_factory=lambda: uuid.uuid4().hex)
 
     def rows(self, words: list[bytes]) -> np.ndarray:
-        """For each word its embedding row; the language evidence is gathered with it."""
-        known = self.cache
+        """For each word its embedding row."""
+        known = _known(self.name)
         for w in {w for w in words if w not in known}:
             c = _clean(w)
             known[w] = int(self.row_of[_bucket(c)]) if c else 0
