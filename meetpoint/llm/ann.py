@@ -106,7 +106,10 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
     base = materialise(rows.withColumn("copy", F.row_number().over(twins)).where(F.col("copy") <= k + 1).drop("copy"), "vectors")
     asked = usable(queries, id_col, vec_col)
     n = base.count()
-    sample = [r.vec for r in base.orderBy(F.xxhash64("id"), "id").limit(SAMPLE).collect()]
+    # order hashes only: the vectors of the sample are then read by themselves
+    order = F.xxhash64("id", "vec")
+    last = base.select(order.alias("h")).orderBy("h").limit(SAMPLE).agg(F.max("h")).first()[0]
+    sample = [r.vec for r in base.where(order <= F.lit(last)).select("vec").collect()] if n else []
     if not sample:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     n_lists = int(min(4096, max(1, math.sqrt(n) / 2)))
