@@ -1,11 +1,14 @@
 """Substring deduplication of paragraphs by MinHash banding.
 
-Texts are cut into paragraphs: their lines, and within long lines runs of sentences whose ends are chosen by content,
-so that a passage set into the middle of a line still falls into the same pieces.  Equal paragraphs collapse at once by
-their word hash.  Distinct paragraphs are sketched by MinHash over five-word shingles; bands of the sketch are tuned so
-that pairs at the similarity threshold collide with high probability.  Colliding paragraphs are verified by the exact
-Jaccard similarity of their shingle sets, and connected components of verified pairs are the groups of repeats: the
-first place of a group stays, every other one is a removal.
+Texts are cut into paragraphs: their lines, and within long lines runs of sentences.  Equal paragraphs collapse by their
+word hash.  Distinct paragraphs are sketched by MinHash over five-word shingles; bands of the sketch are tuned so that
+pairs at the similarity threshold collide with high probability.  Colliding paragraphs are verified by the exact Jaccard
+similarity of their shingle sets, and connected components of verified pairs are the groups of repeats: the first place
+of a group stays, every other one is a removal.
+
+A passage set into the middle of unlike text is no paragraph of its own.  Windows of ``WINDOW`` words find it: one begins
+wherever the hash of two neighbouring words is the least within ``REACH`` words on both sides, so that a begin depends on
+nothing but the few words around it, and equal windows are repeats.  Windows inside removed paragraphs take no part.
 
 A band value that many distinct paragraphs share is not expanded into pairs.  Every member is verified against the
 band's member of smallest hash, and members that fail are filed again under wider bands of fresh MinHash values, round
@@ -20,7 +23,7 @@ from functools import reduce
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
@@ -31,6 +34,8 @@ SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.99
 LEAST_WORDS, CUT_AFTER = 8, 12
 #: MinHash values of a sketch, and members of a band bucket up to which all of its pairs are verified.
 VALUES, SMALL_BUCKET = 32, 12
+#: Words of a window, and words on both sides that decide whether one begins.
+WINDOW, REACH = 16, 3
 _SENTENCE_END = re.compile(r"(?<=[.!?])[\x20\t]+")
 _ODD = np.array([0x9E3779B97F4A7C15 * (2 * k + 1) % 2**64 for k in range(VALUES)], np.uint64) | np.uint64(1)
 _ADD = np.array([0xC2B2AE3D27D4EB4F * (k + 3) % 2**64 for k in range(VALUES)], np.uint64)
@@ -79,32 +84,87 @@ def minhash(hashes: np.ndarray) -> np.ndarray:
     return ((mixed ^ (mixed >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)).min(axis=0)
 
 
-_PARTS = "id {id}, at long, start long, end long, words int, mark long, mark2 long, body string"
+_WORD = re.compile(r"\S+")
+_STEP = 0x9E3779B97F4A7C15
+_BACK = pow(_STEP, -1, 2**64)
+_INSIDE = np.uint64(2**64 - 1)
+
+
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    if n:
+        out[0] = 1
+    return np.cumprod(out, dtype=np.uint64)
+
+
+def _mixed(v: np.ndarray) -> np.ndarray:
+    v = (v ^ (v >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    v = (v ^ (v >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return v ^ (v >> np.uint64(31))
+
+
+def windows(text: str, known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``(starts, ends, words, marks)`` of a text's windows, each inside a line; ``known`` caches word hashes."""
+    found = list(_WORD.finditer(text))
+    n = len(found)
+    if n < WINDOW:
+        none = np.empty(0, np.int64)
+        return none, none, none, none
+    hashes = np.empty(n, np.uint64)
+    for k, m in enumerate(found):
+        word = m.group()
+        h = known.get(word)
+        if h is None:
+            h = known[word] = xxhash.xxh64_intdigest(word.lower().encode())
+        hashes[k] = h
+    starts, ends = np.array([m.start() for m in found]), np.array([m.end() for m in found])
+    pair = _mixed(hashes * np.uint64(3) + np.append(hashes[1:], np.uint64(0)))
+    padded = np.concatenate([np.full(REACH, _INSIDE), pair, np.full(REACH, _INSIDE)])
+    begin = np.flatnonzero(pair == np.lib.stride_tricks.sliding_window_view(padded, 2 * REACH + 1).min(axis=1))
+    begin = begin[begin <= n - WINDOW]
+    stop = begin + WINDOW
+    breaks = np.array([m.start() for m in re.finditer("\n", text)])
+    whole = np.searchsorted(breaks, starts[begin]) == np.searchsorted(breaks, ends[stop - 1])
+    begin, stop = begin[whole], stop[whole]
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(hashes * _powers(_STEP, n), dtype=np.uint64)])
+    marks = _mixed((sums[stop] - sums[begin]) * _powers(_BACK, n)[begin])
+    return starts[begin], ends[stop - 1], stop - begin, marks.view(np.int64)
+
+
+_PARTS = "row long, id {id}, inside boolean, at long, start long, end long, words int, mark long, body string"
 
 
 def cut(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """Paragraphs of at least ``LEAST_WORDS`` words: place, normalised word hash (128 bits), and normalised body."""
+    """Paragraphs of at least ``LEAST_WORDS`` words (place, normalised word hash, body), and windows (``inside``)."""
 
     def run(batches):
+        known: dict[str, int] = {}
         for b in batches:
             rows = []
-            for k, (i, text) in enumerate(zip(b["id"], b["text"])):
-                for n, (s, e) in enumerate(paragraphs(text or "")):
+            for row, i, text in zip(b["row"], b["id"], b["text"]):
+                text = text or ""
+                ranges = paragraphs(text)
+                for n, (s, e) in enumerate(ranges):
                     words = text[s:e].lower().split()
                     if len(words) >= LEAST_WORDS:
                         body = " ".join(words)
-                        both = xxhash.xxh128_intdigest(body.encode())
-                        rows.append((i, n, s, e, len(words), _signed(both >> 64), _signed(both), body))
+                        rows.append((row, i, False, n, s, e, len(words), _signed(xxhash.xxh64_intdigest(body.encode())), body))
+                starts, ends, sizes, marks = windows(text, known)
+                if len(starts):
+                    at = np.searchsorted([s for s, _ in ranges], starts, "right") - 1
+                    rows += [(row, i, True, n, s, e, w, m, None) for n, s, e, w, m in zip(at.tolist(), starts.tolist(), ends.tolist(), sizes.tolist(), marks.tolist())]
+                if len(known) > 200_000:
+                    known.clear()
                 if len(rows) >= 20_000:
                     yield pd.DataFrame(rows, columns=cols).astype({"id": "Int64"} if whole else {})
                     rows = []
             if rows:
                 yield pd.DataFrame(rows, columns=cols).astype({"id": "Int64"} if whole else {})
 
-    cols = ["id", "at", "start", "end", "words", "mark", "mark2", "body"]
+    cols = ["row", "id", "inside", "at", "start", "end", "words", "mark", "body"]
     kind = docs.schema[id_col].dataType.simpleString()
     whole = kind in ("bigint", "int", "smallint", "tinyint")
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
     if whole:
         rows = rows.withColumn("id", F.col("id").cast("long"))
 
@@ -125,18 +185,18 @@ def _signed(v: int) -> int:
 
 
 def _sketch(distinct: DataFrame, bands: int, rows: int) -> DataFrame:
-    """``(mark, band, key)`` of the distinct paragraphs ``(mark, body)``."""
+    """``(mark, key)`` for every band of the paragraphs ``(mark, body)``."""
 
     def run(batches):
         for b in batches:
             if not len(b):
                 continue
-            marks, band, key = [], [], []
+            b = b.drop_duplicates("mark")
+            marks, key = [], []
             for mark, body in zip(b["mark"], b["body"]):
                 values = minhash(shingles(body.encode().split()))
                 for k in range(bands):
                     marks.append(mark)
-                    band.append(k)
                     key.append(_signed(xxhash.xxh64_intdigest(values[k * rows : (k + 1) * rows].tobytes(), seed=k)))
             yield pd.DataFrame({"mark": marks, "key": key})
 
@@ -184,22 +244,42 @@ def similar(bodies: DataFrame, threshold: float = THRESHOLD, recall: float = REC
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """One row for each paragraph that occurs again: ``id_col, paragraph, start, end, words, group_id, places, kept``.
 
-    ``start`` and ``end`` are code points; ``group_id`` names the group of repeats, ``places`` counts its paragraphs,
-    and of each group the place of smallest id and position is ``kept``, all others are removals.  Null and empty texts
-    and paragraphs of fewer than eight words have no rows.  Places with a null id come last; places of rows that agree
+    A row is a whole paragraph or a window inside one, then with the paragraph's number; windows may overlap.  ``start``
+    and ``end`` are code points; ``group_id`` names the group of repeats, ``places`` counts its members, and of each
+    group the place of smallest id and position is ``kept``, all others are removals.  Null and empty texts have no
+    rows, nor have repeats of fewer than eight words.  Places with a null id come last; places of rows that agree
     in id count each, and exactly one place of a group stays.  An empty table gives an empty result.
     """
-    parts = materialise(cut(docs, id_col, text_col).withColumn("mark", F.xxhash64("mark", "mark2")).withColumn("row", F.monotonically_increasing_id()), "paragraphs")
-    # one row for each distinct paragraph; its copies are linked by their hash
-    bodies = materialise(parts.groupBy("mark").agg(F.first("body").alias("body"), F.count("*").alias("copies")), "bodies")
-    roots = connected_components(similar(bodies.select("mark", "body"), threshold), "a", "b")
-    placed = bodies.select("mark", "copies").join(roots.withColumnRenamed("node", "mark"), "mark", "left").withColumn("root", F.coalesce("root", "mark"))
+    pieces = materialise(cut(docs, id_col, text_col), "pieces")
+    parts = pieces.where("NOT inside").drop("inside")
+    roots = connected_components(similar(parts.select("mark", "body").dropDuplicates(["mark"]), threshold), "a", "b")
+    # copies are linked by their hash
+    placed = parts.groupBy("mark").agg(F.count("*").alias("copies")).join(roots.withColumnRenamed("node", "mark"), "mark", "left").withColumn("root", F.coalesce("root", "mark"))
     total = placed.groupBy("root").agg(F.sum("copies").alias("places")).where("places > 1")
     groups = materialise(placed.join(total, "root").select("mark", "root", "places"), "groups")
-    places = parts.drop("body").join(groups, "mark")
-    rank = F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("at").alias("p"), F.col("row").alias("r"))
-    first = places.groupBy("root").agg(F.min(rank).alias("first"))
-    return places.join(first, "root").select(F.col("id").alias(id_col), F.col("at").alias("paragraph"), "start", "end", "words", F.col("root").alias("group_id"), "places", (F.col("row") == F.col("first.r")).alias("kept"))
+    repeats = materialise(_ranked(parts.drop("body").join(groups, "mark"), "root"), "repeats")
+    within = _ranked(_windows_left(pieces, repeats).withColumnRenamed("mark", "root"), "root")
+    both = repeats.select(within.columns).unionByName(within)
+    return both.select(F.col("id").alias(id_col), F.col("at").alias("paragraph"), "start", "end", "words", F.col("root").alias("group_id"), "places", "kept")
+
+
+def _ranked(places: DataFrame, group: str) -> DataFrame:
+    """``places`` with ``kept``: true at the first place of each group."""
+    rank = F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("start").alias("s"), F.col("row").alias("r"))
+    first = places.groupBy(group).agg(F.min(rank).alias("first"))
+    return places.join(first, group).withColumn("kept", (F.col("row") == F.col("first.r")) & (F.col("start") == F.col("first.s"))).select("id", "row", "at", "start", "end", "words", "root", "places", "kept")
+
+
+def _windows_left(pieces: DataFrame, repeats: DataFrame) -> DataFrame:
+    """Windows that occur again outside of removed paragraphs, with their number of ``places``."""
+    by_mark = Window.partitionBy("mark")
+    again = pieces.where("inside").drop("inside", "body").withColumn("places", F.count("*").over(by_mark)).where("places > 1")
+    again = materialise(again.drop("places"), "windows")
+    cuts = repeats.where("NOT kept").groupBy("row").agg(F.collect_list(F.struct("start", "end")).alias("cuts"))
+    covered = F.aggregate("cuts", F.lit(0).cast("long"), lambda n, c: n + F.greatest(F.lit(0).cast("long"), F.least(F.col("end"), c["end"]) - F.greatest(F.col("start"), c["start"])))
+    # up to four white-space characters part the removed paragraphs that a window spans
+    left = again.join(cuts, "row", "left").where(F.coalesce(F.col("end") - F.col("start") - covered > 4, F.lit(True))).drop("cuts")
+    return materialise(left.withColumn("places", F.count("*").over(by_mark)).where("places > 1"), "windows_left")
 
 
 def remove_passages(docs: DataFrame, repeats: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -216,7 +296,7 @@ def remove_passages(docs: DataFrame, repeats: DataFrame, id_col: str = "doc_id",
             kept, at = [], 0
             for c in cut_:
                 kept.append(text[at : c["start"]])
-                at = c["end"]
+                at = max(at, c["end"])
             out.append("".join(kept) + text[at:])
         return pd.Series(out)
 
