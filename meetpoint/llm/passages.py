@@ -10,15 +10,12 @@ A passage set into the middle of unlike text is no paragraph of its own.  Window
 wherever the hash of two neighbouring words is the least within ``REACH`` words on both sides, so that a begin depends on
 nothing but the few words around it, and equal windows are repeats.  Windows inside removed paragraphs take no part.
 
-A band value that many distinct paragraphs share is not expanded into pairs.  Every member is verified against the
-band's member of smallest hash, and members that fail are filed again under wider bands of fresh MinHash values, round
-after round, so a group of n costs about n verifications each round and unlike members part ways.
+A band value that many distinct paragraphs share is not expanded into pairs: see ``spanning_links``.
 """
 
 from __future__ import annotations
 
 import re
-from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -213,32 +210,79 @@ def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(out, dtype="float64")
 
 
+def spanning_links(sets: list[np.ndarray], threshold: float) -> list[tuple[int, int]]:
+    """Links ``(i, j)`` that connect exactly what all pairs of ``sets`` with Jaccard ``threshold`` or more connect.
+
+    Sets that are similar share one of their rarest elements (prefix filtering), so unlike members of a template, whose
+    rarest elements are their own, meet few others.  Pairs that links already connect are not compared: near copies
+    are compared with the first of their component only.
+    """
+    n = len(sets)
+    root = list(range(n))
+
+    def find(x):
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    _, inverse, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    # elements by rarity: number them so that the rarest of the bucket come first
+    number = np.empty(len(counts), np.int64)
+    number[np.argsort(counts, kind="stable")] = np.arange(len(counts))
+    cuts = np.cumsum([0, *(len(s) for s in sets)])
+    ranked = [np.sort(number[inverse[a:b]]) for a, b in zip(cuts, cuts[1:])]
+    posted: dict[int, list[int]] = {}
+    out = []
+    for i in sorted(range(n), key=lambda k: len(ranked[k])):
+        mine = ranked[i]
+        prefix = mine[: len(mine) - int(np.ceil(threshold * len(mine) - 1e-9)) + 1].tolist()
+        near = list(dict.fromkeys(j for x in prefix for j in posted.get(x, ())))
+        tried = set()
+        # firsts of components before the rest: a match makes all comparisons with that component needless
+        for j in [*dict.fromkeys(find(j) for j in near), *near]:
+            if j in tried or find(j) == find(i):
+                continue
+            tried.add(j)
+            other = ranked[j]
+            if len(other) < threshold * len(mine) - 1e-9:
+                continue
+            common = np.intersect1d(mine, other, assume_unique=True).size
+            if common / (len(mine) + len(other) - common) >= threshold:
+                out.append((i, j))
+                x, y = find(i), find(j)
+                root[x] = y
+        for x in prefix:
+            posted.setdefault(x, []).append(i)
+    return out
+
+
 def _verified(pairs: DataFrame, bodies: DataFrame, threshold: float) -> DataFrame:
     one, two = bodies.select(F.col("mark").alias("a"), F.col("body").alias("body_a")), bodies.select(F.col("mark").alias("b"), F.col("body").alias("body_b"))
     return pairs.join(one, "a").join(two, "b").select("a", "b", (F.pandas_udf(jaccard, "double")("body_a", "body_b") >= threshold).alias("same"))
 
 
-def similar(bodies: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
-    """Verified links ``(a, b)`` between distinct paragraphs ``bodies(mark, body)``."""
+def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
+    """Verified links ``(a, b)`` between the distinct paragraphs of ``parts(mark, body)``, which may hold copies."""
     bands, rows = choose_bands(threshold, recall)
-    keyed = _sketch(bodies, bands, rows)
-    sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("mark").alias("least")).where("n > 1")
-    filed = materialise(keyed.join(sizes, "key"), "bands")
-    members = filed.where(F.col("n") <= SMALL_BUCKET).groupBy("key").agg(F.array_sort(F.collect_set("mark")).alias("m"))
+    by_key = Window.partitionBy("key")
+    filed = _sketch(parts, bands, rows).withColumn("least", F.min("mark").over(by_key)).withColumn("most", F.max("mark").over(by_key)).where("least <> most")
+    buckets = materialise(filed.groupBy("key").agg(F.array_sort(F.collect_set("mark")).alias("m")), "buckets")
+    marks = materialise(buckets.select(F.explode("m").alias("mark")).distinct(), "candidates")
+    bodies = materialise(parts.join(marks, "mark", "left_semi").groupBy("mark").agg(F.first("body").alias("body")), "bodies")
+    members = buckets.where(F.size("m") <= SMALL_BUCKET)
     pairs = members.select(F.explode(F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> struct(x as a, y as b))))")).alias("p")).select("p.a", "p.b").distinct()
-    found = [_verified(pairs, bodies, threshold).where("same").select("a", "b")]
-    large = filed.where((F.col("n") > SMALL_BUCKET) & (F.col("mark") != F.col("least")))
-    for turn in range(1, 9):
-        if large.isEmpty():
-            break
-        star = materialise(large.select("key", F.col("least").alias("a"), F.col("mark").alias("b")), "star")
-        told = materialise(_verified(star.select("a", "b").distinct(), bodies, threshold), "verified")
-        found.append(told.where("same").select("a", "b"))
-        # members unlike their band's first meet again, among themselves, under its next first
-        rest = star.join(told.where("NOT same"), ["a", "b"]).select("key", F.col("b").alias("mark"))
-        firsts = rest.groupBy("key").agg(F.min("mark").alias("least"), F.count("*").alias("n")).where("n > 1")
-        large = rest.join(firsts, "key").where("mark <> least").select("key", "mark", "least")
-    return reduce(DataFrame.unionByName, found)
+    small = _verified(pairs, bodies, threshold).where("same").select("a", "b")
+    # a template fills many bands with the same members: each set of members is linked once
+    large = buckets.where(F.size("m") > SMALL_BUCKET).groupBy(F.xxhash64("m").alias("set")).agg(F.first("m").alias("m"))
+    held = large.select("set", F.explode("m").alias("mark")).join(bodies, "mark")
+
+    def link(bucket: pd.DataFrame) -> pd.DataFrame:
+        marks = bucket["mark"].to_numpy()
+        sets = [shingles(body.encode().split()) for body in bucket["body"]]
+        return pd.DataFrame([(marks[i], marks[j]) for i, j in spanning_links(sets, threshold)], columns=["a", "b"], dtype="int64")
+
+    return small.unionByName(held.groupBy("set").applyInPandas(link, "a long, b long"))
 
 
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -252,7 +296,7 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     """
     pieces = materialise(cut(docs, id_col, text_col), "pieces")
     parts = pieces.where("NOT inside").drop("inside")
-    roots = connected_components(similar(parts.select("mark", "body").dropDuplicates(["mark"]), threshold), "a", "b")
+    roots = connected_components(similar(parts.select("mark", "body"), threshold), "a", "b")
     # copies are linked by their hash
     placed = parts.groupBy("mark").agg(F.count("*").alias("copies")).join(roots.withColumnRenamed("node", "mark"), "mark", "left").withColumn("root", F.coalesce("root", "mark"))
     total = placed.groupBy("root").agg(F.sum("copies").alias("places")).where("places > 1")
