@@ -8,7 +8,8 @@ of a group stays, every other one is a removal.
 
 A passage set into the middle of unlike text is no paragraph of its own.  Windows of ``WINDOW`` words find it: one begins
 wherever the hash of two neighbouring words is the least within ``REACH`` words on both sides, so that a begin depends on
-nothing but the few words around it, and equal windows are repeats.  Windows inside removed paragraphs take no part.
+nothing but the few words around it, and equal windows are repeats.  They run on over line ends, so passages in short
+lines are found as well; in text without spaces, characters stand for words.  Windows inside removed paragraphs take no part.
 
 A band value that many distinct paragraphs share is not expanded into pairs: see ``spanning_links``.
 """
@@ -81,7 +82,11 @@ def minhash(hashes: np.ndarray) -> np.ndarray:
     return ((mixed ^ (mixed >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)).min(axis=0)
 
 
-_WORD = re.compile(r"\S+")
+#: Characters of scripts that set no spaces between words.
+_SCRIPT = "\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U0003ffff"
+_WORD = re.compile(rf"[{_SCRIPT}]|[^\s{_SCRIPT}]+")
+#: Longest run that is one word, and the lengths, in quarters of a word, of a word, a script character, a run's character.
+LONGEST, QUARTERS = 64, (4, 2, 1)
 _STEP = 0x9E3779B97F4A7C15
 _BACK = pow(_STEP, -1, 2**64)
 _INSIDE = np.uint64(2**64 - 1)
@@ -101,28 +106,36 @@ def _mixed(v: np.ndarray) -> np.ndarray:
 
 
 def windows(text: str, known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """``(starts, ends, words, marks)`` of a text's windows, each inside a line; ``known`` caches word hashes."""
-    found = list(_WORD.finditer(text))
+    """``(starts, ends, words, marks)`` of a text's windows, across lines; ``known`` caches word hashes.
+
+    A character of a script without spaces counts as half a word, and one of a longer run as a quarter.
+    """
+    found = []
+    for m in _WORD.finditer(text):
+        s, e = m.span()
+        if e - s > LONGEST:
+            found += [(k, k + 1, 2) for k in range(s, e)]
+        else:
+            found.append((s, e, int("\u0e00" <= text[s] and e - s == 1 and _WORD.fullmatch(text[s] * 2) is None)))
     n = len(found)
-    if n < WINDOW:
+    size = np.concatenate([np.zeros(1, np.int64), np.cumsum([QUARTERS[kind] for _, _, kind in found], dtype=np.int64)])
+    least = WINDOW * QUARTERS[0]
+    if size[-1] < least:
         none = np.empty(0, np.int64)
         return none, none, none, none
     hashes = np.empty(n, np.uint64)
-    for k, m in enumerate(found):
-        word = m.group()
+    for k, (s, e, _) in enumerate(found):
+        word = text[s:e]
         h = known.get(word)
         if h is None:
             h = known[word] = xxhash.xxh64_intdigest(word.lower().encode())
         hashes[k] = h
-    starts, ends = np.array([m.start() for m in found]), np.array([m.end() for m in found])
+    starts, ends = np.array([s for s, _, _ in found]), np.array([e for _, e, _ in found])
     pair = _mixed(hashes * np.uint64(3) + np.append(hashes[1:], np.uint64(0)))
     padded = np.concatenate([np.full(REACH, _INSIDE), pair, np.full(REACH, _INSIDE)])
     begin = np.flatnonzero(pair == np.lib.stride_tricks.sliding_window_view(padded, 2 * REACH + 1).min(axis=1))
-    begin = begin[begin <= n - WINDOW]
-    stop = begin + WINDOW
-    breaks = np.array([m.start() for m in re.finditer("\n", text)])
-    whole = np.searchsorted(breaks, starts[begin]) == np.searchsorted(breaks, ends[stop - 1])
-    begin, stop = begin[whole], stop[whole]
+    begin = begin[size[begin] + least <= size[-1]]
+    stop = np.searchsorted(size, size[begin] + least)
     sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(hashes * _powers(_STEP, n), dtype=np.uint64)])
     marks = _mixed((sums[stop] - sums[begin]) * _powers(_BACK, n)[begin])
     return starts[begin], ends[stop - 1], stop - begin, marks.view(np.int64)
@@ -288,10 +301,10 @@ def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECA
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """One row for each paragraph that occurs again: ``id_col, paragraph, start, end, words, group_id, places, kept``.
 
-    A row is a whole paragraph or a window inside one, then with the paragraph's number; windows may overlap.  ``start``
+    A row is a whole paragraph, or a window with the number of the paragraph in which it begins; windows may overlap.  ``start``
     and ``end`` are code points; ``group_id`` names the group of repeats, ``places`` counts its members, and of each
     group the place of smallest id and position is ``kept``, all others are removals.  Null and empty texts have no
-    rows, nor have repeats of fewer than eight words.  Places with a null id come last; places of rows that agree
+    rows, nor have repeats that neither are a paragraph of eight words nor hold a window.  Places with a null id come last; places of rows that agree
     in id count each, and exactly one place of a group stays.  An empty table gives an empty result.
     """
     pieces = materialise(cut(docs, id_col, text_col), "pieces")

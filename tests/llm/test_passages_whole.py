@@ -67,3 +67,24 @@ def test_spanning_links_connect_what_all_pairs_do():
 
     every = [(i, j) for i in range(150) for j in range(i) if len(np.intersect1d(sets[i], sets[j])) / len(np.union1d(sets[i], sets[j])) >= 0.8]
     assert parts(passages.spanning_links(sets, 0.8)) == parts(every)
+
+
+def test_passages_in_short_lines_and_without_spaces(spark):
+    rng = random.Random(8)
+    verse = "\n".join(" ".join(spread(rng, 5)) for _ in range(12))
+    han = "".join(chr(0x4E00 + rng.randrange(3000)) for _ in range(120))
+    code = "".join(rng.choices("0123456789abcdefghijklmnop", k=400))
+    rows = []
+    for k, (passage, part) in enumerate([(verse, "\n"), (han, ""), (code, "")]):
+        for side in (0, 1):
+            if passage == verse:
+                around = ["\n".join(" ".join(spread(rng, 4)) for _ in range(8)) for _ in range(2)]
+            elif passage == han:
+                around = ["".join(chr(0x4E00 + rng.randrange(3000)) for _ in range(90)) for _ in range(2)]
+            else:
+                around = ["".join(rng.choices("0123456789abcdefghijklmnop", k=200)) for _ in range(2)]
+            rows.append((2 * k + side, around[0] + part + passage + part + around[1]))
+    texts = dict(rows)
+    found = passages.repeated_passages(spark.createDataFrame(rows, DOCS)).collect()
+    assert {r.doc_id for r in found} == set(range(6))
+    assert all(texts[r.doc_id][r.start : r.end] in (verse, han, code)[r.doc_id // 2] for r in found)
