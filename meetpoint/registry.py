@@ -91,7 +91,7 @@ _simple = {
     "segment_points": lambda g: L.segments(g.spark, g.sf_dir, g.net),
     "segment_points_flipped": lambda g: P.flip(g.points),
     "index_full": lambda g: ix.build(g.net, "full"),
-    "index_relax": lambda g: ix.build(g.net, "relax", P.ends(g.points.where("q_seq = 1")), radius=20000),
+    "index_relax": lambda g: ix.build(g.net, "relax", P.ends(g.points)),
     "index_radius": lambda g: ix.build(g.net, "full", radius=20000).select("src", "dst", "dist"),
     "dist_vv": lambda g: cost.vertex_vertex(g.net.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), g.index),
     "dist_pv": lambda g: cost.pairwise(g.points, g.index).groupBy("query_id", "q_seq").agg(F.sum("d").alias("total"), F.min("d").alias("nearest"), F.max("d").alias("farthest")),
