@@ -243,7 +243,7 @@ def _generated_points(g):
 
 @_query("generated_clipped")
 def _generated_clipped(g):
-    return L.generate_clipped(g.net, L.configurations(g.spark, "groups", 20))
+    return L.generate_clipped(g.net, L.configurations(g.spark, "groups"))
 
 
 @_query("generated_windows")

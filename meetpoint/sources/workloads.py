@@ -91,13 +91,13 @@ def generate(net: RoadNetwork, configs: DataFrame, seed: int = 1) -> DataFrame:
 def generate_clipped(net: RoadNetwork, configs: DataFrame, seed: int = 1) -> DataFrame:
     """As ``generate``, but uniform by length over the roads' parts inside the window (straight edges, whole percents).
 
-    Edges that cross the border contribute the percents whose positions lie inside.
+    The first try whose window holds a road is used.  Edges that cross the border contribute the percents whose positions lie inside.
     """
     xy = net.vertices
     at = net.edges.join(xy.select(F.col("v").alias("u"), F.col("x").alias("xu"), F.col("y").alias("yu")), "u").join(xy.select("v", F.col("x").alias("xv"), F.col("y").alias("yv")), "v")
     marks = at.select("e", "len", F.explode(F.sequence(F.lit(0), F.lit(99))).alias("pct"), "xu", "yu", "xv", "yv").select("e", "len", "pct", (F.col("xu") * (100 - F.col("pct")) + F.col("xv") * F.col("pct")).alias("mx"), (F.col("yu") * (100 - F.col("pct")) + F.col("yv") * F.col("pct")).alias("my"))
-    one = windows(net, configs, seed).where("try = 0")
-    held = one.join(marks, (F.col("mx") >= F.col("xlo") * 100) & (F.col("mx") <= F.col("xhi") * 100) & (F.col("my") >= F.col("ylo") * 100) & (F.col("my") <= F.col("yhi") * 100)).select("query_id", "part", "np", "e", "pct", "len")
+    held = windows(net, configs, seed).join(marks, (F.col("mx") >= F.col("xlo") * 100) & (F.col("mx") <= F.col("xhi") * 100) & (F.col("my") >= F.col("ylo") * 100) & (F.col("my") <= F.col("yhi") * 100))
+    held = held.withColumn("t", F.min("try").over(Window.partitionBy("query_id", "part"))).where(F.col("try") == F.col("t")).select("query_id", "part", "np", "e", "pct", "len")
     upto = F.sum("len").over(Window.partitionBy("query_id", "part").orderBy("e", "pct").rowsBetween(Window.unboundedPreceding, 0))
     held = held.withColumn("upto", upto).withColumn("total", F.sum("len").over(Window.partitionBy("query_id", "part")))
     wish = held.select("query_id", "part", "np", "total").distinct().withColumn("i", F.explode(F.sequence(F.lit(0), F.col("np") - 1)))

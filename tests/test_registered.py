@@ -3,6 +3,7 @@
 from types import SimpleNamespace
 
 from meetpoint import registry
+from meetpoint.sources import workloads as L
 
 
 def test_index_relax_takes_the_ends_of_all_points(spark, monkeypatch):
@@ -12,3 +13,13 @@ def test_index_relax_takes_the_ends_of_all_points(spark, monkeypatch):
     registry._simple["index_relax"](SimpleNamespace(net=None, points=points))
     assert got["mode"] == "relax" and got["radius"] is None
     assert {r.src for r in got["sources"].collect()} == {10, 11, 12, 13}
+
+
+def test_generated_clipped_takes_all_sets_and_the_first_try_with_a_road(spark, monkeypatch):
+    net = SimpleNamespace(vertices=spark.createDataFrame([(1, 0, 0), (2, 100, 0)], "v long, x long, y long"), edges=spark.createDataFrame([(0, 1, 2, 100)], "e long, u long, v long, len long"))
+    tries = [(5, 3, 0, 0, 500, 600, 500, 600), (5, 3, 0, 1, 20, 40, -10, 10), (5, 3, 0, 2, 60, 90, -10, 10)]
+    monkeypatch.setattr(L, "windows", lambda net, configs, seed: spark.createDataFrame(tries, "query_id long, np int, part int, try int, xlo long, xhi long, ylo long, yhi long"))
+    rows = L.generate_clipped(net, None).collect()
+    assert len(rows) == 3 and all(20 <= r.pct <= 40 for r in rows)
+    monkeypatch.setattr(L, "generate_clipped", lambda net, configs: configs)
+    assert registry._generated_clipped(SimpleNamespace(spark=spark, net=None)).count() == 500
