@@ -97,23 +97,37 @@ def repeated_filter(hashes: DataFrame, column: str, n_rows: int) -> tuple[DataFr
     return materialise(sent.groupBy("segment").applyInPandas(merge, "segment long, bits binary"), "bloom"), n
 
 
+def filter_test(filters: DataFrame, n: int, most_bytes: int):
+    """A function that tests an array of longs against the second filter, which it takes along as a broadcast.
+
+    None if the filter has more than ``most_bytes``.
+    """
+    total = filters.agg(F.sum(F.length("bits"))).first()[0] or 0
+    if total > most_bytes:
+        return None
+    shared = filters.sparkSession.sparkContext.broadcast({r.segment: bytes(r.bits) for r in filters.where(F.length("bits") > 0).toLocalIterator()})
+
+    def test(h: np.ndarray) -> np.ndarray:
+        v = h.view(np.uint64)
+        seg = _segments_of(v, n)
+        order = np.argsort(seg, kind="stable")
+        out = np.zeros(v.size, bool)
+        for at in np.split(order, np.flatnonzero(np.diff(seg[order])) + 1):
+            if at.size and (bits := shared.value.get(int(seg[at[0]]))):
+                out[at] = bloom_has(np.frombuffer(bits, np.uint8), v[at])
+        return out
+
+    return test
+
+
 def possibly_repeated(df: DataFrame, column: str, filters: DataFrame, n: int, flag: str) -> DataFrame:
     """``df`` with the boolean ``flag``: false only where the hash ``column`` certainly occurs once."""
-    spark = df.sparkSession
-    total = filters.agg(F.sum(F.length("bits"))).first()[0] or 0
-    if total <= BROADCAST_BYTES:
-        shared = spark.sparkContext.broadcast({r.segment: bytes(r.bits) for r in filters.where(F.length("bits") > 0).toLocalIterator()})
+    holds = filter_test(filters, n, BROADCAST_BYTES)
+    if holds is not None:
 
         @F.pandas_udf("boolean")
         def test(h: pd.Series) -> pd.Series:
-            v = h.to_numpy(np.int64).view(np.uint64)
-            seg = _segments_of(v, n)
-            out = np.zeros(v.size, bool)
-            for s in np.unique(seg):
-                if s in shared.value:
-                    at = np.flatnonzero(seg == s)
-                    out[at] = bloom_has(np.frombuffer(shared.value[s], np.uint8), v[at])
-            return pd.Series(out)
+            return pd.Series(holds(h.to_numpy(np.int64)))
 
         return df.withColumn(flag, test(F.col(column)))
     # the filter has outgrown a broadcast: count the narrow hashes themselves and join the repeated ones

@@ -1,17 +1,21 @@
 """Substring deduplication of paragraphs by MinHash banding.
 
 Texts are cut into paragraphs: their lines, and within long lines runs of sentences.  Equal paragraphs collapse by their
-word hash.  Distinct paragraphs are sketched by MinHash over five-word shingles; bands of the sketch are tuned so that
-pairs at the similarity threshold collide with high probability.  Colliding paragraphs are verified by the exact Jaccard
-similarity of their shingle sets, and connected components of verified pairs are the groups of repeats: the first place
-of a group stays, every other one is a removal.
-
-A passage set into the middle of unlike text is no paragraph of its own.  Windows of ``WINDOW`` words find it: one begins
-wherever the hash of two neighbouring words is the least within ``REACH`` words on both sides, so that a begin depends on
-nothing but the few words around it, and equal windows are repeats.  They run on over line ends, so passages in short
-lines are found as well; in text without spaces, characters stand for words.  Windows inside removed paragraphs take no part.
-
-A band value that many distinct paragraphs share is not expanded into pairs: see ``spanning_links``.
+hash.  Paragraphs are sketched by MinHash over five-word shingles; bands of the sketch are tuned so that pairs at the
+similarity threshold collide with high probability.  Colliding paragraphs are verified by the exact Jaccard similarity
+of their shingle sets, and connected components of verified pairs are the groups of repeats: the first place of a group
+stays, every other one is a removal.
+
+A passage set into the middle of unlike text is no paragraph of its own.  Windows of ``WINDOW`` words find it: of every
+``REACH`` neighbouring pairs of words the one of least hash begins a window, so any ``WINDOW + REACH`` words that two
+texts share hold a window that both have, whatever stands around them.  Windows run on over line ends, so passages in
+short lines are found as well; in text without spaces, characters stand for words.  Windows inside removed paragraphs
+take no part.
+
+One pass writes the pieces, their hashes and band values.  A two-pass Bloom filter over these numbers then keeps the
+pieces that may have a partner; the rest never shuffles.  A band value that many distinct paragraphs share is not
+expanded into pairs: every member is compared with the least one, and only where a member differs from that are the
+bucket's members compared further, in blocks (see ``_rest``).
 """
 
 from __future__ import annotations
@@ -21,75 +25,55 @@ import re
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.scratch import materialise
+from .exact import BROADCAST_BYTES, filter_test, repeated_filter
 
 SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.99
 #: Words that a paragraph has at least to be compared, and words after which a line may be cut at a sentence's end.
 LEAST_WORDS, CUT_AFTER = 8, 12
-#: MinHash values of a sketch, and members of a band bucket up to which all of its pairs are verified.
-VALUES, SMALL_BUCKET = 32, 12
-#: Words of a window, and words on both sides that decide whether one begins.
-WINDOW, REACH = 16, 3
-_SENTENCE_END = re.compile(r"(?<=[.!?])[\x20\t]+")
-_ODD = np.array([0x9E3779B97F4A7C15 * (2 * k + 1) % 2**64 for k in range(VALUES)], np.uint64) | np.uint64(1)
-_ADD = np.array([0xC2B2AE3D27D4EB4F * (k + 3) % 2**64 for k in range(VALUES)], np.uint64)
-
-
-def choose_bands(threshold: float = THRESHOLD, recall: float = RECALL, values: int = VALUES) -> tuple[int, int]:
-    """``(bands, rows)`` with the most rows for each band whose collision probability at ``threshold`` is ``recall``."""
-    for rows in range(values, 0, -1):
-        bands = values // rows
-        if 1 - (1 - threshold**rows) ** bands >= recall:
-            return bands, rows
-    return values, 1
-
-
-def paragraphs(text: str) -> list[tuple[int, int]]:
-    """Code-point ranges of a text's paragraphs.  Lines of few words stay whole; blank lines are none."""
-    out, at = [], 0
-    for line in text.split("\n"):
-        if line.strip():
-            if len(line) < 8 * CUT_AFTER:
-                out.append((at, at + len(line)))
-            else:
-                begin, words = 0, 0
-                pieces = [0, *(m.end() for m in _SENTENCE_END.finditer(line)), len(line)]
-                for a, b in zip(pieces, pieces[1:]):
-                    sentence = line[a:b].rstrip()
-                    words += sentence.count(" ") + 1
-                    if b == len(line) or words >= CUT_AFTER and xxhash.xxh64_intdigest(sentence[-24:].encode()) % 2 == 0:
-                        out.append((at + begin, at + b))
-                        begin, words = b, 0
-                if begin < len(line):
-                    out.append((at + begin, at + len(line)))
-        at += len(line) + 1
-    return out
-
-
-def shingles(words: list[bytes]) -> np.ndarray:
-    """Distinct hashes of a paragraph's word shingles (the whole, if it has fewer words)."""
-    k = SHINGLE
-    grams = [b" ".join(words[i : i + k]) for i in range(max(1, len(words) - k + 1))]
-    return np.unique(np.array([xxhash.xxh64_intdigest(g) for g in grams], np.uint64))
-
-
-def minhash(hashes: np.ndarray) -> np.ndarray:
-    mixed = hashes[:, None] * _ODD[None, :] + _ADD[None, :]
-    return ((mixed ^ (mixed >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)).min(axis=0)
-
+#: MinHash values of a band: two keep the bands few, and their buckets are small as shingles of unlike text never meet.
+ROWS = 2
+#: Members of a band bucket up to which all of its pairs are verified, and members of a block beyond that.
+SMALL_BUCKET, BLOCK = 12, 2048
+#: MinHash values of a band by which buckets of more than a block are filed anew.
+FRESH_ROWS = 7
+#: Words of a window, and neighbouring pairs of words of which one begins a window.
+WINDOW, REACH = 24, 24
+#: Words that are cut together.
+BATCH_WORDS = 100_000
+#: Word hashes that a worker keeps at most within a task.
+KNOWN_WORDS = 100_000
 
 #: Characters of scripts that set no spaces between words.
-_SCRIPT = "\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U0003ffff"
+_SCRIPT = "฀-໿က-႟ក-៿぀-ヿ㐀-䶿一-鿿豈-﫿\U00020000-\U0003ffff"
+_HAS_SCRIPT = re.compile(f"[{_SCRIPT}]").search
 _WORD = re.compile(rf"[{_SCRIPT}]|[^\s{_SCRIPT}]+")
 #: Longest run that is one word, and the lengths, in quarters of a word, of a word, a script character, a run's character.
 LONGEST, QUARTERS = 64, (4, 2, 1)
+_SPACE = np.array([chr(c).isspace() for c in range(0x3002)])
 _STEP = 0x9E3779B97F4A7C15
 _BACK = pow(_STEP, -1, 2**64)
-_INSIDE = np.uint64(2**64 - 1)
+_MOST = np.uint64(2**64 - 1)
+_ENDS = np.array([ord(c) for c in ".!?"], np.uint32)
+
+
+def choose_bands(threshold: float = THRESHOLD, recall: float = RECALL, rows: int = ROWS) -> tuple[int, int]:
+    """``(bands, rows)``: the fewest bands of ``rows`` values whose collision probability at ``threshold`` is ``recall``."""
+    bands = 1
+    while 1 - (1 - threshold**rows) ** bands < recall:
+        bands += 1
+    return bands, rows
+
+
+def shingles(words: list[bytes]) -> np.ndarray:
+    """Distinct hashes of a paragraph's word shingles (the whole, if it has fewer words)."""
+    k = SHINGLE
+    grams = [b" ".join(words[i : i + k]) for i in range(max(1, len(words) - k + 1))]
+    return np.unique(np.array([xxhash.xxh64_intdigest(g) for g in grams], np.uint64))
 
 
 def _powers(base: int, n: int) -> np.ndarray:
@@ -105,112 +89,207 @@ def _mixed(v: np.ndarray) -> np.ndarray:
     return v ^ (v >> np.uint64(31))
 
 
-def windows(text: str, known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """``(starts, ends, words, marks)`` of a text's windows, across lines; ``known`` caches word hashes.
+class WordHashes:
+    """Hashes of words; words met are kept up to a bound."""
 
-    A character of a script without spaces counts as half a word, and one of a longer run as a quarter.
-    """
+    def __init__(self):
+        self.known: dict[str, int] = {}
+
+    def of(self, words: list[str]) -> np.ndarray:
+        known = self.known
+        if len(known) > KNOWN_WORDS:
+            known.clear()
+        for w in set(words):
+            if w not in known:
+                known[w] = xxhash.xxh64_intdigest(w.encode())
+        return np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
+
+
+def tokens(text: str) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``(words, starts, ends, sizes, lines)``: lower-case words, their code-point ranges, quarters and line numbers."""
+    codes = np.frombuffer(text.encode("utf-32-le"), np.uint32)
+    space = _SPACE[np.minimum(codes, len(_SPACE) - 1)]
+    edges = np.flatnonzero(np.diff(np.concatenate([[True], space, [True]]).view(np.int8)))
+    starts, ends = edges[0::2], edges[1::2]
+    lines = np.cumsum(codes == 10)
+    if not (starts.size and (ends - starts).max() > LONGEST or _HAS_SCRIPT(text)):
+        return text.lower().split(), starts, ends, np.full(starts.size, QUARTERS[0]), lines[starts]
     found = []
     for m in _WORD.finditer(text):
         s, e = m.span()
         if e - s > LONGEST:
             found += [(k, k + 1, 2) for k in range(s, e)]
         else:
-            found.append((s, e, int("\u0e00" <= text[s] and e - s == 1 and _WORD.fullmatch(text[s] * 2) is None)))
-    n = len(found)
-    size = np.concatenate([np.zeros(1, np.int64), np.cumsum([QUARTERS[kind] for _, _, kind in found], dtype=np.int64)])
-    least = WINDOW * QUARTERS[0]
-    if size[-1] < least:
-        none = np.empty(0, np.int64)
-        return none, none, none, none
-    hashes = np.empty(n, np.uint64)
-    for k, (s, e, _) in enumerate(found):
-        word = text[s:e]
-        h = known.get(word)
-        if h is None:
-            h = known[word] = xxhash.xxh64_intdigest(word.lower().encode())
-        hashes[k] = h
-    starts, ends = np.array([s for s, _, _ in found]), np.array([e for _, e, _ in found])
-    pair = _mixed(hashes * np.uint64(3) + np.append(hashes[1:], np.uint64(0)))
-    padded = np.concatenate([np.full(REACH, _INSIDE), pair, np.full(REACH, _INSIDE)])
-    begin = np.flatnonzero(pair == np.lib.stride_tricks.sliding_window_view(padded, 2 * REACH + 1).min(axis=1))
-    begin = begin[size[begin] + least <= size[-1]]
-    stop = np.searchsorted(size, size[begin] + least)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(hashes * _powers(_STEP, n), dtype=np.uint64)])
-    marks = _mixed((sums[stop] - sums[begin]) * _powers(_BACK, n)[begin])
-    return starts[begin], ends[stop - 1], stop - begin, marks.view(np.int64)
-
-
-_PARTS = "row long, id {id}, inside boolean, at long, start long, end long, words int, mark long, body string"
-
-
-def cut(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """Paragraphs of at least ``LEAST_WORDS`` words (place, normalised word hash, body), and windows (``inside``)."""
+            found.append((s, e, int(e - s == 1 and _HAS_SCRIPT(text[s]) is not None)))
+    starts, ends = np.array([s for s, _, _ in found], np.int64), np.array([e for _, e, _ in found], np.int64)
+    return [text[s:e].lower() for s, e, _ in found], starts, ends, np.array([QUARTERS[k] for _, _, k in found], np.int64), lines[starts]
+
+
+class Joined:
+    """Words of several texts in a row, with what depends on them: paragraphs, windows and their hashes."""
+
+    def __init__(self, texts: list[str], hashes: WordHashes):
+        parts = [tokens(t) for t in texts]
+        self.words = [w for p in parts for w in p[0]]
+        count = np.array([len(p[0]) for p in parts], np.int64)
+        n = len(self.words)
+        cat = lambda k: np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.int64)
+        self.starts, self.ends, self.sizes, line = cat(1), cat(2), cat(3), cat(4)
+        self.doc = np.repeat(np.arange(count.size), count)
+        self.doc_end = np.cumsum(count)
+        self.h = hashes.of(self.words)
+        self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.h * _powers(_STEP, n), dtype=np.uint64)])
+        self.back = _powers(_BACK, n)
+        same = (self.doc[1:] == self.doc[:-1]) & (line[1:] == line[:-1]) if n else np.empty(0, bool)
+        self.first = np.flatnonzero(np.concatenate([[True], ~same])) if n else np.empty(0, np.int64)
+        self.marks_end = np.array([t[-1] in ".!?" for t in self.words], bool) if n else np.empty(0, bool)
+
+    def hashes_of(self, begin: np.ndarray, stop: np.ndarray) -> np.ndarray:
+        return _mixed((self.sums[stop] - self.sums[begin]) * self.back[begin])
+
+    def paragraphs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """``(begin, stop, number)`` of all paragraphs by words; short lines stay whole."""
+        n = len(self.words)
+        line_stop = np.append(self.first[1:], n)
+        long_ = self.ends[line_stop - 1] - self.starts[self.first] >= 8 * CUT_AFTER
+        may = np.zeros(n, bool)
+        may[:-1] = self.marks_end[:-1] & (_mixed(self.h[:-1] + np.uint64(3) * np.concatenate([self.h[:1], self.h[:-2]])) & np.uint64(1) == 0)
+        of_line = np.repeat(np.arange(self.first.size), line_stop - self.first)
+        cuts, begin, line = [], 0, -1
+        places = np.flatnonzero(may & long_[of_line])
+        for k, of, start, stop in zip(places.tolist(), of_line[places].tolist(), self.first[of_line[places]].tolist(), line_stop[of_line[places]].tolist()):
+            if of != line:
+                begin, line = start, of
+            if k + 1 - begin >= CUT_AFTER and k + 1 < stop:
+                begin = k + 1
+                cuts.append(begin)
+        begin = np.unique(np.concatenate([self.first, np.array(cuts, np.int64)]))
+        stop = np.append(begin[1:], n)
+        doc = self.doc[begin]
+        number = np.arange(begin.size) - np.searchsorted(doc, doc)
+        return begin, stop, number
+
+    def windows(self) -> tuple[np.ndarray, np.ndarray]:
+        """``(begin, stop)`` of the windows by words; none crosses from one text to the next."""
+        n = len(self.words)
+        if n < REACH:
+            return np.empty(0, np.int64), np.empty(0, np.int64)
+        pair = _mixed(self.h[: n - 1] * np.uint64(3) + self.h[1:]) if n > 1 else np.empty(0, np.uint64)
+        pair = np.append(pair, _MOST)
+        pair[self.doc_end[self.doc_end > 0] - 1] = _MOST
+        least = np.lib.stride_tricks.sliding_window_view(pair, REACH).argmin(axis=1)
+        at = np.arange(least.size)
+        within = self.doc[at] == self.doc[at + REACH - 1]
+        begin = np.unique((at + least)[within])
+        size = np.concatenate([np.zeros(1, np.int64), np.cumsum(self.sizes)])
+        want = size[begin] + WINDOW * QUARTERS[0]
+        ok = want <= size[self.doc_end[self.doc[begin]]]
+        begin, want = begin[ok], want[ok]
+        return begin, np.searchsorted(size, want)
+
+
+def shingle_row(h: np.ndarray) -> np.ndarray:
+    """The hash of the shingle that begins at each word; the last ones run over the end."""
+    padded = np.concatenate([h, np.zeros(SHINGLE - 1, np.uint64)])
+    total = np.zeros(h.size, np.uint64)
+    for k in range(SHINGLE):
+        total = total * np.uint64(_STEP) + padded[k : k + h.size]
+    return _mixed(total)
+
+
+def band_keys(h: np.ndarray, begin: np.ndarray, bands: int, rows: int, salt: int = 0) -> np.ndarray:
+    """Band values, one row for each paragraph; paragraphs begin at ``begin`` and fill ``h``."""
+    if not begin.size:
+        return np.empty((0, bands), np.uint64)
+    sizes = np.diff(np.append(begin, h.size))
+    left = np.repeat(begin + sizes, sizes) - np.arange(h.size)
+    grams = shingle_row(h)
+    # of a paragraph shorter than a shingle the whole is the shingle
+    valid = (left >= SHINGLE) | (np.repeat(sizes, sizes) < SHINGLE)
+    out = np.empty((begin.size, bands), np.uint64)
+    for b in range(bands):
+        key = np.full(begin.size, b + salt, np.uint64)
+        for r in range(rows):
+            k = 2 * (b * rows + r + 1000 * salt) + 1
+            values = np.where(valid, _mixed(grams * np.uint64(_STEP * k % 2**64) + np.uint64(k)), _MOST)
+            key = _mixed(key * np.uint64(_STEP) + np.minimum.reduceat(values, begin))
+        out[:, b] = key
+    return out
+
+
+_PARTS = "row long, id {id}, inside boolean, at int, start int, end int, words int, mark long, keys array<long>, body string"
+
+
+def cut(docs: DataFrame, id_col: str, text_col: str, bands: int, rows: int) -> DataFrame:
+    """Paragraphs of at least ``LEAST_WORDS`` words (place, hash, band values, body), and windows (``inside``)."""
+    salt = np.uint64(0x5851F42D4C957F2D)
+
+    def frame(ids, numbers, texts, hashes):
+        j = Joined(texts, hashes)
+        if not j.words:
+            return None
+        begin, stop, number = j.paragraphs()
+        keys = band_keys(j.h, begin, bands, rows).view(np.int64)
+        keep = np.flatnonzero(stop - begin >= LEAST_WORDS)
+        wb, ws = j.windows()
+        at = np.searchsorted(begin, wb, "right") - 1
+        b, s = np.concatenate([begin[keep], wb]), np.concatenate([stop[keep], ws])
+        doc = j.doc[b]
+        marks = j.hashes_of(b, s)
+        marks[keep.size :] ^= salt
+        words = j.words
+        return pd.DataFrame(
+            {
+                "row": numbers[doc],
+                "id": ids.take(doc),
+                "inside": np.arange(b.size) >= keep.size,
+                "at": np.concatenate([number[keep], number[at]]).astype(np.int32),
+                "start": j.starts[b].astype(np.int32),
+                "end": j.ends[s - 1].astype(np.int32),
+                "words": (s - b).astype(np.int32),
+                "mark": marks.view(np.int64),
+                "keys": [*keys[keep], *[None] * wb.size],
+                "body": [" ".join(words[x:y]) for x, y in zip(begin[keep].tolist(), stop[keep].tolist())] + [None] * wb.size,
+            }
+        )
 
     def run(batches):
-        known: dict[str, int] = {}
+        hashes = WordHashes()
         for b in batches:
-            rows = []
-            for row, i, text in zip(b["row"], b["id"], b["text"]):
-                text = text or ""
-                ranges = paragraphs(text)
-                for n, (s, e) in enumerate(ranges):
-                    words = text[s:e].lower().split()
-                    if len(words) >= LEAST_WORDS:
-                        body = " ".join(words)
-                        rows.append((row, i, False, n, s, e, len(words), _signed(xxhash.xxh64_intdigest(body.encode())), body))
-                starts, ends, sizes, marks = windows(text, known)
-                if len(starts):
-                    at = np.searchsorted([s for s, _ in ranges], starts, "right") - 1
-                    rows += [(row, i, True, n, s, e, w, m, None) for n, s, e, w, m in zip(at.tolist(), starts.tolist(), ends.tolist(), sizes.tolist(), marks.tolist())]
-                if len(known) > 200_000:
-                    known.clear()
-                if len(rows) >= 20_000:
-                    yield pd.DataFrame(rows, columns=cols).astype({"id": "Int64"} if whole else {})
-                    rows = []
-            if rows:
-                yield pd.DataFrame(rows, columns=cols).astype({"id": "Int64"} if whole else {})
-
-    cols = ["row", "id", "inside", "at", "start", "end", "words", "mark", "body"]
+            ids, numbers = b["id"].array, b["row"].to_numpy(np.int64)
+            texts = [t or "" for t in b["text"]]
+            lo, chars = 0, 0
+            for k, t in enumerate(texts):
+                chars += len(t)
+                if chars >= 6 * BATCH_WORDS or k + 1 == len(texts):
+                    out = frame(ids[lo : k + 1], numbers[lo : k + 1], texts[lo : k + 1], hashes)
+                    if out is not None:
+                        yield out
+                    lo, chars = k + 1, 0
+
+    rows_ = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
     kind = docs.schema[id_col].dataType.simpleString()
-    whole = kind in ("bigint", "int", "smallint", "tinyint")
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    if whole:
-        rows = rows.withColumn("id", F.col("id").cast("long"))
-
-        def typed(batches, inner=run):
-            def fixed():
-                for b in batches:
-                    yield b.assign(id=pd.array([None if pd.isna(v) else int(v) for v in b["id"]], dtype="Int64"))
+    if kind not in ("bigint", "int", "smallint", "tinyint"):
+        return rows_.mapInPandas(run, _PARTS.format(id=kind))
 
-            yield from inner(fixed())
+    def whole(batches):  # ids stay whole numbers where some are null
+        yield from run(b.assign(id=pd.array([None if pd.isna(v) else int(v) for v in b["id"]], dtype="Int64")) for b in batches)
 
-        return rows.mapInPandas(typed, _PARTS.format(id="long"))
-    return rows.mapInPandas(run, _PARTS.format(id=kind))
+    return rows_.withColumn("id", F.col("id").cast("long")).mapInPandas(whole, _PARTS.format(id="long"))
 
 
-def _signed(v: int) -> int:
-    v &= 2**64 - 1
-    return v - 2**64 if v >> 63 else v
+def _sketch(members: DataFrame, bands: int, rows: int, salt: int) -> DataFrame:
+    """``members(mark, body, ...)`` with an array ``keys`` of fresh band values in place of the body."""
 
+    @F.pandas_udf("array<long>")
+    def keys(bodies: pd.Series) -> pd.Series:
+        hashes = WordHashes()
+        words = [b.split(" ") for b in bodies]
+        sizes = np.array([len(w) for w in words], np.int64)
+        h = hashes.of([w for ws in words for w in ws])
+        return pd.Series([*band_keys(h, np.cumsum(sizes) - sizes, bands, rows, salt).view(np.int64)])
 
-def _sketch(distinct: DataFrame, bands: int, rows: int) -> DataFrame:
-    """``(mark, key)`` for every band of the paragraphs ``(mark, body)``."""
-
-    def run(batches):
-        for b in batches:
-            if not len(b):
-                continue
-            b = b.drop_duplicates("mark")
-            marks, key = [], []
-            for mark, body in zip(b["mark"], b["body"]):
-                values = minhash(shingles(body.encode().split()))
-                for k in range(bands):
-                    marks.append(mark)
-                    key.append(_signed(xxhash.xxh64_intdigest(values[k * rows : (k + 1) * rows].tobytes(), seed=k)))
-            yield pd.DataFrame({"mark": marks, "key": key})
-
-    return distinct.mapInPandas(run, "mark long, key long")
+    return members.withColumn("keys", keys("body")).drop("body")
 
 
 def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
@@ -223,15 +302,17 @@ def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(out, dtype="float64")
 
 
-def spanning_links(sets: list[np.ndarray], threshold: float) -> list[tuple[int, int]]:
+def spanning_links(sets: list[np.ndarray], threshold: float, joined: list[int] | None = None) -> list[tuple[int, int]]:
     """Links ``(i, j)`` that connect exactly what all pairs of ``sets`` with Jaccard ``threshold`` or more connect.
 
     Sets that are similar share one of their rarest elements (prefix filtering), so unlike members of a template, whose
     rarest elements are their own, meet few others.  Pairs that links already connect are not compared: near copies
-    are compared with the first of their component only.
+    are compared with the first of their component only.  Sets listed in ``joined`` are known to be connected.
     """
     n = len(sets)
     root = list(range(n))
+    for i in joined or []:
+        root[i] = joined[0]
 
     def find(x):
         while root[x] != x:
@@ -258,7 +339,7 @@ def spanning_links(sets: list[np.ndarray], threshold: float) -> list[tuple[int,
                 continue
             tried.add(j)
             other = ranked[j]
-            if len(other) < threshold * len(mine) - 1e-9:
+            if min(len(other), len(mine)) < threshold * max(len(other), len(mine)) - 1e-9:
                 continue
             common = np.intersect1d(mine, other, assume_unique=True).size
             if common / (len(mine) + len(other) - common) >= threshold:
@@ -275,47 +356,114 @@ def _verified(pairs: DataFrame, bodies: DataFrame, threshold: float) -> DataFram
     return pairs.join(one, "a").join(two, "b").select("a", "b", (F.pandas_udf(jaccard, "double")("body_a", "body_b") >= threshold).alias("same"))
 
 
+def _filed(keyed: DataFrame) -> DataFrame:
+    """``keyed(key, mark, ...)`` of the keys that several marks share, with the key's ``n`` marks and ``least`` one."""
+    shared = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("mark").alias("least")).where("n > 1")
+    return materialise(keyed.join(shared, "key"), "filed")
+
+
 def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
-    """Verified links ``(a, b)`` between the distinct paragraphs of ``parts(mark, body)``, which may hold copies."""
-    bands, rows = choose_bands(threshold, recall)
-    by_key = Window.partitionBy("key")
-    filed = _sketch(parts, bands, rows).withColumn("least", F.min("mark").over(by_key)).withColumn("most", F.max("mark").over(by_key)).where("least <> most")
-    buckets = materialise(filed.groupBy("key").agg(F.array_sort(F.collect_set("mark")).alias("m")), "buckets")
-    marks = materialise(buckets.select(F.explode("m").alias("mark")).distinct(), "candidates")
-    bodies = materialise(parts.join(marks, "mark", "left_semi").groupBy("mark").agg(F.first("body").alias("body")), "bodies")
-    members = buckets.where(F.size("m") <= SMALL_BUCKET)
-    pairs = members.select(F.explode(F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> struct(x as a, y as b))))")).alias("p")).select("p.a", "p.b").distinct()
-    small = _verified(pairs, bodies, threshold).where("same").select("a", "b")
-    # a template fills many bands with the same members: each set of members is linked once
-    large = buckets.where(F.size("m") > SMALL_BUCKET).groupBy(F.xxhash64("m").alias("set")).agg(F.first("m").alias("m"))
-    held = large.select("set", F.explode("m").alias("mark")).join(bodies, "mark")
-
-    def link(bucket: pd.DataFrame) -> pd.DataFrame:
-        marks = bucket["mark"].to_numpy()
-        sets = [shingles(body.encode().split()) for body in bucket["body"]]
-        return pd.DataFrame([(marks[i], marks[j]) for i, j in spanning_links(sets, threshold)], columns=["a", "b"], dtype="int64")
-
-    return small.unionByName(held.groupBy("set").applyInPandas(link, "a long, b long"))
-
-
-def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """Verified links ``(a, b)`` between distinct paragraphs ``parts(mark, body[, keys])``."""
+    if "keys" not in parts.columns:
+        parts = materialise(_sketch(parts.withColumn("text", F.col("body")), *choose_bands(threshold, recall), 0).withColumnRenamed("text", "body"), "sketched")
+    filed = _filed(parts.select("mark", F.explode("keys").alias("key")))
+    marks = filed.select("mark").distinct()
+    bodies = materialise(parts.select("mark", "body").join(marks, "mark", "left_semi"), "bodies")
+    small = filed.where(F.col("n") <= SMALL_BUCKET).groupBy("key").agg(F.array_sort(F.collect_set("mark")).alias("m"))
+    pairs = small.select(F.explode(F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> struct(x as a, y as b))))")).alias("p")).select("p.a", "p.b")
+    large = filed.where(F.col("n") > SMALL_BUCKET)
+    stars = large.where("mark <> least").select(F.col("least").alias("a"), F.col("mark").alias("b"))
+    verified = materialise(_verified(pairs.unionByName(stars).distinct(), bodies, threshold), "verified")
+    links = verified.where("same").select("a", "b")
+    tested = large.where("mark <> least").join(verified.withColumnsRenamed({"a": "least", "b": "mark"}), ["least", "mark"]).select("key", "mark", (~F.col("same")).alias("loose"))
+    tested = tested.unionByName(large.where("mark = least").select("key", "mark", F.lit(False).alias("loose")))
+    # a template fills many bands with the same members: each set of members is gone through once
+    sets = tested.groupBy("key").agg(F.count("*").alias("n"), F.count_if("loose").alias("u"), F.sum(F.xxhash64("mark").cast("decimal(38,0)")).alias("of")).where("u > 0")
+    sets = sets.groupBy("of", "n").agg(F.min("key").alias("key")).select("key", "n")
+    rest = materialise(tested.join(sets, "key"), "rest")
+    if rest.isEmpty():
+        return links
+    links = links.unionByName(_rest(rest.where(F.col("n") <= BLOCK), bodies, threshold))
+    huge = rest.where(F.col("n") > BLOCK).drop("n")
+    if huge.isEmpty():
+        return links
+    fresh = _sketch(huge.join(bodies, "mark"), *choose_bands(threshold, recall, FRESH_ROWS), 1)
+    again = _filed(fresh.select(F.explode("keys").alias("k"), "key", "mark", "loose").select(F.xxhash64("k", "key").alias("key"), "mark", "loose"))
+    open_ = again.groupBy("key").agg(F.count_if("loose").alias("u")).where("u > 0").select("key")
+    return links.unionByName(_rest(again.join(open_, "key", "left_semi").select("key", "mark", "loose", "n"), bodies, threshold))
+
+
+def _rest(members: DataFrame, bodies: DataFrame, threshold: float) -> DataFrame:
+    """Links of the buckets ``members(key, mark, loose, n)``, whose members that are not ``loose`` are connected already.
+
+    Members are dealt to blocks, and a task compares two blocks by prefix filtering, so no task holds more than two
+    blocks and no pair of a bucket is left out.
+    """
+    blocks = F.ceil(F.col("n") / BLOCK)
+    own = members.withColumn("own", F.pmod(F.xxhash64("mark"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
+    dealt = own.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "mark", "loose")
+
+    def link(task: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        if task["loose"].any():
+            marks = task["mark"].to_numpy()
+            sets = [shingles(body.encode().split()) for body in task["body"]]
+            out = [(marks[i], marks[j]) for i, j in spanning_links(sets, threshold, np.flatnonzero(~task["loose"].to_numpy(bool)).tolist())]
+        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return dealt.join(bodies, "mark").groupBy("key", "i", "j").applyInPandas(link, "a long, b long")
+
+
+def _may_repeat(pieces: DataFrame) -> DataFrame:
+    """``pieces`` whose hash or a band value may occur twice, with those band values alone; nothing that repeats is lost.
+
+    Where the filter has outgrown a broadcast all pieces stay: the steps that follow count exactly in any case.
+    """
+    numbers = pieces.select(F.explode(F.concat(F.array("mark"), F.coalesce("keys", F.array().cast("array<long>")))).alias("h"))
+    total = pieces.agg(F.sum(1 + F.coalesce(F.size("keys"), F.lit(0)))).first()[0] or 0
+    filters, n = repeated_filter(numbers, "h", total)
+    test = filter_test(filters, n, BROADCAST_BYTES)
+    if test is None:
+        return pieces
+
+    @F.pandas_udf("boolean")
+    def one(marks: pd.Series) -> pd.Series:
+        return pd.Series(test(marks.to_numpy(np.int64)))
+
+    @F.pandas_udf("array<long>")
+    def several(keys: pd.Series) -> pd.Series:
+        held = [k if k is not None else np.empty(0, np.int64) for k in keys]
+        sizes = np.array([len(k) for k in held], np.int64)
+        flat = np.concatenate([np.empty(0, np.int64), *held])
+        ok = test(flat)
+        ends = np.cumsum(sizes)
+        return pd.Series([flat[a:b][ok[a:b]] for a, b in zip(ends - sizes, ends)])
+
+    tested = pieces.withColumn("again", one("mark")).withColumn("keys", several("keys"))
+    return materialise(tested.where(F.col("again") | (F.size("keys") > 0)).drop("again"), "may_repeat")
+
+
+def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
     """One row for each paragraph that occurs again: ``id_col, paragraph, start, end, words, group_id, places, kept``.
 
-    A row is a whole paragraph, or a window with the number of the paragraph in which it begins; windows may overlap.  ``start``
-    and ``end`` are code points; ``group_id`` names the group of repeats, ``places`` counts its members, and of each
-    group the place of smallest id and position is ``kept``, all others are removals.  Null and empty texts have no
-    rows, nor have repeats that neither are a paragraph of eight words nor hold a window.  Places with a null id come last; places of rows that agree
-    in id count each, and exactly one place of a group stays.  An empty table gives an empty result.
+    A row is a whole paragraph, or a window with the number of the paragraph in which it begins; windows may overlap.
+    ``start`` and ``end`` are code points; ``group_id`` names the group of repeats, ``places`` counts its members, and of
+    each group the place of smallest id and position is ``kept``, all others are removals.  Null and empty texts have no
+    rows, nor have repeats that neither are a paragraph of eight words nor hold a window.  Places with a null id come
+    last; places of rows that agree in id count each, and exactly one place of a group stays.  Identity of paragraphs and
+    windows is that of a 64-bit hash of their words.  An empty table gives an empty result.
     """
-    pieces = materialise(cut(docs, id_col, text_col), "pieces")
-    parts = pieces.where("NOT inside").drop("inside")
-    roots = connected_components(similar(parts.select("mark", "body"), threshold), "a", "b")
+    pieces = materialise(cut(docs, id_col, text_col, *choose_bands(threshold, recall)), "pieces")
+    held = _may_repeat(pieces)
+    parts = held.where("NOT inside").drop("inside")
     # copies are linked by their hash
-    placed = parts.groupBy("mark").agg(F.count("*").alias("copies")).join(roots.withColumnRenamed("node", "mark"), "mark", "left").withColumn("root", F.coalesce("root", "mark"))
+    distinct = materialise(parts.groupBy("mark").agg(F.count("*").alias("copies"), F.first("keys").alias("keys"), F.first("body").alias("body")), "distinct")
+    roots = connected_components(similar(distinct.select("mark", "body", "keys"), threshold, recall), "a", "b")
+    placed = distinct.select("mark", "copies").join(roots.withColumnRenamed("node", "mark"), "mark", "left").withColumn("root", F.coalesce("root", "mark"))
     total = placed.groupBy("root").agg(F.sum("copies").alias("places")).where("places > 1")
     groups = materialise(placed.join(total, "root").select("mark", "root", "places"), "groups")
-    repeats = materialise(_ranked(parts.drop("body").join(groups, "mark"), "root"), "repeats")
-    within = _ranked(_windows_left(pieces, repeats).withColumnRenamed("mark", "root"), "root")
+    repeats = materialise(_ranked(parts.drop("body", "keys").join(groups, "mark"), "root"), "repeats")
+    within = _ranked(_windows_left(held, repeats).withColumnRenamed("mark", "root"), "root")
     both = repeats.select(within.columns).unionByName(within)
     return both.select(F.col("id").alias(id_col), F.col("at").alias("paragraph"), "start", "end", "words", F.col("root").alias("group_id"), "places", "kept")
 
@@ -327,16 +475,19 @@ def _ranked(places: DataFrame, group: str) -> DataFrame:
     return places.join(first, group).withColumn("kept", (F.col("row") == F.col("first.r")) & (F.col("start") == F.col("first.s"))).select("id", "row", "at", "start", "end", "words", "root", "places", "kept")
 
 
-def _windows_left(pieces: DataFrame, repeats: DataFrame) -> DataFrame:
+def _counted(places: DataFrame) -> DataFrame:
+    """``places`` of the marks that occur again, with their number."""
+    return places.join(places.groupBy("mark").agg(F.count("*").alias("places")).where("places > 1"), "mark")
+
+
+def _windows_left(held: DataFrame, repeats: DataFrame) -> DataFrame:
     """Windows that occur again outside of removed paragraphs, with their number of ``places``."""
-    by_mark = Window.partitionBy("mark")
-    again = pieces.where("inside").drop("inside", "body").withColumn("places", F.count("*").over(by_mark)).where("places > 1")
-    again = materialise(again.drop("places"), "windows")
+    again = held.where("inside").drop("inside", "body", "keys")
     cuts = repeats.where("NOT kept").groupBy("row").agg(F.collect_list(F.struct("start", "end")).alias("cuts"))
-    covered = F.aggregate("cuts", F.lit(0).cast("long"), lambda n, c: n + F.greatest(F.lit(0).cast("long"), F.least(F.col("end"), c["end"]) - F.greatest(F.col("start"), c["start"])))
+    covered = F.aggregate("cuts", F.lit(0), lambda n, c: n + F.greatest(F.lit(0), F.least(F.col("end"), c["end"]) - F.greatest(F.col("start"), c["start"])))
     # up to four white-space characters part the removed paragraphs that a window spans
     left = again.join(cuts, "row", "left").where(F.coalesce(F.col("end") - F.col("start") - covered > 4, F.lit(True))).drop("cuts")
-    return materialise(left.withColumn("places", F.count("*").over(by_mark)).where("places > 1"), "windows_left")
+    return materialise(_counted(materialise(left, "outside")), "windows_left")
 
 
 def remove_passages(docs: DataFrame, repeats: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
