@@ -39,7 +39,7 @@ def materialise(df: DataFrame, label: str = "t") -> DataFrame:
     """Write ``df`` to the shared folder once and return it as a table scan with the same schema."""
     spark = df.sparkSession
     path = f"{_app_root(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
