@@ -15,7 +15,7 @@ take no part.
 One pass writes the pieces, their hashes and band values.  A two-pass Bloom filter over these numbers then keeps the
 pieces that may have a partner; the rest never shuffles.  A band value that many distinct paragraphs share is not
 expanded into pairs: every member is compared with the least one, and only where a member differs from that are the
-bucket's members compared further, in blocks (see ``_rest``).
+bucket's members compared further, in blocks (see ``similarity``).
 """
 
 from __future__ import annotations
@@ -24,56 +24,33 @@ import re
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.scratch import materialise
 from .exact import BROADCAST_BYTES, filter_test, repeated_filter
+from .similarity import RECALL, THRESHOLD, WordHashes, band_keys, choose_bands, mixed, similar, spanning_links  # noqa: F401
 
-SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.99
 #: Words that a paragraph has at least to be compared, and words after which a line may be cut at a sentence's end.
 LEAST_WORDS, CUT_AFTER = 8, 12
-#: MinHash values of a band: two keep the bands few, and their buckets are small as shingles of unlike text never meet.
-ROWS = 2
-#: Members of a band bucket up to which all of its pairs are verified, and members of a block beyond that.
-SMALL_BUCKET, BLOCK = 12, 2048
-#: MinHash values of a band by which buckets of more than a block are filed anew.
-FRESH_ROWS = 7
 #: Words of a window, and neighbouring pairs of words of which one begins a window.
 WINDOW, REACH = 24, 24
 #: Words that are cut together.
 BATCH_WORDS = 100_000
-#: Word hashes that a worker keeps at most within a task.
-KNOWN_WORDS = 100_000
 
 #: Characters of scripts that set no spaces between words.
-_SCRIPT = "฀-໿က-႟ក-៿぀-ヿ㐀-䶿一-鿿豈-﫿\U00020000-\U0003ffff"
+_RANGES = "0e00-0eff 1000-109f 1780-17ff 3040-30ff 3400-4dbf 4e00-9fff f900-faff 20000-3ffff"
+_SCRIPT = "".join(f"{chr(int(a, 16))}-{chr(int(b, 16))}" for a, b in (r.split("-") for r in _RANGES.split()))
 _HAS_SCRIPT = re.compile(f"[{_SCRIPT}]").search
 _WORD = re.compile(rf"[{_SCRIPT}]|[^\s{_SCRIPT}]+")
 #: Longest run that is one word, and the lengths, in quarters of a word, of a word, a script character, a run's character.
 LONGEST, QUARTERS = 64, (4, 2, 1)
 _SPACE = np.array([chr(c).isspace() for c in range(0x3002)])
 _STEP = 0x9E3779B97F4A7C15
+_SENTENCE_ENDS = frozenset(".!?")
 _BACK = pow(_STEP, -1, 2**64)
 _MOST = np.uint64(2**64 - 1)
-_ENDS = np.array([ord(c) for c in ".!?"], np.uint32)
-
-
-def choose_bands(threshold: float = THRESHOLD, recall: float = RECALL, rows: int = ROWS) -> tuple[int, int]:
-    """``(bands, rows)``: the fewest bands of ``rows`` values whose collision probability at ``threshold`` is ``recall``."""
-    bands = 1
-    while 1 - (1 - threshold**rows) ** bands < recall:
-        bands += 1
-    return bands, rows
-
-
-def shingles(words: list[bytes]) -> np.ndarray:
-    """Distinct hashes of a paragraph's word shingles (the whole, if it has fewer words)."""
-    k = SHINGLE
-    grams = [b" ".join(words[i : i + k]) for i in range(max(1, len(words) - k + 1))]
-    return np.unique(np.array([xxhash.xxh64_intdigest(g) for g in grams], np.uint64))
 
 
 def _powers(base: int, n: int) -> np.ndarray:
@@ -83,28 +60,6 @@ def _powers(base: int, n: int) -> np.ndarray:
     return np.cumprod(out, dtype=np.uint64)
 
 
-def _mixed(v: np.ndarray) -> np.ndarray:
-    v = (v ^ (v >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    v = (v ^ (v >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return v ^ (v >> np.uint64(31))
-
-
-class WordHashes:
-    """Hashes of words; words met are kept up to a bound."""
-
-    def __init__(self):
-        self.known: dict[str, int] = {}
-
-    def of(self, words: list[str]) -> np.ndarray:
-        known = self.known
-        if len(known) > KNOWN_WORDS:
-            known.clear()
-        for w in set(words):
-            if w not in known:
-                known[w] = xxhash.xxh64_intdigest(w.encode())
-        return np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
-
-
 def tokens(text: str) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """``(words, starts, ends, sizes, lines)``: lower-case words, their code-point ranges, quarters and line numbers."""
     codes = np.frombuffer(text.encode("utf-32-le"), np.uint32)
@@ -142,10 +97,10 @@ class Joined:
         self.back = _powers(_BACK, n)
         same = (self.doc[1:] == self.doc[:-1]) & (line[1:] == line[:-1]) if n else np.empty(0, bool)
         self.first = np.flatnonzero(np.concatenate([[True], ~same])) if n else np.empty(0, np.int64)
-        self.marks_end = np.array([t[-1] in ".!?" for t in self.words], bool) if n else np.empty(0, bool)
+        self.marks_end = np.array([t[-1] in _SENTENCE_ENDS for t in self.words], bool) if n else np.empty(0, bool)
 
     def hashes_of(self, begin: np.ndarray, stop: np.ndarray) -> np.ndarray:
-        return _mixed((self.sums[stop] - self.sums[begin]) * self.back[begin])
+        return mixed((self.sums[stop] - self.sums[begin]) * self.back[begin])
 
     def paragraphs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """``(begin, stop, number)`` of all paragraphs by words; short lines stay whole."""
@@ -153,7 +108,7 @@ class Joined:
         line_stop = np.append(self.first[1:], n)
         long_ = self.ends[line_stop - 1] - self.starts[self.first] >= 8 * CUT_AFTER
         may = np.zeros(n, bool)
-        may[:-1] = self.marks_end[:-1] & (_mixed(self.h[:-1] + np.uint64(3) * np.concatenate([self.h[:1], self.h[:-2]])) & np.uint64(1) == 0)
+        may[:-1] = self.marks_end[:-1] & (mixed(self.h[:-1] + np.uint64(3) * np.concatenate([self.h[:1], self.h[:-2]])) & np.uint64(1) == 0)
         of_line = np.repeat(np.arange(self.first.size), line_stop - self.first)
         cuts, begin, line = [], 0, -1
         places = np.flatnonzero(may & long_[of_line])
@@ -174,7 +129,7 @@ class Joined:
         n = len(self.words)
         if n < REACH:
             return np.empty(0, np.int64), np.empty(0, np.int64)
-        pair = _mixed(self.h[: n - 1] * np.uint64(3) + self.h[1:]) if n > 1 else np.empty(0, np.uint64)
+        pair = mixed(self.h[: n - 1] * np.uint64(3) + self.h[1:]) if n > 1 else np.empty(0, np.uint64)
         pair = np.append(pair, _MOST)
         pair[self.doc_end[self.doc_end > 0] - 1] = _MOST
         least = np.lib.stride_tricks.sliding_window_view(pair, REACH).argmin(axis=1)
@@ -188,35 +143,6 @@ class Joined:
         return begin, np.searchsorted(size, want)
 
 
-def shingle_row(h: np.ndarray) -> np.ndarray:
-    """The hash of the shingle that begins at each word; the last ones run over the end."""
-    padded = np.concatenate([h, np.zeros(SHINGLE - 1, np.uint64)])
-    total = np.zeros(h.size, np.uint64)
-    for k in range(SHINGLE):
-        total = total * np.uint64(_STEP) + padded[k : k + h.size]
-    return _mixed(total)
-
-
-def band_keys(h: np.ndarray, begin: np.ndarray, bands: int, rows: int, salt: int = 0) -> np.ndarray:
-    """Band values, one row for each paragraph; paragraphs begin at ``begin`` and fill ``h``."""
-    if not begin.size:
-        return np.empty((0, bands), np.uint64)
-    sizes = np.diff(np.append(begin, h.size))
-    left = np.repeat(begin + sizes, sizes) - np.arange(h.size)
-    grams = shingle_row(h)
-    # of a paragraph shorter than a shingle the whole is the shingle
-    valid = (left >= SHINGLE) | (np.repeat(sizes, sizes) < SHINGLE)
-    out = np.empty((begin.size, bands), np.uint64)
-    for b in range(bands):
-        key = np.full(begin.size, b + salt, np.uint64)
-        for r in range(rows):
-            k = 2 * (b * rows + r + 1000 * salt) + 1
-            values = np.where(valid, _mixed(grams * np.uint64(_STEP * k % 2**64) + np.uint64(k)), _MOST)
-            key = _mixed(key * np.uint64(_STEP) + np.minimum.reduceat(values, begin))
-        out[:, b] = key
-    return out
-
-
 _PARTS = "row long, id {id}, inside boolean, at int, start int, end int, words int, mark long, keys array<long>, body string"
 
 
@@ -278,142 +204,6 @@ def cut(docs: DataFrame, id_col: str, text_col: str, bands: int, rows: int) -> D
     return rows_.withColumn("id", F.col("id").cast("long")).mapInPandas(whole, _PARTS.format(id="long"))
 
 
-def _sketch(members: DataFrame, bands: int, rows: int, salt: int) -> DataFrame:
-    """``members(mark, body, ...)`` with an array ``keys`` of fresh band values in place of the body."""
-
-    @F.pandas_udf("array<long>")
-    def keys(bodies: pd.Series) -> pd.Series:
-        hashes = WordHashes()
-        words = [b.split(" ") for b in bodies]
-        sizes = np.array([len(w) for w in words], np.int64)
-        h = hashes.of([w for ws in words for w in ws])
-        return pd.Series([*band_keys(h, np.cumsum(sizes) - sizes, bands, rows, salt).view(np.int64)])
-
-    return members.withColumn("keys", keys("body")).drop("body")
-
-
-def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
-    """Exact Jaccard similarity of two paragraphs' shingle sets."""
-    out = []
-    for x, y in zip(a, b):
-        s, t = shingles(x.encode().split()), shingles(y.encode().split())
-        common = np.intersect1d(s, t, assume_unique=True).size
-        out.append(common / (s.size + t.size - common))
-    return pd.Series(out, dtype="float64")
-
-
-def spanning_links(sets: list[np.ndarray], threshold: float, joined: list[int] | None = None) -> list[tuple[int, int]]:
-    """Links ``(i, j)`` that connect exactly what all pairs of ``sets`` with Jaccard ``threshold`` or more connect.
-
-    Sets that are similar share one of their rarest elements (prefix filtering), so unlike members of a template, whose
-    rarest elements are their own, meet few others.  Pairs that links already connect are not compared: near copies
-    are compared with the first of their component only.  Sets listed in ``joined`` are known to be connected.
-    """
-    n = len(sets)
-    root = list(range(n))
-    for i in joined or []:
-        root[i] = joined[0]
-
-    def find(x):
-        while root[x] != x:
-            root[x] = root[root[x]]
-            x = root[x]
-        return x
-
-    _, inverse, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
-    # elements by rarity: number them so that the rarest of the bucket come first
-    number = np.empty(len(counts), np.int64)
-    number[np.argsort(counts, kind="stable")] = np.arange(len(counts))
-    cuts = np.cumsum([0, *(len(s) for s in sets)])
-    ranked = [np.sort(number[inverse[a:b]]) for a, b in zip(cuts, cuts[1:])]
-    posted: dict[int, list[int]] = {}
-    out = []
-    for i in sorted(range(n), key=lambda k: len(ranked[k])):
-        mine = ranked[i]
-        prefix = mine[: len(mine) - int(np.ceil(threshold * len(mine) - 1e-9)) + 1].tolist()
-        near = list(dict.fromkeys(j for x in prefix for j in posted.get(x, ())))
-        tried = set()
-        # firsts of components before the rest: a match makes all comparisons with that component needless
-        for j in [*dict.fromkeys(find(j) for j in near), *near]:
-            if j in tried or find(j) == find(i):
-                continue
-            tried.add(j)
-            other = ranked[j]
-            if min(len(other), len(mine)) < threshold * max(len(other), len(mine)) - 1e-9:
-                continue
-            common = np.intersect1d(mine, other, assume_unique=True).size
-            if common / (len(mine) + len(other) - common) >= threshold:
-                out.append((i, j))
-                x, y = find(i), find(j)
-                root[x] = y
-        for x in prefix:
-            posted.setdefault(x, []).append(i)
-    return out
-
-
-def _verified(pairs: DataFrame, bodies: DataFrame, threshold: float) -> DataFrame:
-    one, two = bodies.select(F.col("mark").alias("a"), F.col("body").alias("body_a")), bodies.select(F.col("mark").alias("b"), F.col("body").alias("body_b"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", (F.pandas_udf(jaccard, "double")("body_a", "body_b") >= threshold).alias("same"))
-
-
-def _filed(keyed: DataFrame) -> DataFrame:
-    """``keyed(key, mark, ...)`` of the keys that several marks share, with the key's ``n`` marks and ``least`` one."""
-    shared = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("mark").alias("least")).where("n > 1")
-    return materialise(keyed.join(shared, "key"), "filed")
-
-
-def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
-    """Verified links ``(a, b)`` between distinct paragraphs ``parts(mark, body[, keys])``."""
-    if "keys" not in parts.columns:
-        parts = materialise(_sketch(parts.withColumn("text", F.col("body")), *choose_bands(threshold, recall), 0).withColumnRenamed("text", "body"), "sketched")
-    filed = _filed(parts.select("mark", F.explode("keys").alias("key")))
-    marks = filed.select("mark").distinct()
-    bodies = materialise(parts.select("mark", "body").join(marks, "mark", "left_semi"), "bodies")
-    small = filed.where(F.col("n") <= SMALL_BUCKET).groupBy("key").agg(F.array_sort(F.collect_set("mark")).alias("m"))
-    pairs = small.select(F.explode(F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> struct(x as a, y as b))))")).alias("p")).select("p.a", "p.b")
-    large = filed.where(F.col("n") > SMALL_BUCKET)
-    stars = large.where("mark <> least").select(F.col("least").alias("a"), F.col("mark").alias("b"))
-    verified = materialise(_verified(pairs.unionByName(stars).distinct(), bodies, threshold), "verified")
-    links = verified.where("same").select("a", "b")
-    tested = large.where("mark <> least").join(verified.withColumnsRenamed({"a": "least", "b": "mark"}), ["least", "mark"]).select("key", "mark", (~F.col("same")).alias("loose"))
-    tested = tested.unionByName(large.where("mark = least").select("key", "mark", F.lit(False).alias("loose")))
-    # a template fills many bands with the same members: each set of members is gone through once
-    sets = tested.groupBy("key").agg(F.count("*").alias("n"), F.count_if("loose").alias("u"), F.sum(F.xxhash64("mark").cast("decimal(38,0)")).alias("of")).where("u > 0")
-    sets = sets.groupBy("of", "n").agg(F.min("key").alias("key")).select("key", "n")
-    rest = materialise(tested.join(sets, "key"), "rest")
-    if rest.isEmpty():
-        return links
-    links = links.unionByName(_rest(rest.where(F.col("n") <= BLOCK), bodies, threshold))
-    huge = rest.where(F.col("n") > BLOCK).drop("n")
-    if huge.isEmpty():
-        return links
-    fresh = _sketch(huge.join(bodies, "mark"), *choose_bands(threshold, recall, FRESH_ROWS), 1)
-    again = _filed(fresh.select(F.explode("keys").alias("k"), "key", "mark", "loose").select(F.xxhash64("k", "key").alias("key"), "mark", "loose"))
-    open_ = again.groupBy("key").agg(F.count_if("loose").alias("u")).where("u > 0").select("key")
-    return links.unionByName(_rest(again.join(open_, "key", "left_semi").select("key", "mark", "loose", "n"), bodies, threshold))
-
-
-def _rest(members: DataFrame, bodies: DataFrame, threshold: float) -> DataFrame:
-    """Links of the buckets ``members(key, mark, loose, n)``, whose members that are not ``loose`` are connected already.
-
-    Members are dealt to blocks, and a task compares two blocks by prefix filtering, so no task holds more than two
-    blocks and no pair of a bucket is left out.
-    """
-    blocks = F.ceil(F.col("n") / BLOCK)
-    own = members.withColumn("own", F.pmod(F.xxhash64("mark"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
-    dealt = own.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "mark", "loose")
-
-    def link(task: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        if task["loose"].any():
-            marks = task["mark"].to_numpy()
-            sets = [shingles(body.encode().split()) for body in task["body"]]
-            out = [(marks[i], marks[j]) for i, j in spanning_links(sets, threshold, np.flatnonzero(~task["loose"].to_numpy(bool)).tolist())]
-        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
-
-    return dealt.join(bodies, "mark").groupBy("key", "i", "j").applyInPandas(link, "a long, b long")
-
-
 def _may_repeat(pieces: DataFrame) -> DataFrame:
     """``pieces`` whose hash or a band value may occur twice, with those band values alone; nothing that repeats is lost.
 

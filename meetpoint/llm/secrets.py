@@ -26,11 +26,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.scratch import materialise
+from . import worker
 
 #: Texts with and without a find that the field is fitted on at most, tokens of a window, fitting steps and their size.
 WITH_FIND, WITHOUT_FIND, WINDOW, STEPS, RATE, DECAY = 400, 400, 25, 120, 0.1, 2e-4
 #: Words that a worker remembers the scores of at most, and tokens that are scored together.
-CACHE_WORDS, BATCH_TOKENS = 300_000, 400_000
+CACHE_WORDS, BATCH_TOKENS = 100_000, 100_000
 KINDS = ("assign", "access", "hex", "crf")
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 _ACCESS = re.compile(r"AKIA[A-Z0-9]{12,}")
@@ -82,6 +83,7 @@ class Held:
 
 
 _HELD: dict[str, Held] = {}
+worker.holds("secrets", _HELD.clear)
 
 
 @dataclass
@@ -375,10 +377,12 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", prefix
 
     @F.pandas_udf("n_assign long, n_access long, n_hex long, base_sha256 string, spans string, redacted string")
     def run(texts: pd.Series) -> pd.DataFrame:
+        worker.enter("secrets")
         rows = []
         for text, (base, every) in zip(texts, scan_texts(list(texts), shared.value)):
             kinds = [k for k, _, _ in base]
             rows.append((*(kinds.count(k) for k in KINDS[:3]), hashlib.sha256(written(base).encode()).hexdigest(), written(every), redact(text, every)))
+        worker.tidy()
         return pd.DataFrame(rows, columns=["n_assign", "n_access", "n_hex", "base_sha256", "spans", "redacted"])
 
     found = docs.withColumn("__mp_found", run(F.col(text_col).cast("string")))

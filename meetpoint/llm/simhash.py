@@ -23,10 +23,14 @@ from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.scratch import materialise
+from . import worker
+from .similarity import bands_of, choose_bands, similar
 
 #: Distinct fingerprints that share a key before it is split by a longer chain.
 HOT = 1024
 SEED = 42
+#: MinHash values of a document's band, and bits in which fingerprints of near duplicates differ at most.
+DOC_ROWS, FAR = 4, 24
 _BITS = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 
 
@@ -61,6 +65,7 @@ def fingerprint(text: Column, k: int) -> Column:
 
     @F.pandas_udf("long")
     def run(texts: pd.Series) -> pd.Series:
+        worker.enter("simhash")
         return pd.Series(np.array([simhash(shingle_hashes(t, k)) for t in texts], np.uint64).view(np.int64))
 
     return run(text.cast("string"))
@@ -180,16 +185,41 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return marks.join(by_fp, "fp").select(F.col("id").alias(id_col), "fp", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, t: int = 7) -> DataFrame:
-    """``docs`` with one row of each component of linked fingerprints: the smallest id, null last; all columns stay."""
-    nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(id_col).alias("id"), fingerprint(F.col(text_col), k).alias("fp"), F.monotonically_increasing_id().alias("row"))
-    rows = materialise(nested, "marked")
-    distinct = rows.groupBy("fp").agg(F.min(F.struct(F.col("id").isNull().alias("n"), "id", "row")).alias("first"))
-    distinct = materialise(distinct, "distinct")
-    roots = connected_components(linked(distinct.select("fp"), t), "a", "b")
-    placed = distinct.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    stays = placed.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.row").alias("row"))
-    return rows.join(stays, "row", "left_semi").select(*[F.col(f"doc.`{c}`").alias(c) for c in docs.columns])
+def signature(text: Column, k: int, bands: int, rows: int) -> Column:
+    """``fp``, the SimHash of the distinct k-word shingles, and ``keys``, the band values of their MinHash sketch."""
+
+    @F.pandas_udf("fp long, keys array<long>")
+    def run(texts: pd.Series) -> pd.DataFrame:
+        worker.enter("simhash")
+        fps, keys = np.empty(len(texts), np.uint64), []
+        for i, t in enumerate(texts):
+            grams = np.unique(shingle_hashes(t, k))
+            fps[i] = simhash(grams)
+            keys.append(bands_of(grams, bands, rows).view(np.int64))
+        worker.tidy()
+        return pd.DataFrame({"fp": fps.view(np.int64), "keys": keys})
+
+    return run(text.cast("string"))
+
+
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, threshold: float = 0.8, recall: float = 0.995) -> DataFrame:
+    """``docs`` with one row of each component of near duplicates: the smallest id, null last; all columns stay.
+
+    Two texts are near duplicates if the Jaccard similarity of their k-word shingles is ``threshold`` or more.  At that
+    similarity fingerprints differ in 10 of 64 bits on average, where segments of the ring are no longer selective.  So
+    bands of a MinHash sketch propose pairs (``recall`` at the threshold, more above), fingerprints that differ in more
+    than ``FAR`` bits prune them, and the texts decide.  Null and blank texts are near duplicates of each other.
+    """
+    bands, rows = choose_bands(threshold, recall, DOC_ROWS)
+    nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("body"), F.monotonically_increasing_id().alias("mark"))
+    rows_ = materialise(nested.withColumn("s", signature(F.col("body"), k, bands, rows)).select("doc", "id", "mark", "s.fp", "s.keys"), "marked")
+    parts = rows_.select("mark", "fp", "keys", F.coalesce(F.col(f"doc.`{text_col}`").cast("string"), F.lit("")).alias("body"))
+    roots = connected_components(similar(parts, threshold, recall, FAR), "a", "b")
+    twins = roots.select("node", "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
+    placed = rows_.select("mark", F.struct(F.col("id").isNull().alias("n"), "id", "mark").alias("first")).join(twins.withColumnRenamed("node", "mark"), "mark")
+    stays = placed.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.mark").alias("mark"))
+    leaves = materialise(placed.select("mark").join(stays, "mark", "left_anti"), "leaves")
+    return rows_.join(leaves, "mark", "left_anti").select(*[F.col(f"doc.`{c}`").alias(c) for c in docs.columns])
 
 
 def op2_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

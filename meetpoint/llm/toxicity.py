@@ -21,6 +21,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import worker
 from .samples import in_training_fold, labelled_sample
 
 #: Hash buckets; embedding size; filter widths; filters of each width; passes over the sample; step size.
@@ -30,7 +31,7 @@ SMALL = 15_000
 #: Documents of the sample in which a bucket must occur to get an embedding of its own.
 LEAST_DOCS = 4
 #: Words that a worker remembers the row of at most.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 150_000
 #: Weight of a false alarm against a miss when a threshold is placed.
 FALSE_ALARM = 3.0
 #: Calibration texts by which a language's own costs weigh as much as those of all languages.
@@ -57,6 +58,9 @@ def _bucket(word: bytes) -> int:
 _KNOWN: dict[str, dict[bytes, int]] = {}
 
 
+worker.holds("toxicity", _KNOWN.clear)
+
+
 def _known(name: str) -> dict[bytes, int]:
     if name not in _KNOWN:
         _KNOWN.clear()
@@ -234,8 +238,11 @@ def score_column(text: Column, model: Model, spark) -> Column:
 
     @F.pandas_udf("double")
     def run(texts: pd.Series) -> pd.Series:
+        worker.enter("toxicity")
         m = shared.value
-        return pd.Series([m.score(t) for t in texts], dtype="float64")
+        out = pd.Series([m.score(t) for t in texts], dtype="float64")
+        worker.tidy()
+        return out
 
     return run(text.cast("string"))
 
