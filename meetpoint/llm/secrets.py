@@ -12,6 +12,7 @@ windows with generated credentials of many forms put in their place.
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import math
 import random
@@ -30,6 +31,8 @@ from . import worker
 
 #: Texts with and without a find that the field is fitted on at most, tokens of a window, fitting steps and their size.
 WITH_FIND, WITHOUT_FIND, WINDOW, STEPS, RATE, DECAY = 400, 400, 25, 120, 0.1, 2e-4
+#: Characters of all texts of the sample at most.
+ALL_CHARS = 8_000_000
 #: Words that a worker remembers the scores of at most, and tokens that are scored together.
 CACHE_WORDS, BATCH_TOKENS = 100_000, 100_000
 KINDS = ("assign", "access", "hex", "crf")
@@ -71,6 +74,11 @@ def shape(word: str) -> tuple[np.ndarray, np.ndarray]:
     return own, near
 
 
+@functools.lru_cache(maxsize=100_000)
+def _near(word: str) -> np.ndarray:
+    return shape(word)[1]
+
+
 def file_features(n_tokens: int, n_signs: int, n_keywords: int) -> np.ndarray:
     return np.array([math.log1p(n_tokens) / 8, min(1.0, 10 * n_signs / max(1, n_tokens)), min(1.0, 20 * n_keywords / max(1, n_tokens)), n_keywords > 0], float)
 
@@ -220,19 +228,22 @@ def _harmless(rng: random.Random) -> str:
     return rng.choice(forms)()
 
 
-def _windows(texts: list[str], rng: random.Random) -> list[tuple[list[str], list[int]]]:
+def _windows(texts: list[str], rng: random.Random) -> list[tuple[list[str], list[int], np.ndarray]]:
+    """Windows as words, their tags and the features of the whole text that they are from."""
     out = []
     for text in texts:
         tokens = [(m[0], *m.span()) for m in _TOKEN.finditer(text)]
         if not tokens:
             continue
+        counts = sum(_near(w)[:2] for w, _, _ in tokens)
+        whole = file_features(len(tokens), counts[1], counts[0])
         values = [(m.start(2), m.end(2)) for m in _ASSIGN.finditer(text) if len(m[2]) >= 8] + [(a, b) for k, a, b in base_spans(text) if k != "assign"]
         tag = [any(a < e and s < b for a, b in values) for _, s, e in tokens]
         centres = [k for k, t in enumerate(tag) if t][:4] or [rng.randrange(len(tokens))]
         for c in centres:
             lo = max(0, min(c - rng.randrange(WINDOW), len(tokens) - WINDOW))
             part, marks = [w for w, _, _ in tokens[lo : lo + WINDOW]], tag[lo : lo + WINDOW]
-            out.append((part, [OUTSIDE if not t else INSIDE if k and marks[k - 1] else BEGIN for k, t in enumerate(marks)]))
+            out.append((part, [OUTSIDE if not t else INSIDE if k and marks[k - 1] else BEGIN for k, t in enumerate(marks)], whole))
         plain = [w for (w, _, _), t in zip(tokens, tag) if not t] or ["a"]
         at = rng.randrange(len(plain))
         part = plain[max(0, at - WINDOW // 2) : at + WINDOW // 2 - 6]
@@ -241,7 +252,8 @@ def _windows(texts: list[str], rng: random.Random) -> list[tuple[list[str], list
         phrase, tags = rng.choice((([*name.split(), rng.choice("=:"), value], None), ([name.split()[-1] + rng.choice((":", "=")), value], None), ([name.split()[-1] + "=" + value], None), ([*name.split(), "is", value], None), ([value], None), ([_harmless(rng)], 0), (["the", name.split()[0], "of", rng.choice(plain)], 0), ([name.split()[0], ":", _harmless(rng)], 0)))
         k = rng.randrange(len(part) + 1)
         marks = [OUTSIDE] * len(phrase) if tags == 0 else [OUTSIDE] * (len(phrase) - 1) + [BEGIN]
-        out.append((part[:k] + phrase + part[k:], [OUTSIDE] * k + marks + [OUTSIDE] * (len(part) - k)))
+        counts = counts + sum(_near(w)[:2] for w in phrase)
+        out.append((part[:k] + phrase + part[k:], [OUTSIDE] * k + marks + [OUTSIDE] * (len(part) - k), file_features(len(tokens) + len(phrase), counts[1], counts[0])))
     return out
 
 
@@ -249,17 +261,17 @@ def fit(texts: list[str]) -> Model:
     """Fit on windows of ``texts``; without any, on generated phrases alone."""
     rng = random.Random(3)
     data = _windows(sorted(texts) or [" ".join(rng.choices(["the", "of", "and", "house", "Is.", "a,"], k=40)) for _ in range(200)], rng)
-    longest = max(len(w) for w, _ in data)
+    longest = max(len(w) for w, _, _ in data)
     own, near, file = np.zeros((len(data), longest, _OWN)), np.zeros((len(data), longest, _NEAR)), np.zeros((len(data), _FILE))
     mask, tags = np.zeros((len(data), longest), bool), np.zeros((len(data), longest), int)
     shapes: dict[str, tuple[np.ndarray, np.ndarray]] = {}
-    for i, (words, marks) in enumerate(data):
+    for i, (words, marks, whole) in enumerate(data):
         for k, w in enumerate(words):
             if w not in shapes:
                 shapes[w] = shape(w)
             own[i, k], near[i, k] = shapes[w]
         mask[i, : len(words)], tags[i, : len(words)] = True, marks
-        file[i] = file_features(len(words) * 20, near[i, :, 1].sum(), near[i, :, 0].sum())
+        file[i] = whole
     shift = lambda a, by: np.concatenate([np.zeros_like(a[:, :by]), a[:, :-by]], axis=1) if by > 0 else np.concatenate([a[:, -by:], np.zeros_like(a[:, :-by])], axis=1)
     x = np.concatenate([own, shift(near, 1), shift(near, 2), shift(near, -1), np.repeat(file[:, None], longest, axis=1)], axis=2)
     w, trans = np.zeros((3, x.shape[2])), np.zeros((3, 3))
@@ -300,13 +312,22 @@ def fit(texts: list[str]) -> Model:
 
 
 def sample_texts(docs: DataFrame, id_col: str, text_col: str) -> list[str]:
-    """Whole texts with and without a find of the patterns, those of the smallest hashes."""
+    """Whole texts with and without a find of the patterns, those of the smallest hashes.
+
+    Of either part texts are left out whole from where they exceed half of ``ALL_CHARS``.
+    """
     found = F.col("t").rlike(r"(?i)(password|passwd|secret|token|api_?key)[\"']? *[:=] *[\"']?[A-Za-z0-9+/_.=-]{8}|AKIA[A-Z0-9]{12}|(?-i)[0-9a-f]{32}")
     rows = docs.select(F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("t"), F.xxhash64(F.col(id_col), F.col(text_col)).alias("h"))
-    marks = materialise(rows.select("h", found.alias("found")), "finds")  # only hashes are ordered, never texts
-    draw = lambda part, n: part.select("h").distinct().orderBy("h").limit(n)
-    chosen = draw(marks.where("found"), WITH_FIND).unionByName(draw(marks.where("NOT found"), WITHOUT_FIND))
-    return sorted({r.t for r in rows.join(F.broadcast(chosen), "h", "left_semi").dropDuplicates(["h"]).collect()})
+    marks = materialise(rows.select("h", found.alias("found"), F.length("t").alias("n")), "finds")  # only hashes are ordered, never texts
+    chosen = []
+    for part, most in ((marks.where("found"), WITH_FIND), (marks.where("NOT found"), WITHOUT_FIND)):
+        left = ALL_CHARS // 2
+        for r in part.groupBy("h").agg(F.max("n").alias("n")).orderBy("h").limit(most).collect():
+            left -= r.n
+            if left >= 0:
+                chosen.append((r.h,))
+    picked = docs.sparkSession.createDataFrame(chosen, "h long")
+    return sorted({r.t for r in rows.join(F.broadcast(picked), "h", "left_semi").dropDuplicates(["h"]).collect()})
 
 
 def _value_span(text: str, start: int, end: int) -> tuple[int, int]:
