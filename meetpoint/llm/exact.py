@@ -54,8 +54,15 @@ def _segments_of(h: np.ndarray, n: int) -> np.ndarray:
     return ((h >> np.uint64(40)) % np.uint64(n)).astype(np.int64)
 
 
-def repeated_filter(hashes: DataFrame, column: str, n_rows: int) -> tuple[DataFrame, int]:
-    """The second filter of ``hashes[column]`` (a long) as rows ``(segment, bits)``, and the number of segments."""
+def longs(b: pd.DataFrame) -> np.ndarray:
+    return b.iloc[:, 0].to_numpy(np.int64).view(np.uint64)
+
+
+def repeated_filter(hashes: DataFrame, n_rows: int, read=longs) -> tuple[DataFrame, int]:
+    """The second filter of ``n_rows`` hashes as rows ``(segment, bits)``, and the number of segments.
+
+    ``read`` gives the hashes of a batch of ``hashes``; by default they are its first column.
+    """
     spark = hashes.sparkSession
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n_rows // SEGMENT_ROWS), 1)
 
@@ -72,7 +79,7 @@ def repeated_filter(hashes: DataFrame, column: str, n_rows: int) -> tuple[DataFr
             return pd.DataFrame({"segment": [int(segment[p[0]]) for p in parts], "once": [h[p][times[p] == 1].tobytes() for p in parts], "more": [h[p][times[p] > 1].tobytes() for p in parts]})
 
         for b in batches:
-            held.append(b.iloc[:, 0].to_numpy(np.int64).view(np.uint64))
+            held.append(read(b))
             if sum(x.size for x in held) >= FLUSH:
                 yield send()
                 held.clear()
@@ -93,7 +100,7 @@ def repeated_filter(hashes: DataFrame, column: str, n_rows: int) -> tuple[DataFr
         bloom_add(second, again)
         return pd.DataFrame({"segment": [int(pdf["segment"].iloc[0])], "bits": [second.tobytes() if again.size else b""]})
 
-    sent = hashes.select(column).mapInPandas(partial, "segment long, once binary, more binary")
+    sent = hashes.mapInPandas(partial, "segment long, once binary, more binary")
     return materialise(sent.groupBy("segment").applyInPandas(merge, "segment long, bits binary"), "bloom"), n
 
 
@@ -154,11 +161,12 @@ def mark_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         narrow = rows
     else:  # wide rows are read twice rather than written
         narrow = materialise(rows.select("__mp_hash"), "keys")
-    filters, n = repeated_filter(narrow, "__mp_hash", narrow.count())
+    filters, n = repeated_filter(narrow.select("__mp_hash"), narrow.count())
     tested = possibly_repeated(rows, "__mp_hash", filters, n, "__mp_maybe")
     # row numbers are drawn once and written, so that a recomputed task cannot change them
     maybe = materialise(tested.where("__mp_maybe").withColumn("__mp_row", F.monotonically_increasing_id()), "maybe")
-    best = maybe.groupBy("__mp_sha").agg(F.count("*").alias("__mp_size"), F.min(F.struct((-F.col("__mp_len")).alias("l"), F.col("__mp_id").isNull().alias("n"), F.col("__mp_id").alias("i"), F.col("__mp_row").alias("r"))).alias("__mp_best"))
+    # a table of its own, so that the join's sides are shuffles that a hot group's rows can be split in
+    best = materialise(maybe.groupBy("__mp_sha").agg(F.count("*").alias("__mp_size"), F.min(F.struct((-F.col("__mp_len")).alias("l"), F.col("__mp_id").isNull().alias("n"), F.col("__mp_id").alias("i"), F.col("__mp_row").alias("r"))).alias("__mp_best")), "best")
     out = lambda keep, size, kept: [*[F.col(f"__mp_c{i}").alias(c) for i, c in enumerate(carry)], keep.alias("keep_id"), size.cast("long").alias("group_size"), kept.alias("kept"), F.col("__mp_sha").alias("text_sha256")]
     alone = tested.where(~F.col("__mp_maybe")).select(*out(F.col("__mp_id"), F.lit(1), F.lit(True)))
     grouped = maybe.join(best, "__mp_sha").select(*out(F.col("__mp_best.i"), F.col("__mp_size"), F.col("__mp_best.r") == F.col("__mp_row")))

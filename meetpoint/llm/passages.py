@@ -20,6 +20,7 @@ bucket's members compared further, in blocks (see ``similarity``).
 
 from __future__ import annotations
 
+import functools
 import re
 
 import numpy as np
@@ -29,15 +30,16 @@ from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.scratch import materialise
+from . import worker
 from .exact import BROADCAST_BYTES, filter_test, repeated_filter
-from .similarity import RECALL, THRESHOLD, WordHashes, band_keys, choose_bands, mixed, similar, spanning_links  # noqa: F401
+from .similarity import RECALL, THRESHOLD, band_keys, choose_bands, mixed, similar, spanning_links  # noqa: F401
 
 #: Words that a paragraph has at least to be compared, and words after which a line may be cut at a sentence's end.
 LEAST_WORDS, CUT_AFTER = 8, 12
 #: Words of a window, and neighbouring pairs of words of which one begins a window.
 WINDOW, REACH = 24, 24
-#: Words that are cut together.
-BATCH_WORDS = 100_000
+#: Characters that are cut together.
+BATCH_CHARS = 600_000
 
 #: Characters of scripts that set no spaces between words.
 _RANGES = "0e00-0eff 1000-109f 1780-17ff 3040-30ff 3400-4dbf 4e00-9fff f900-faff 20000-3ffff"
@@ -48,11 +50,20 @@ _WORD = re.compile(rf"[{_SCRIPT}]|[^\s{_SCRIPT}]+")
 LONGEST, QUARTERS = 64, (4, 2, 1)
 _SPACE = np.array([chr(c).isspace() for c in range(0x3002)])
 _STEP = 0x9E3779B97F4A7C15
-_SENTENCE_ENDS = frozenset(".!?")
+#: Code points that end sentences, and the bounds of the scripts, each followed by the first code point behind it.
+_SENTENCE_ENDS = np.array([ord(c) for c in ".!?"], np.uint32)
+_BOUNDS = np.array([b for r in _RANGES.split() for b in (int(r.split("-")[0], 16), int(r.split("-")[1], 16) + 1)])
 _BACK = pow(_STEP, -1, 2**64)
 _MOST = np.uint64(2**64 - 1)
 
 
+def lowered(text: str) -> str:
+    """``text`` in lower case, with as many code points."""
+    low = text.lower()
+    return low if len(low) == len(text) else "".join(x if len(x := c.lower()) == 1 else c for c in text)
+
+
+@functools.lru_cache(maxsize=4)
 def _powers(base: int, n: int) -> np.ndarray:
     out = np.full(n, base, np.uint64)
     if n:
@@ -60,55 +71,75 @@ def _powers(base: int, n: int) -> np.ndarray:
     return np.cumprod(out, dtype=np.uint64)
 
 
-def tokens(text: str) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """``(words, starts, ends, sizes, lines)``: lower-case words, their code-point ranges, quarters and line numbers."""
-    codes = np.frombuffer(text.encode("utf-32-le"), np.uint32)
-    space = _SPACE[np.minimum(codes, len(_SPACE) - 1)]
-    edges = np.flatnonzero(np.diff(np.concatenate([[True], space, [True]]).view(np.int8)))
-    starts, ends = edges[0::2], edges[1::2]
-    lines = np.cumsum(codes == 10)
-    if not (starts.size and (ends - starts).max() > LONGEST or _HAS_SCRIPT(text)):
-        return text.lower().split(), starts, ends, np.full(starts.size, QUARTERS[0]), lines[starts]
-    found = []
-    for m in _WORD.finditer(text):
-        s, e = m.span()
-        if e - s > LONGEST:
-            found += [(k, k + 1, 2) for k in range(s, e)]
-        else:
-            found.append((s, e, int(e - s == 1 and _HAS_SCRIPT(text[s]) is not None)))
-    starts, ends = np.array([s for s, _, _ in found], np.int64), np.array([e for _, e, _ in found], np.int64)
-    return [text[s:e].lower() for s, e, _ in found], starts, ends, np.array([QUARTERS[k] for _, _, k in found], np.int64), lines[starts]
+class Runs:
+    """Hashes of any run of ``values`` from sums over its beginnings."""
+
+    def __init__(self, values: np.ndarray):
+        room = 1 << max(10, int(values.size).bit_length())  # few sizes, so that the powers are at hand
+        self.sums = np.zeros(values.size + 1, np.uint64)
+        np.cumsum(values * _powers(_STEP, room)[: values.size], dtype=np.uint64, out=self.sums[1:])
+        self.back = _powers(_BACK, room)
+
+    def of(self, begin: np.ndarray, stop: np.ndarray) -> np.ndarray:
+        return mixed((self.sums[stop] - self.sums[begin]) * self.back[begin] + (stop - begin).astype(np.uint64))
+
+
+def _extreme(pick, values: np.ndarray, width: int) -> np.ndarray:
+    """``pick`` (minimum or maximum) of every run of ``width`` values."""
+    out, done = values, 1
+    while done < width:
+        step = min(done, width - done)
+        out = pick(out[: out.size - step], out[step:])
+        done += step
+    return out
 
 
 class Joined:
-    """Words of several texts in a row, with what depends on them: paragraphs, windows and their hashes."""
-
-    def __init__(self, texts: list[str], hashes: WordHashes):
-        parts = [tokens(t) for t in texts]
-        self.words = [w for p in parts for w in p[0]]
-        count = np.array([len(p[0]) for p in parts], np.int64)
-        n = len(self.words)
-        cat = lambda k: np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.int64)
-        self.starts, self.ends, self.sizes, line = cat(1), cat(2), cat(3), cat(4)
-        self.doc = np.repeat(np.arange(count.size), count)
-        self.doc_end = np.cumsum(count)
-        self.h = hashes.of(self.words)
-        self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.h * _powers(_STEP, n), dtype=np.uint64)])
-        self.back = _powers(_BACK, n)
-        same = (self.doc[1:] == self.doc[:-1]) & (line[1:] == line[:-1]) if n else np.empty(0, bool)
-        self.first = np.flatnonzero(np.concatenate([[True], ~same])) if n else np.empty(0, np.int64)
-        self.marks_end = np.array([t[-1] in _SENTENCE_ENDS for t in self.words], bool) if n else np.empty(0, bool)
-
-    def hashes_of(self, begin: np.ndarray, stop: np.ndarray) -> np.ndarray:
-        return mixed((self.sums[stop] - self.sums[begin]) * self.back[begin])
+    """Words of several texts in a row, with what depends on them: paragraphs, windows and their hashes.
+
+    A character of a script without spaces counts as half a word, and one of a longer run as a quarter.
+    """
+
+    def __init__(self, texts: list[str]):
+        self.low = [lowered(t) for t in texts]
+        codes = np.frombuffer("\n".join([*self.low, ""]).encode("utf-32-le"), np.uint32)
+        self.offset = np.concatenate([[0], np.cumsum([len(t) + 1 for t in self.low])])
+        solid = ~_SPACE[np.minimum(codes, len(_SPACE) - 1)]
+        begins, ends = solid.copy(), solid.copy()
+        begins[1:] &= ~solid[:-1]
+        ends[:-1] &= ~solid[1:]
+        if codes.size and codes.max() >= _BOUNDS[0]:
+            script = np.searchsorted(_BOUNDS, codes, "right") % 2 == 1
+            before, behind = np.append(False, script[:-1]), np.append(script[1:], False)
+            begins |= solid & (script | before)
+            ends |= solid & (script | behind)
+        else:
+            script = None
+        starts, ends = np.flatnonzero(begins), np.flatnonzero(ends) + 1
+        sizes = np.full(starts.size, QUARTERS[0])
+        if script is not None:
+            sizes[script[starts]] = QUARTERS[1]
+        if starts.size and (ends - starts).max() > LONGEST:
+            parts = np.where(ends - starts > LONGEST, ends - starts, 1)
+            sizes = np.repeat(np.where(parts > 1, QUARTERS[2], sizes), parts)
+            starts = np.repeat(starts, parts) + np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
+            ends = np.where(np.repeat(parts, parts) > 1, starts + 1, np.repeat(ends, parts))
+        self.starts, self.ends, self.sizes = starts, ends, sizes
+        self.doc = np.searchsorted(self.offset, starts, "right") - 1
+        self.doc_end = np.searchsorted(self.doc, np.arange(len(texts)), "right")
+        self.h = Runs(codes.astype(np.uint64)).of(starts, ends)
+        self.runs = Runs(self.h)
+        line = np.cumsum(codes == 10)[starts]
+        self.first = np.flatnonzero(np.concatenate([[True], line[1:] != line[:-1]])) if starts.size else np.empty(0, np.int64)
+        self.stops = np.isin(codes[ends - 1], _SENTENCE_ENDS)
 
     def paragraphs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """``(begin, stop, number)`` of all paragraphs by words; short lines stay whole."""
-        n = len(self.words)
+        n = self.starts.size
         line_stop = np.append(self.first[1:], n)
         long_ = self.ends[line_stop - 1] - self.starts[self.first] >= 8 * CUT_AFTER
         may = np.zeros(n, bool)
-        may[:-1] = self.marks_end[:-1] & (mixed(self.h[:-1] + np.uint64(3) * np.concatenate([self.h[:1], self.h[:-2]])) & np.uint64(1) == 0)
+        may[:-1] = self.stops[:-1] & (mixed(self.h[:-1] + np.uint64(3) * np.concatenate([self.h[:1], self.h[:-2]])) & np.uint64(1) == 0)
         of_line = np.repeat(np.arange(self.first.size), line_stop - self.first)
         cuts, begin, line = [], 0, -1
         places = np.flatnonzero(may & long_[of_line])
@@ -121,21 +152,20 @@ class Joined:
         begin = np.unique(np.concatenate([self.first, np.array(cuts, np.int64)]))
         stop = np.append(begin[1:], n)
         doc = self.doc[begin]
-        number = np.arange(begin.size) - np.searchsorted(doc, doc)
-        return begin, stop, number
+        return begin, stop, np.arange(begin.size) - np.searchsorted(doc, doc)
 
     def windows(self) -> tuple[np.ndarray, np.ndarray]:
         """``(begin, stop)`` of the windows by words; none crosses from one text to the next."""
-        n = len(self.words)
+        n = self.starts.size
         if n < REACH:
             return np.empty(0, np.int64), np.empty(0, np.int64)
-        pair = mixed(self.h[: n - 1] * np.uint64(3) + self.h[1:]) if n > 1 else np.empty(0, np.uint64)
-        pair = np.append(pair, _MOST)
+        pair = np.append(mixed(self.h[:-1] * np.uint64(3) + self.h[1:]), _MOST)
         pair[self.doc_end[self.doc_end > 0] - 1] = _MOST
-        least = np.lib.stride_tricks.sliding_window_view(pair, REACH).argmin(axis=1)
-        at = np.arange(least.size)
-        within = self.doc[at] == self.doc[at + REACH - 1]
-        begin = np.unique((at + least)[within])
+        least = _extreme(np.minimum, pair, REACH)
+        # runs of words that cross from one text to the next have no least pair; a pair is chosen where it is one's least
+        least[self.doc[: least.size] != self.doc[REACH - 1 :]] = 0
+        edge = np.zeros(REACH - 1, np.uint64)
+        begin = np.flatnonzero((_extreme(np.maximum, np.concatenate([edge, least, edge]), REACH) == pair) & (pair != _MOST))
         size = np.concatenate([np.zeros(1, np.int64), np.cumsum(self.sizes)])
         want = size[begin] + WINDOW * QUARTERS[0]
         ok = want <= size[self.doc_end[self.doc[begin]]]
@@ -143,94 +173,136 @@ class Joined:
         return begin, np.searchsorted(size, want)
 
 
-_PARTS = "row long, id {id}, inside boolean, at int, start int, end int, words int, mark long, keys array<long>, body string"
+_PLACE = [("mark", "<i8"), ("at", "<i4"), ("start", "<i4"), ("end", "<i4"), ("words", "<i4")]
+_WINDOWS = np.dtype(_PLACE)
 
 
-def cut(docs: DataFrame, id_col: str, text_col: str, bands: int, rows: int) -> DataFrame:
-    """Paragraphs of at least ``LEAST_WORDS`` words (place, hash, band values, body), and windows (``inside``)."""
+def _paragraph_type(bands: int) -> np.dtype:
+    return np.dtype([*_PLACE, ("keys", "<i8", (bands,))])
+
+
+def cut_texts(texts: list[str], bands: int, rows: int) -> tuple[list[bytes], list[bytes]]:
+    """For each text its paragraphs of at least ``LEAST_WORDS`` words, and its windows, as packed records."""
     salt = np.uint64(0x5851F42D4C957F2D)
+    j = Joined(texts)
+    if not j.starts.size:
+        return [b""] * len(texts), [b""] * len(texts)
+    begin, stop, number = j.paragraphs()
+    keys = band_keys(j.h, begin, bands, rows).view(np.int64)
+    keep = np.flatnonzero(stop - begin >= LEAST_WORDS)
+    wb, ws = j.windows()
+    out = []
+    for kind, b, s, at, mark in (
+        (_paragraph_type(bands), begin[keep], stop[keep], number[keep], j.runs.of(begin[keep], stop[keep])),
+        (_WINDOWS, wb, ws, number[np.searchsorted(begin, wb, "right") - 1], j.runs.of(wb, ws) ^ salt),
+    ):
+        held = np.empty(b.size, kind)
+        shift = j.offset[j.doc[b]]
+        held["mark"], held["at"], held["words"] = mark.view(np.int64), at, s - b
+        held["start"], held["end"] = j.starts[b] - shift, j.ends[s - 1] - shift
+        if kind is not _WINDOWS:
+            held["keys"] = keys[keep]
+        edges = np.searchsorted(j.doc[b], np.arange(len(texts) + 1))
+        out.append([held[x:y].tobytes() for x, y in zip(edges, edges[1:])])
+    return out[0], out[1]
+
+
+def _whole_ids(run, kind: str):
+    """``run`` with ids as whole numbers, also where some of them are null."""
+    if kind != "long":
+        return run
+    return lambda batches: run(b.assign(id=pd.array([None if pd.isna(v) else int(v) for v in b["id"]], dtype="Int64")) for b in batches)
+
+
+def _id_type(docs: DataFrame, id_col: str) -> str:
+    kind = docs.schema[id_col].dataType.simpleString()
+    return "long" if kind in ("bigint", "int", "smallint", "tinyint") else kind
+
 
-    def frame(ids, numbers, texts, hashes):
-        j = Joined(texts, hashes)
-        if not j.words:
-            return None
-        begin, stop, number = j.paragraphs()
-        keys = band_keys(j.h, begin, bands, rows).view(np.int64)
-        keep = np.flatnonzero(stop - begin >= LEAST_WORDS)
-        wb, ws = j.windows()
-        at = np.searchsorted(begin, wb, "right") - 1
-        b, s = np.concatenate([begin[keep], wb]), np.concatenate([stop[keep], ws])
-        doc = j.doc[b]
-        marks = j.hashes_of(b, s)
-        marks[keep.size :] ^= salt
-        words = j.words
-        return pd.DataFrame(
-            {
-                "row": numbers[doc],
-                "id": ids.take(doc),
-                "inside": np.arange(b.size) >= keep.size,
-                "at": np.concatenate([number[keep], number[at]]).astype(np.int32),
-                "start": j.starts[b].astype(np.int32),
-                "end": j.ends[s - 1].astype(np.int32),
-                "words": (s - b).astype(np.int32),
-                "mark": marks.view(np.int64),
-                "keys": [*keys[keep], *[None] * wb.size],
-                "body": [" ".join(words[x:y]) for x, y in zip(begin[keep].tolist(), stop[keep].tolist())] + [None] * wb.size,
-            }
-        )
+def cut(docs: DataFrame, id_col: str, text_col: str, bands: int, rows: int) -> DataFrame:
+    """``row, id, text, paragraphs, windows``: one row for each text, its pieces packed by ``cut_texts``."""
+    kind = _id_type(docs, id_col)
 
     def run(batches):
-        hashes = WordHashes()
         for b in batches:
-            ids, numbers = b["id"].array, b["row"].to_numpy(np.int64)
+            worker.enter("passages")
             texts = [t or "" for t in b["text"]]
-            lo, chars = 0, 0
+            pars, wins, lo, chars = [], [], 0, 0
             for k, t in enumerate(texts):
                 chars += len(t)
-                if chars >= 6 * BATCH_WORDS or k + 1 == len(texts):
-                    out = frame(ids[lo : k + 1], numbers[lo : k + 1], texts[lo : k + 1], hashes)
-                    if out is not None:
-                        yield out
+                if chars >= BATCH_CHARS or k + 1 == len(texts):
+                    p, w = cut_texts(texts[lo : k + 1], bands, rows)
+                    pars += p
+                    wins += w
                     lo, chars = k + 1, 0
+            yield pd.DataFrame({"row": b["row"], "id": b["id"], "text": texts, "paragraphs": pars, "windows": wins})
 
-    rows_ = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    kind = docs.schema[id_col].dataType.simpleString()
-    if kind not in ("bigint", "int", "smallint", "tinyint"):
-        return rows_.mapInPandas(run, _PARTS.format(id=kind))
+    source = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast(kind).alias("id"), F.col(text_col).cast("string").alias("text"))
+    return source.mapInPandas(_whole_ids(run, kind), f"row long, id {kind}, text string, paragraphs binary, windows binary")
+
+
+def _records(blobs, kind: np.dtype) -> tuple[np.ndarray, np.ndarray]:
+    """All records of packed ``blobs``, and for each the number of its blob."""
+    blobs = [bytes(b) for b in blobs]
+    return np.frombuffer(b"".join(blobs), kind), np.repeat(np.arange(len(blobs)), [len(b) // kind.itemsize for b in blobs])
 
-    def whole(batches):  # ids stay whole numbers where some are null
-        yield from run(b.assign(id=pd.array([None if pd.isna(v) else int(v) for v in b["id"]], dtype="Int64")) for b in batches)
 
-    return rows_.withColumn("id", F.col("id").cast("long")).mapInPandas(whole, _PARTS.format(id="long"))
+def _numbers(bands: int):
+    kind = _paragraph_type(bands)
 
+    def read(b: pd.DataFrame) -> np.ndarray:
+        p, w = _records(b["paragraphs"], kind)[0], _records(b["windows"], _WINDOWS)[0]
+        return np.concatenate([p["mark"], p["keys"].ravel(), w["mark"]]).view(np.uint64)
 
-def _may_repeat(pieces: DataFrame) -> DataFrame:
-    """``pieces`` whose hash or a band value may occur twice, with those band values alone; nothing that repeats is lost.
+    return read
 
-    Where the filter has outgrown a broadcast all pieces stay: the steps that follow count exactly in any case.
+
+def _may_repeat(packed: DataFrame, bands: int, kind: str) -> tuple[DataFrame, DataFrame]:
+    """Paragraphs whose hash or a band value may occur twice, with those band values alone, and such windows, packed.
+
+    Nothing that repeats is lost.  Where the filter has outgrown a broadcast all pieces stay: the steps that follow count
+    exactly in any case.
     """
-    numbers = pieces.select(F.explode(F.concat(F.array("mark"), F.coalesce("keys", F.array().cast("array<long>")))).alias("h"))
-    total = pieces.agg(F.sum(1 + F.coalesce(F.size("keys"), F.lit(0)))).first()[0] or 0
-    filters, n = repeated_filter(numbers, "h", total)
-    test = filter_test(filters, n, BROADCAST_BYTES)
-    if test is None:
-        return pieces
-
-    @F.pandas_udf("boolean")
-    def one(marks: pd.Series) -> pd.Series:
-        return pd.Series(test(marks.to_numpy(np.int64)))
-
-    @F.pandas_udf("array<long>")
-    def several(keys: pd.Series) -> pd.Series:
-        held = [k if k is not None else np.empty(0, np.int64) for k in keys]
-        sizes = np.array([len(k) for k in held], np.int64)
-        flat = np.concatenate([np.empty(0, np.int64), *held])
-        ok = test(flat)
-        ends = np.cumsum(sizes)
-        return pd.Series([flat[a:b][ok[a:b]] for a, b in zip(ends - sizes, ends)])
-
-    tested = pieces.withColumn("again", one("mark")).withColumn("keys", several("keys"))
-    return materialise(tested.where(F.col("again") | (F.size("keys") > 0)).drop("again"), "may_repeat")
+    of = _paragraph_type(bands)
+    total = packed.agg(F.sum(F.length("paragraphs") / of.itemsize * (1 + bands) + F.length("windows") / _WINDOWS.itemsize)).first()[0] or 0
+    filters, n = repeated_filter(packed.select("paragraphs", "windows"), int(total), _numbers(bands))
+    test = filter_test(filters, n, BROADCAST_BYTES) or (lambda h: np.ones(h.size, bool))
+
+    def paragraphs(batches):
+        for b in batches:
+            worker.enter("passages")
+            p, k = _records(b["paragraphs"], of)
+            again, keys = test(p["mark"]), test(p["keys"].ravel()).reshape(-1, bands)
+            hit = np.flatnonzero(again | keys.any(axis=1))
+            p, k, keys = p[hit], k[hit], keys[hit]
+            low, at, bodies = "", -1, []
+            for of_, s, e in zip(k.tolist(), p["start"].tolist(), p["end"].tolist()):
+                if of_ != at:
+                    low, at = lowered(b["text"].iat[of_]), of_
+                bodies.append(body_of(low[s:e]))
+            out = {"row": b["row"].to_numpy()[k], "id": b["id"].array.take(k)}
+            out |= {c: p[c] for c in ("at", "start", "end", "words", "mark")}
+            yield pd.DataFrame(out | {"keys": pd.Series([x[ok] for x, ok in zip(p["keys"], keys)], dtype=object), "body": pd.Series(bodies, dtype=object)})
+
+    def windows(batches):
+        for b in batches:
+            w, k = _records(b["windows"], _WINDOWS)
+            ok = test(w["mark"])
+            w, k = w[ok], k[ok]
+            edges = np.searchsorted(k, np.arange(len(b) + 1))
+            held = np.flatnonzero(np.diff(edges))
+            yield pd.DataFrame({"row": b["row"].to_numpy()[held], "id": b["id"].array.take(held), "windows": pd.Series([w[edges[i] : edges[i + 1]].tobytes() for i in held.tolist()], dtype=object)})
+
+    one = packed.select("row", "id", "text", "paragraphs").mapInPandas(_whole_ids(paragraphs, kind), f"row long, id {kind}, at int, start int, end int, words int, mark long, keys array<long>, body string")
+    two = packed.select("row", "id", "windows").mapInPandas(_whole_ids(windows, kind), f"row long, id {kind}, windows binary")
+    return materialise(one, "paragraphs"), materialise(two, "windows")
+
+
+def body_of(low: str) -> str:
+    """A paragraph's words, one space between them; characters of scripts without spaces are words."""
+    if _HAS_SCRIPT(low):
+        return " ".join(_WORD.findall(low))
+    return " ".join(low.split())
 
 
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
@@ -243,9 +315,9 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     last; places of rows that agree in id count each, and exactly one place of a group stays.  Identity of paragraphs and
     windows is that of a 64-bit hash of their words.  An empty table gives an empty result.
     """
-    pieces = materialise(cut(docs, id_col, text_col, *choose_bands(threshold, recall)), "pieces")
-    held = _may_repeat(pieces)
-    parts = held.where("NOT inside").drop("inside")
+    bands, rows = choose_bands(threshold, recall)
+    packed = materialise(cut(docs, id_col, text_col, bands, rows), "pieces")
+    parts, windows = _may_repeat(packed, bands, _id_type(docs, id_col))
     # copies are linked by their hash
     distinct = materialise(parts.groupBy("mark").agg(F.count("*").alias("copies"), F.first("keys").alias("keys"), F.first("body").alias("body")), "distinct")
     roots = connected_components(similar(distinct.select("mark", "body", "keys"), threshold, recall), "a", "b")
@@ -253,7 +325,7 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     total = placed.groupBy("root").agg(F.sum("copies").alias("places")).where("places > 1")
     groups = materialise(placed.join(total, "root").select("mark", "root", "places"), "groups")
     repeats = materialise(_ranked(parts.drop("body", "keys").join(groups, "mark"), "root"), "repeats")
-    within = _ranked(_windows_left(held, repeats).withColumnRenamed("mark", "root"), "root")
+    within = _ranked(_windows_left(windows, repeats, _id_type(docs, id_col)).withColumnRenamed("mark", "root"), "root")
     both = repeats.select(within.columns).unionByName(within)
     return both.select(F.col("id").alias(id_col), F.col("at").alias("paragraph"), "start", "end", "words", F.col("root").alias("group_id"), "places", "kept")
 
@@ -261,23 +333,39 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
 def _ranked(places: DataFrame, group: str) -> DataFrame:
     """``places`` with ``kept``: true at the first place of each group."""
     rank = F.struct(F.col("id").isNull().alias("n"), F.col("id").alias("i"), F.col("start").alias("s"), F.col("row").alias("r"))
-    first = places.groupBy(group).agg(F.min(rank).alias("first"))
+    first = materialise(places.groupBy(group).agg(F.min(rank).alias("first")), "first")
     return places.join(first, group).withColumn("kept", (F.col("row") == F.col("first.r")) & (F.col("start") == F.col("first.s"))).select("id", "row", "at", "start", "end", "words", "root", "places", "kept")
 
 
-def _counted(places: DataFrame) -> DataFrame:
-    """``places`` of the marks that occur again, with their number."""
-    return places.join(places.groupBy("mark").agg(F.count("*").alias("places")).where("places > 1"), "mark")
-
-
-def _windows_left(held: DataFrame, repeats: DataFrame) -> DataFrame:
+def _windows_left(windows: DataFrame, repeats: DataFrame, kind: str) -> DataFrame:
     """Windows that occur again outside of removed paragraphs, with their number of ``places``."""
-    again = held.where("inside").drop("inside", "body", "keys")
-    cuts = repeats.where("NOT kept").groupBy("row").agg(F.collect_list(F.struct("start", "end")).alias("cuts"))
-    covered = F.aggregate("cuts", F.lit(0), lambda n, c: n + F.greatest(F.lit(0), F.least(F.col("end"), c["end"]) - F.greatest(F.col("start"), c["start"])))
-    # up to four white-space characters part the removed paragraphs that a window spans
-    left = again.join(cuts, "row", "left").where(F.coalesce(F.col("end") - F.col("start") - covered > 4, F.lit(True))).drop("cuts")
-    return materialise(_counted(materialise(left, "outside")), "windows_left")
+    cuts = repeats.where("NOT kept").groupBy("row").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("cuts"))
+    cuts = cuts.select("row", F.col("cuts.start").alias("from"), F.col("cuts.end").alias("to"))
+
+    def outside(batches):
+        for b in batches:
+            w, k = _records(b["windows"], _WINDOWS)
+            edges = np.searchsorted(k, np.arange(len(b) + 1))
+            keep = np.ones(w.size, bool)
+            for i, (lo, hi) in enumerate(zip(b["from"], b["to"])):
+                if lo is not None:
+                    part = w[edges[i] : edges[i + 1]]
+                    lo, hi = np.asarray(lo), np.asarray(hi)
+                    before = np.concatenate([[0], np.cumsum(hi - lo)])
+
+                    def covered(x, lo=lo, hi=hi, before=before):
+                        n = np.searchsorted(lo, x, "right")
+                        return before[n] - np.where(n > 0, np.maximum(hi[n - 1] - x, 0), 0)
+
+                    # up to four white-space characters part the removed paragraphs that a window spans
+                    keep[edges[i] : edges[i + 1]] = part["end"] - part["start"] - (covered(part["end"]) - covered(part["start"])) > 4
+            w, k = w[keep], k[keep]
+            yield pd.DataFrame({"row": b["row"].to_numpy()[k], "id": b["id"].array.take(k)} | {c: w[c] for c in ("at", "start", "end", "words", "mark")})
+
+    left = windows.join(cuts, "row", "left").mapInPandas(_whole_ids(outside, kind), f"row long, id {kind}, at int, start int, end int, words int, mark long")
+    left = materialise(left, "outside")
+    again = materialise(left.groupBy("mark").agg(F.count("*").alias("places")).where("places > 1"), "again")
+    return materialise(left.join(again, "mark"), "windows_left")
 
 
 def remove_passages(docs: DataFrame, repeats: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
