@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from ..plans.components import connected_components
 from ..plans.scratch import materialise
 from . import worker
-from .similarity import bands_of, choose_bands, similar
+from .similarity import bands_of, choose_bands, similar, with_partners
 
 #: Distinct fingerprints that share a key before it is split by a longer chain.
 HOT = 1024
@@ -214,7 +214,7 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("body"), F.monotonically_increasing_id().alias("mark"))
     rows_ = materialise(nested.withColumn("s", signature(F.col("body"), k, bands, rows)).select("doc", "id", "mark", "s.fp", "s.keys"), "marked")
     parts = rows_.select("mark", "fp", "keys", F.coalesce(F.col(f"doc.`{text_col}`").cast("string"), F.lit("")).alias("body"))
-    roots = connected_components(similar(parts, threshold, recall, FAR), "a", "b")
+    roots = connected_components(similar(with_partners(parts), threshold, recall, FAR), "a", "b")
     twins = roots.select("node", "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
     placed = rows_.select("mark", F.struct(F.col("id").isNull().alias("n"), "id", "mark").alias("first")).join(twins.withColumnRenamed("node", "mark"), "mark")
     stays = placed.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.mark").alias("mark"))

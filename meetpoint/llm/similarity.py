@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.scratch import materialise
+from .exact import BROADCAST_BYTES, filter_test, repeated_filter
 
 SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.99
 #: MinHash values of a band: two keep the bands few, and their buckets are small as shingles of unlike text never meet.
@@ -180,6 +181,31 @@ def _filed(keyed: DataFrame) -> DataFrame:
     return materialise(keyed.join(shared, "key"), "filed")
 
 
+def with_partners(parts: DataFrame) -> DataFrame:
+    """``parts(..., keys)`` that may share a band value, with such values alone, by a two-pass Bloom filter.
+
+    None that shares a value is lost.  Where the filter has outgrown a broadcast, all of ``parts`` are returned.
+    """
+
+    def read(b: pd.DataFrame) -> np.ndarray:
+        return np.concatenate([np.empty(0, np.int64), *b["keys"]]).view(np.uint64)
+
+    keys = parts.select("keys")
+    filters, n = repeated_filter(keys, keys.agg(F.sum(F.size("keys"))).first()[0] or 0, read)
+    test = filter_test(filters, n, BROADCAST_BYTES)
+    if test is None:
+        return parts
+
+    @F.pandas_udf("array<long>")
+    def shared(keys: pd.Series) -> pd.Series:
+        sizes = np.array([len(k) for k in keys], np.int64)
+        flat = np.concatenate([np.empty(0, np.int64), *keys])
+        ok, ends = test(flat), np.cumsum(sizes)
+        return pd.Series([flat[a:b][ok[a:b]] for a, b in zip(ends - sizes, ends)])
+
+    return materialise(parts.withColumn("keys", shared("keys")).where(F.size("keys") > 0), "partners")
+
+
 def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, budget: int | None = None) -> DataFrame:
     """Verified links ``(a, b)`` between ``parts(mark, body[, keys, fp])``; ``mark`` (a long) is unique.
 
