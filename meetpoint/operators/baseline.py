@@ -8,10 +8,11 @@ from pyspark.sql import functions as F
 from ..functions.columns import morton
 from ..plans.scratch import materialise
 from . import cost, exact
+from .index import Packed
 from .network import RoadNetwork
 
 
-def split_scan(points: DataFrame, net: RoadNetwork, index: DataFrame) -> DataFrame:
+def split_scan(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed) -> DataFrame:
     """``query_id, sd, n_split_points, n_distinct``: the least total distance over split points and the group's points.
 
     A split point of an edge and a point is where both ways round are equally long; edges are cut at the group's points
@@ -38,7 +39,7 @@ def cells(net: RoadNetwork, levels: int = 4) -> DataFrame:
     return at.select("v", morton(cell("x", "x0"), cell("y", "y0"), levels).alias("code"))
 
 
-def partition_window(points: DataFrame, net: RoadNetwork, index: DataFrame, levels: int = 4) -> DataFrame:
+def partition_window(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, levels: int = 4) -> DataFrame:
     """The best of the group's points and the vertices of the smallest partition that holds all ends of its edges.
 
     Misses the optimum where roads cross without a vertex and a better place lies beyond the partition's border.
@@ -51,7 +52,7 @@ def partition_window(points: DataFrame, net: RoadNetwork, index: DataFrame, leve
     return exact.vertex_scan(points, index, candidates=windows.join(stacked, ["up", "cell"]).select("query_id", "v"))
 
 
-def sampled(points: DataFrame, net: RoadNetwork, index: DataFrame, k: int = 3) -> DataFrame:
+def sampled(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, k: int = 3) -> DataFrame:
     """``query_id, e, lo, t, sd`` at ``k`` evenly spaced interior places of every sub-edge (rounded down)."""
     legs = exact.end_distances(points, net, index)
     size = F.col("hi") - F.col("lo")

@@ -8,33 +8,64 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..plans.scratch import materialise
 from . import points as P
+from .index import Packed
 from .network import GRAIN
 
+#: Points that are sent to every task at most (48 bytes each).
+BROADCAST_POINTS = 2_000_000
+
 
 def vertex_vertex(pairs: DataFrame, index: DataFrame) -> DataFrame:
     """``a, b, d`` for pairs of vertices: one index row each."""
     return pairs.join(index.select(F.col("src").alias("a"), F.col("dst").alias("b"), (GRAIN * F.col("dist")).alias("d")), ["a", "b"]).select("a", "b", "d")
 
 
-def pairwise(points: DataFrame, index: DataFrame, candidates: DataFrame | None = None) -> DataFrame:
+def pairwise(points: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None = None) -> DataFrame:
     """``query_id, q_seq, w, v, d``: the way from each point to each vertex its ends reach, over the better end.
 
-    ``candidates(query_id, v)`` restricts the vertices before the ways are compared.  Both ends are rows of one join, and
-    the aggregate that compares them shares its grouping keys' prefix with the sum that follows.
+    ``candidates(query_id, v)`` restricts the vertices: only their rows of the index are looked up.
     """
-    ways = P.ends(points).join(index.select("src", F.col("dst").alias("v"), "dist"), "src")
-    if candidates is not None:
-        ways = ways.join(candidates.select("query_id", "v").distinct(), ["query_id", "v"], "left_semi")
+    if isinstance(index, Packed):
+        if points.count() > BROADCAST_POINTS:
+            return pairwise(points, index.unpacked(), candidates)
+        return _packed_pairwise(points, index, candidates)
+    ends = P.ends(points)
+    if candidates is None:
+        ways = ends.join(index.select("src", F.col("dst").alias("v"), "dist"), "src")
+    else:
+        asked = ends.join(candidates.select("query_id", "v").distinct(), "query_id")
+        ways = asked.join(index.select("src", F.col("dst").alias("v"), "dist"), ["src", "v"])
     return ways.groupBy("query_id", "v", "q_seq").agg(F.first("w").alias("w"), F.min(F.col("off") + GRAIN * F.col("dist")).alias("d")).select("query_id", "q_seq", "w", "v", "d")
 
 
-def point_point(points: DataFrame, index: DataFrame) -> DataFrame:
-    """``query_id, i, j, w, d`` for every ordered pair of a group's points: the best of four ways, or along the edge."""
-    a = P.ends(points).select("query_id", F.col("q_seq").alias("i"), "src", "off")
-    ways = a.join(index.select("src", F.col("dst").alias("end"), "dist"), "src")
-    b = P.ends(points).select("query_id", F.col("q_seq").alias("j"), "w", F.col("src").alias("end"), F.col("off").alias("off2"))
-    over = ways.join(b, ["query_id", "end"]).select("query_id", "i", "j", "w", (F.col("off") + F.col("off2") + GRAIN * F.col("dist")).alias("d"))
+def placed(points: DataFrame, index: Packed) -> DataFrame:
+    """The points with the places of their edges' ends in the index."""
+    place = lambda end, i: index.places.select(F.col("v").alias(end), F.col("i").alias(i))
+    return points.join(place("u", "iu"), "u").join(place("v", "iv"), "v").select("query_id", "q_seq", "w", "off_u", "off_v", "iu", "iv")
+
+
+def _packed_pairwise(points: DataFrame, index: Packed, candidates: DataFrame | None) -> DataFrame:
+    """A candidate's row of the packed index holds its distances to all points' ends, so each term is two look-ups.
+
+    The caller has bounded the number of points, and with them that of groups in a candidate's list.
+    """
+    rows, at = index.rows.select(F.col("src").alias("v"), "reach"), F.broadcast(placed(points, index))
+    if candidates is None:
+        each = rows.crossJoin(at)  # the whole search space
+    else:
+        lists = candidates.groupBy("v").agg(F.collect_set("query_id").alias("groups"))
+        each = rows.join(lists, "v").select("v", "reach", F.explode("groups").alias("query_id")).join(at, "query_id")
+    over = lambda i, off: F.when(F.get("reach", F.col(i)) >= 0, F.col(off) + GRAIN * F.get("reach", F.col(i)))
+    return each.select("query_id", "q_seq", "w", "v", F.least(over("iu", "off_u"), over("iv", "off_v")).alias("d")).where("d IS NOT NULL")
+
+
+def point_point(points: DataFrame, index: DataFrame | Packed) -> DataFrame:
+    """``query_id, i, j, w, d`` for every ordered pair of a group's points: over an end of i's edge, or along the edge."""
+    ends = P.ends(points)
+    to_ends = pairwise(points, index, ends.select("query_id", F.col("src").alias("v"))).select("query_id", "v", F.col("q_seq").alias("j"), "w", "d")
+    over = ends.select("query_id", F.col("q_seq").alias("i"), F.col("src").alias("v"), "off").join(to_ends, ["query_id", "v"]).select("query_id", "i", "j", "w", (F.col("off") + F.col("d")).alias("d"))
     p, q = points.select("query_id", F.col("q_seq").alias("i"), "e", F.col("off_u").alias("a")), points.select("query_id", F.col("q_seq").alias("j"), "w", "e", F.col("off_u").alias("b"))
     along = p.join(q, ["query_id", "e"]).select("query_id", "i", "j", "w", F.abs(F.col("a") - F.col("b")).alias("d"))
     return over.unionByName(along).groupBy("query_id", "i", "j").agg(F.first("w").alias("w"), F.min("d").alias("d"))
@@ -44,40 +75,66 @@ def group_sizes(points: DataFrame) -> DataFrame:
     return points.groupBy("query_id").agg(F.count("*").alias("n"))
 
 
-def sum_distance(points: DataFrame, index: DataFrame, candidates: DataFrame | None = None, bound: DataFrame | None = None, blocks: int = 1) -> DataFrame:
+def connected(points: DataFrame, index: DataFrame | Packed) -> DataFrame:
+    """The points of the groups that lie in one component: an end of the first point's edge reaches them all."""
+    first = points.groupBy("query_id").agg(F.min_by("u", "q_seq").alias("v"))
+    whole = pairwise(points, index, first).groupBy("query_id").agg(F.count("*").alias("n")).join(group_sizes(points), ["query_id", "n"])
+    return points.join(whole, "query_id", "left_semi")
+
+
+def _sums(points: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None) -> DataFrame:
+    each = pairwise(points, index, candidates)
+    return each.groupBy("query_id", "v").agg(F.sum(F.col("w") * F.col("d")).alias("sd"), F.count("*").alias("n_terms"))
+
+
+def sum_distance(points: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None = None, bound: DataFrame | None = None, blocks: int = 1) -> DataFrame:
     """``query_id, v, sd, n_terms``: weighted sums for candidate vertices that all points of the group reach.
 
     With ``bound(query_id, bound)``, points are summed in ``blocks``; a candidate whose partial sum exceeds the bound is
-    dropped before the next block, so equal costs survive for the tie rule.
+    no candidate of the next block, so its other terms are never looked up.  Equal costs survive for the tie rule.
     """
-    each = pairwise(points, index, candidates)
     sizes = group_sizes(points)
     if bound is None:
-        sums = each.groupBy("query_id", "v").agg(F.sum(F.col("w") * F.col("d")).alias("sd"), F.count("*").alias("n_terms"))
+        sums = _sums(points, index, candidates)
     else:
-        block = (F.col("q_seq") - 1) % blocks
-        parts = [each.where(block == b).groupBy("query_id", "v").agg(F.sum(F.col("w") * F.col("d")).alias(f"s{b}"), F.count("*").alias(f"n{b}")) for b in range(blocks)]
-        sums = parts[0].withColumnsRenamed({"s0": "sd", "n0": "n_terms"}).join(bound, "query_id").where("sd <= bound")
-        for b in range(1, blocks):
-            joined = sums.join(parts[b], ["query_id", "v"], "left")
-            sums = joined.select("query_id", "v", (F.col("sd") + F.coalesce(f"s{b}", F.lit(0))).alias("sd"), (F.col("n_terms") + F.coalesce(f"n{b}", F.lit(0))).alias("n_terms"), "bound").where("sd <= bound")
-        sums = sums.drop("bound")
+        nth = F.row_number().over(Window.partitionBy("query_id").orderBy("q_seq"))  # numbers may have gaps
+        numbered = materialise(points.withColumn("nth", nth % blocks), "numbered")
+        sums = None
+        for b in range(blocks):
+            part = _sums(numbered.where(F.col("nth") == b), index, candidates)
+            if sums is not None:
+                more = part.select("query_id", "v", F.col("sd").alias("s"), F.col("n_terms").alias("t"))
+                part = sums.join(more, ["query_id", "v"], "left").select("query_id", "v", (F.col("sd") + F.coalesce("s", F.lit(0))).alias("sd"), (F.col("n_terms") + F.coalesce("t", F.lit(0))).alias("n_terms"))
+            elif b + 1 < blocks:  # groups without a point in this block go on unpriced
+                none = points.select("query_id").distinct().join(numbered.where(F.col("nth") == b).select("query_id").distinct(), "query_id", "left_anti")
+                part = part.unionByName(_unpriced(none, index, candidates))
+            sums = materialise(part.join(bound, "query_id").where("sd <= bound").drop("bound"), "survivors")
+            candidates = sums
     return sums.join(sizes, "query_id").where("n_terms = n").select("query_id", "v", "sd", "n_terms")
 
 
-def point_sums(points: DataFrame, index: DataFrame) -> DataFrame:
-    """``query_id, q_seq, sd`` of the group's own points as candidates."""
-    return point_point(points, index).groupBy("query_id", F.col("i").alias("q_seq")).agg(F.sum(F.col("w") * F.col("d")).alias("sd"))
+def _unpriced(groups: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None) -> DataFrame:
+    if candidates is None:
+        every = index.places.select("v") if isinstance(index, Packed) else index.select(F.col("dst").alias("v")).distinct()
+        candidates = groups.crossJoin(every)
+    zero = F.lit(0).cast("long")
+    return candidates.join(groups, "query_id", "left_semi").select("query_id", "v", zero.alias("sd"), zero.alias("n_terms")).distinct()
+
+
+def point_sums(points: DataFrame, index: DataFrame | Packed) -> DataFrame:
+    """``query_id, q_seq, sd`` of the group's own points as candidates, where they reach all points of the group."""
+    sums = point_point(points, index).groupBy("query_id", F.col("i").alias("q_seq")).agg(F.sum(F.col("w") * F.col("d")).alias("sd"), F.count("*").alias("n_terms"))
+    return sums.join(group_sizes(points), "query_id").where("n_terms = n").select("query_id", "q_seq", "sd")
 
 
-def candidate_costs(points: DataFrame, index: DataFrame, candidates: DataFrame | None = None, **options) -> DataFrame:
+def candidate_costs(points: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None = None, **options) -> DataFrame:
     """``query_id, kind, cand_id, sd`` of the points (kind Q, first) and the vertices (kind V)."""
     own = point_sums(points, index).select("query_id", F.lit("Q").alias("kind"), F.col("q_seq").cast("long").alias("cand_id"), "sd")
     vertices = sum_distance(points, index, candidates, **options).select("query_id", F.lit("V").alias("kind"), F.col("v").alias("cand_id"), "sd")
     return own.unionByName(vertices)
 
 
-def abandon_trace(points: DataFrame, index: DataFrame, seed: DataFrame | None = None) -> DataFrame:
+def abandon_trace(points: DataFrame, index: DataFrame | Packed, seed: DataFrame | None = None) -> DataFrame:
     """``query_id, n_candidates, full_terms, evaluated_terms`` of a sequential scan that abandons partial sums.
 
     Candidates come points first, then vertices by id; terms by ``q_seq``.  A term is evaluated while the sum before it

@@ -10,11 +10,10 @@ from pyspark.sql.window import Window
 
 from ..plans.scratch import materialise
 from . import cost
-from .index import adjacency
+from .cost import BROADCAST_POINTS
+from .index import Packed, adjacency
 from .network import GRAIN, RoadNetwork
 
-#: Points that the blocked scan sends to every task at most (48 bytes each); larger flows are cut into query blocks.
-BROADCAST_POINTS = 2_000_000
 
 
 def _rank(kind: str = "kind"):
@@ -31,7 +30,7 @@ def choose(costs: DataFrame, ties: str = "first") -> DataFrame:
     return best.select("query_id", F.when(F.col("b.kind") == "S", "V").otherwise(F.col("b.kind")).alias("kind"), "b.cand_id", "b.sd", "n_candidates")
 
 
-def vertex_scan(points: DataFrame, index: DataFrame, candidates: DataFrame | None = None, seed: DataFrame | None = None, ties: str = "first", blocks: int = 2) -> DataFrame:
+def vertex_scan(points: DataFrame, index: DataFrame | Packed, candidates: DataFrame | None = None, seed: DataFrame | None = None, ties: str = "first", blocks: int = 2) -> DataFrame:
     """``query_id, kind, cand_id, sd, n_candidates``: the place of least total distance among vertices and points.
 
     ``candidates(query_id, v)`` limits the vertices.  ``seed(query_id, v, sd)`` bounds partial sums and joins the
@@ -39,17 +38,31 @@ def vertex_scan(points: DataFrame, index: DataFrame, candidates: DataFrame | Non
     """
     if seed is None:
         return choose(cost.candidate_costs(points, index, candidates), ties)
+    if isinstance(index, Packed):
+        close = within_reach(points, index, seed)
+        candidates = close if candidates is None else candidates.join(close, ["query_id", "v"], "left_semi")
     bound = seed.select("query_id", F.col("sd").alias("bound"))
     costs = cost.candidate_costs(points, index, candidates, bound=bound, blocks=blocks)
     return choose(costs.unionByName(seed.select("query_id", F.lit("S").alias("kind"), F.col("v").alias("cand_id"), "sd")), ties)
 
 
-def surface(points: DataFrame, index: DataFrame) -> DataFrame:
+def within_reach(points: DataFrame, index: Packed, seed: DataFrame) -> DataFrame:
+    """``query_id, v``: the vertices that can cost as little as ``seed(query_id, v, sd)``, from one index row a group.
+
+    A vertex farther than 2 C / W from a place of cost C, with W the total weight, costs more than C.
+    """
+    weight = points.groupBy("query_id").agg(F.sum("w").alias("total"))
+    reach = seed.join(weight, "query_id").where("total > 0").select("query_id", F.col("v").alias("src"), F.floor(2 * F.col("sd") / F.col("total")).alias("r"))
+    each = reach.join(index.rows.select("src", "reach"), "src").select("query_id", "r", F.posexplode("reach").alias("i", "d"))
+    return each.where((F.col("d") >= 0) & (GRAIN * F.col("d") <= F.col("r"))).join(index.places, "i").select("query_id", "v")
+
+
+def surface(points: DataFrame, index: DataFrame | Packed) -> DataFrame:
     """``query_id, v, sd``: the group's total distance at every vertex."""
     return cost.sum_distance(points, index).select("query_id", "v", "sd")
 
 
-def top_k(points: DataFrame, index: DataFrame, k: int = 5) -> DataFrame:
+def top_k(points: DataFrame, index: DataFrame | Packed, k: int = 5) -> DataFrame:
     costs = cost.candidate_costs(points, index).withColumn("r", _rank())
     order = Window.partitionBy("query_id").orderBy("sd", "r", "cand_id")
     return costs.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "kind", "cand_id", "sd")
@@ -84,9 +97,12 @@ def flow_scan(points: DataFrame, net: RoadNetwork) -> DataFrame:
             for v in np.sort(b["v"].to_numpy()):
                 d = g.distances(int(v))
                 du, dv = d[c["u"]], d[c["v"]]
-                way = np.where((du < 0) | (dv < 0), np.iinfo(np.int64).max // 4096, np.minimum(c["off_u"] + GRAIN * du, c["off_v"] + GRAIN * dv))
+                far = (du < 0) | (dv < 0)
+                way = np.minimum(c["off_u"] + GRAIN * du, c["off_v"] + GRAIN * dv)
                 total = np.add.reduceat(c["w"] * way, at) if q.size else least
-                better = (total < least) | (total == least) & (v < where)
+                if far.any():  # a vertex that some point does not reach is no candidate of its group
+                    total[np.logical_or.reduceat(far, at)] = np.iinfo(np.int64).max
+                better = (total < least) | (total == least) & (where >= 0) & (v < where)
                 least[better], where[better] = total[better], v
                 reached += 1
         hit = np.flatnonzero(where >= 0)
@@ -111,6 +127,8 @@ def flow_scan(points: DataFrame, net: RoadNetwork) -> DataFrame:
                 s = int(np.searchsorted(at, k, side="right") - 1)
                 j = slice(int(at[s]), int(ends[s + 1]))
                 du, dv = dist(u), dist(v)
+                if (du[c["u"][j]] < 0).any():  # it does not reach all points of its group
+                    continue
                 way = lambda d, off, j=j: off + np.minimum(c["off_u"][j] + GRAIN * d[c["u"][j]], c["off_v"][j] + GRAIN * d[c["v"][j]])
                 ways = np.minimum(way(du, c["off_u"][k]), way(dv, c["off_v"][k]))
                 same = (c["u"][j] == u) & (c["v"][j] == v) & (c["len"][j] == c["len"][k])
@@ -143,8 +161,12 @@ def sub_edges(points: DataFrame, net: RoadNetwork) -> DataFrame:
     return cut.select(idle.columns).unionByName(idle)
 
 
-def end_distances(points: DataFrame, net: RoadNetwork, index: DataFrame) -> DataFrame:
-    """``query_id, e, lo, hi, q_seq, w, da, db``: each point's distance to both ends of each sub-edge of its group."""
+def end_distances(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed) -> DataFrame:
+    """``query_id, e, lo, hi, q_seq, w, da, db``: each point's distance to both ends of each sub-edge of its group.
+
+    Groups across components have no rows.
+    """
+    points = materialise(cost.connected(points, index), "connected")
     pieces = sub_edges(points, net)
     d = cost.pairwise(points, index)
     to_u, to_v = d.select("query_id", F.col("v").alias("u"), "q_seq", "w", F.col("d").alias("du")), d.select("query_id", "v", "q_seq", F.col("d").alias("dv"))
@@ -155,7 +177,7 @@ def end_distances(points: DataFrame, net: RoadNetwork, index: DataFrame) -> Data
     return joined.select("query_id", "e", "lo", "hi", "q_seq", "w", to(F.col("lo")).alias("da"), to(F.col("hi")).alias("db"))
 
 
-def minmax(points: DataFrame, net: RoadNetwork, index: DataFrame) -> DataFrame:
+def minmax(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed) -> DataFrame:
     """``query_id, e, at, radius``: the place whose largest distance to the (unweighted) points is least.
 
     On a sub-edge every distance rises and then falls, so the largest one is least at an end or where a rising distance

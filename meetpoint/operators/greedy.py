@@ -5,12 +5,18 @@ All groups advance together, one move a round; the rounds of a batch are those o
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..plans.scratch import materialise
 from . import cost, exact, kdtree
-from .network import RoadNetwork
+from .index import Packed
+from .network import GRAIN, RoadNetwork
+
+#: Vertices up to which the distance table (8 bytes a pair) is sent to tasks, and points of a group that one task walks.
+MATRIX_SIDE, LARGEST_GROUP = 4096, 1_000_000
 
 
 def centroid(points: DataFrame) -> DataFrame:
@@ -22,26 +28,30 @@ def start(points: DataFrame, net: RoadNetwork, depth: int = 4) -> DataFrame:
     return kdtree.nearest(kdtree.build(net.vertices, depth), centroid(points))
 
 
-def descend(points: DataFrame, net: RoadNetwork, index: DataFrame, max_steps: int | None = None, start_from: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+def descend(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, max_steps: int | None = None, start_from: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """The answers ``query_id, v, sd, n_steps, n_moves, start_v`` and the trace ``query_id, step, v, sd``.
 
     A step looks at all neighbours; the last one finds none strictly better.  Neighbours' costs are summed for the
     current vertices only.  Ties go to the smaller vertex.
     """
-    arcs = materialise(net.arcs(), "arcs")
+    arcs = materialise(net.arcs().withColumnRenamed("dst", "near"), "arcs")
     points = materialise(points, "points")
+    sizes = materialise(cost.group_sizes(points), "sizes")
     begin = materialise(start(points, net) if start_from is None else start_from, "start")
-    first = cost.sum_distance(points, index, begin).select("query_id", "v", "sd")
+    if isinstance(index, Packed) and index.places.count() <= MATRIX_SIDE and not sizes.where(F.col("n") > LARGEST_GROUP).count():
+        return _descend_in_tasks(points, arcs, index, begin, max_steps)
+    first = cost.sum_distance(points, index, begin)
     active = materialise(first.select("query_id", "v", "sd", F.col("v").alias("start_v"), F.lit(0).alias("n_moves")), "active")
-    done, trace, step = [], [active.select("query_id", F.lit(0).alias("step"), "v", "sd")], 0
-    while not active.isEmpty():
+    done, trace, step, live = [], [active.select("query_id", F.lit(0).alias("step"), "v", "sd")], 0, active.count()
+    while live:
         step += 1
-        near = active.join(arcs, active["v"] == arcs["src"]).select("query_id", F.col("dst").alias("v"))
-        here = points.join(active.select("query_id"), "query_id", "left_semi")
-        priced = cost.sum_distance(here, index, near)
-        best = priced.groupBy("query_id").agg(F.min_by(F.struct("v", "sd"), F.struct("sd", "v")).alias("b"))
+        near = active.join(arcs, active["v"] == arcs["src"]).select("query_id", F.col("near").alias("v"))  # distinct
+        best = cost.sum_distance(points.join(active.select("query_id"), "query_id", "left_semi"), index, near).groupBy("query_id").agg(F.min_by(F.struct("v", "sd"), F.struct("sd", "v")).alias("b"))
         moved = active.join(best, "query_id", "left").withColumn("go", F.coalesce(F.col("b.sd") < F.col("sd"), F.lit(False)))
-        moved = materialise(moved.select("query_id", F.when(F.col("go"), F.col("b.v")).otherwise(F.col("v")).alias("v"), F.when(F.col("go"), F.col("b.sd")).otherwise(F.col("sd")).alias("sd"), "start_v", (F.col("n_moves") + F.col("go").cast("int")).alias("n_moves"), "go"), "moved")
+        moved = moved.select("query_id", F.when(F.col("go"), F.col("b.v")).otherwise(F.col("v")).alias("v"), F.when(F.col("go"), F.col("b.sd")).otherwise(F.col("sd")).alias("sd"), "start_v", (F.col("n_moves") + F.col("go").cast("int")).alias("n_moves"), "go")
+        seen = Observation()
+        moved = materialise(moved.observe(seen, F.count_if("go").alias("live")), "active")
+        live = seen.get["live"]
         last = max_steps is not None and step >= max_steps
         done.append((moved if last else moved.where("NOT go")).select("query_id", "v", "sd", F.lit(step).alias("n_steps"), "n_moves", "start_v"))
         active = moved.where("go").drop("go")
@@ -53,6 +63,68 @@ def descend(points: DataFrame, net: RoadNetwork, index: DataFrame, max_steps: in
     return cost.union_all(done), cost.union_all(trace)
 
 
+def _descend_in_tasks(points: DataFrame, arcs: DataFrame, index: Packed, begin: DataFrame, max_steps: int | None) -> tuple[DataFrame, DataFrame]:
+    """``descend`` on a network whose whole distance table is sent to every task: each walks its share of the groups.
+
+    The table's side and the largest group are bounded by the caller.
+    """
+    places = index.places.toPandas().sort_values("i")
+    ids = places["v"].to_numpy(np.int64)
+    held = index.rows.select("src", "reach").toPandas()
+    table = np.full((ids.size, ids.size), -1, np.int64)
+    if len(held):
+        table[np.searchsorted(ids, held["src"])] = np.stack(held["reach"].to_numpy())
+    near: list[list[int]] = [[] for _ in ids]
+    for a, b in zip(*(np.searchsorted(ids, c) for c in arcs.select("src", "near").orderBy("src", "near").toPandas().to_numpy(np.int64).T)):
+        near[a].append(int(b))
+    shared = points.sparkSession.sparkContext.broadcast((ids, table, near))
+
+    def walk(group: pd.DataFrame) -> list[tuple]:
+        ids, table, near = shared.value
+        u, v = np.searchsorted(ids, group["u"]), np.searchsorted(ids, group["v"])
+        w, off_u, off_v = (group[c].to_numpy(np.int64) for c in ("w", "off_u", "off_v"))
+
+        def price(at: int) -> int | None:
+            du, dv = table[at, u], table[at, v]
+            return None if (du < 0).any() else int((w * np.minimum(off_u + GRAIN * du, off_v + GRAIN * dv)).sum())
+
+        query, first = int(group["query_id"].iat[0]), int(group["start_v"].iat[0])
+        now = int(np.searchsorted(ids, first))
+        sd, step, moves, out = price(now), 0, 0, []
+        if sd is None:
+            return out
+        out.append([query, 0, first, sd, 0, 0, first, False])
+        while max_steps is None or step < max_steps:
+            step += 1
+            best = min(((c, x) for x in near[now] if (c := price(x)) is not None), default=None)
+            if best is None or best[0] >= sd:
+                break
+            sd, now = best
+            moves += 1
+            out.append([query, step, int(ids[now]), sd, 0, 0, first, False])
+        out[-1][4:] = [step, moves, first, True]
+        return out
+
+    def run(batches):
+        rest = None
+        for b in batches:
+            b = b if rest is None else pd.concat([rest, b])
+            cuts = np.flatnonzero(np.diff(b["query_id"].to_numpy())) + 1
+            parts = [b.iloc[x:y] for x, y in zip([0, *cuts], [*cuts, len(b)])]
+            rest = parts[-1]  # it may go on in the next batch
+            yield frame([row for part in parts[:-1] for row in walk(part)])
+        if rest is not None and len(rest):
+            yield frame(walk(rest))
+
+    def frame(rows):
+        return pd.DataFrame(rows, columns=["query_id", "step", "v", "sd", "n_steps", "n_moves", "start_v", "last"])
+
+    dealt = points.join(begin.select("query_id", F.col("v").alias("start_v")), "query_id").select("query_id", "q_seq", "u", "v", "w", "off_u", "off_v", "start_v")
+    walks = dealt.repartition("query_id").sortWithinPartitions("query_id", "q_seq").mapInPandas(run, "query_id long, step int, v long, sd long, n_steps int, n_moves int, start_v long, last boolean")
+    walks = materialise(walks, "walks")
+    return walks.where("last").select("query_id", "v", "sd", "n_steps", "n_moves", "start_v"), walks.select("query_id", "step", "v", "sd")
+
+
 def forest(surface: DataFrame, net: RoadNetwork) -> DataFrame:
     """``query_id, v, root``: where a descent from each vertex ends, by pointer jumping over the whole surface."""
     near = surface.join(net.arcs(), F.col("v") == F.col("src")).select("query_id", F.col("v").alias("at"), F.col("sd").alias("own"), "dst")
@@ -67,13 +139,13 @@ def forest(surface: DataFrame, net: RoadNetwork) -> DataFrame:
             return links
 
 
-def with_points(answer: DataFrame, points: DataFrame, index: DataFrame) -> DataFrame:
+def with_points(answer: DataFrame, points: DataFrame, index: DataFrame | Packed) -> DataFrame:
     """A descent's answer improved by the group's own points, which it never visits."""
     own = cost.point_sums(points, index).select("query_id", F.lit("Q").alias("kind"), F.col("q_seq").cast("long").alias("cand_id"), "sd")
     return exact.choose(own.unionByName(answer.select("query_id", F.lit("V").alias("kind"), F.col("v").alias("cand_id"), "sd")))
 
 
-def within_budget(points: DataFrame, net: RoadNetwork, index: DataFrame, budget: DataFrame) -> DataFrame:
+def within_budget(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, budget: DataFrame) -> DataFrame:
     """``query_id, feasible, by``: is there a place of total at most ``budget(query_id, budget)``?
 
     A descent answers most groups; only those whose descent exceeds the budget are scanned exactly.

@@ -8,6 +8,7 @@ after a check of its size.  Networks beyond that bound use ``mode='relax'``: rou
 from __future__ import annotations
 
 import heapq
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -92,6 +93,46 @@ def build(net: RoadNetwork, mode: str = "full", sources: DataFrame | None = None
     return wanted.repartition(partitions, "src").mapInPandas(search, SCHEMA)
 
 
+@dataclass
+class Packed:
+    """An index with one row for each source: ``rows(src, reach, pred)`` and ``places(v, i)``.
+
+    ``reach[i]`` is the distance to the vertex at place ``i`` and ``pred[i]`` the place of its predecessor, -1 where there
+    is none.  A distance is one element of one row, so candidates are looked up without a join for each of them.
+    """
+
+    rows: DataFrame
+    places: DataFrame
+
+    def unpacked(self) -> DataFrame:
+        """The same index as ``src, dst, dist, pred``."""
+        each = self.rows.select("src", F.posexplode(F.arrays_zip("reach", "pred")).alias("i", "x")).where("x.reach >= 0")
+        before = self.places.select(F.col("v").alias("pred"), F.col("i").alias("p"))
+        out = each.join(self.places, "i").select("src", F.col("v").alias("dst"), F.col("x.reach").alias("dist"), F.col("x.pred").alias("p"))
+        return out.join(before, "p", "left").select("src", "dst", "dist", "pred")
+
+
+def pack(net: RoadNetwork, sources: DataFrame | None = None, radius: int | None = None) -> Packed:
+    """The index of ``build`` in packed form, for networks whose adjacency is broadcast."""
+    spark = net.vertices.sparkSession
+    graph = adjacency(net)
+    shared = spark.sparkContext.broadcast(graph)
+
+    def search(batches):
+        g = shared.value
+        for b in batches:
+            for s in b["src"]:
+                dist = g.distances(int(s), radius)
+                pred = g.predecessors(dist)
+                yield pd.DataFrame({"src": [int(s)], "reach": [dist], "pred": [np.where(pred < 0, -1, np.searchsorted(g.ids, pred))]})
+
+    wanted = net.vertices.select(F.col("v").alias("src")) if sources is None else sources.select("src").distinct()
+    partitions = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    rows = wanted.repartition(partitions, "src").mapInPandas(search, "src long, reach array<long>, pred array<long>")
+    places = spark.createDataFrame(pd.DataFrame({"v": graph.ids, "i": np.arange(graph.ids.size, dtype=np.int32)}), "v long, i int")
+    return Packed(rows, places)
+
+
 def relax(net: RoadNetwork, sources: DataFrame, radius: int | None = None) -> DataFrame:
     """The index by rounds of joins: every round lengthens paths by an arc and keeps what improved."""
     arcs = materialise(net.arcs(), "arcs")
@@ -152,12 +193,15 @@ def hub_distance(pairs: DataFrame, labels: DataFrame) -> DataFrame:
     return pairs.join(a, "a").join(b, ["b", "hub"]).groupBy("a", "b").agg(F.min(F.col("da") + F.col("db")).alias("dist"))
 
 
-def path(pairs: DataFrame, index: DataFrame) -> DataFrame:
+def path(pairs: DataFrame, index: DataFrame | Packed) -> DataFrame:
     """Vertices of the shortest path of each ``(query_id, seg, a, b)``: ``query_id, seg, pos, v, dist_from_start``.
 
     The index must hold the rows of source ``a``; the walk goes back from ``b`` inside them.
     """
 
+    if isinstance(index, Packed):
+        return _packed_path(pairs, index)
+
     def walk(asked: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
         pred, dist = dict(zip(rows["dst"], rows["pred"])), dict(zip(rows["dst"], rows["dist"]))
         out = []
@@ -173,6 +217,23 @@ def path(pairs: DataFrame, index: DataFrame) -> DataFrame:
     return pairs.groupBy("a").cogroup(need.groupBy("src")).applyInPandas(walk, "query_id long, seg int, pos int, v long, dist_from_start long")
 
 
+def _packed_path(pairs: DataFrame, index: Packed) -> DataFrame:
+    def walk(batches):
+        for b in batches:
+            out = []
+            for q, seg, to, reach, pred in zip(b["query_id"], b["seg"], b["to"], b["reach"], b["pred"]):
+                if reach[to] >= 0:
+                    way = [to]
+                    while pred[way[-1]] >= 0:
+                        way.append(int(pred[way[-1]]))
+                    out += [(q, seg, k, v, reach[v]) for k, v in enumerate(reversed(way))]
+            yield pd.DataFrame(out, columns=["query_id", "seg", "pos", "i", "dist_from_start"], dtype="int64")
+
+    asked = pairs.join(index.places.select(F.col("v").alias("b"), F.col("i").alias("to")), "b").select("query_id", "seg", F.col("a").alias("src"), "to")
+    ways = asked.join(index.rows, "src").select("query_id", "seg", "to", "reach", "pred").mapInPandas(walk, "query_id long, seg int, pos int, i int, dist_from_start long")
+    return ways.join(index.places, "i").select("query_id", "seg", "pos", "v", "dist_from_start")
+
+
 def write(index: DataFrame, path: str) -> None:
     """Store an index clustered by source, the order in which every method reads it."""
     index.repartitionByRange("src").sortWithinPartitions("src", "dst").write.parquet(path)

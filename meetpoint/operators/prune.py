@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import columns as C
 from . import exact, kdtree
 from . import index as ix
+from .index import Packed
 from .network import GRAIN, RoadNetwork
 
 
@@ -31,7 +32,7 @@ def corner_pairs(hulls: DataFrame) -> DataFrame:
     return each.select("query_id", "seg", F.col("c.v").alias("a"), F.element_at("corners", nxt).getField("v").alias("b"))
 
 
-def path_hull(points: DataFrame, net: RoadNetwork, index: DataFrame) -> DataFrame:
+def path_hull(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed) -> DataFrame:
     """Second phase: the hull of all vertices on shortest paths between neighbouring corners of the first."""
     way = ix.path(corner_pairs(end_hull(points, net)), index)
     return hull(way.select("query_id", "v").distinct().join(net.vertices, "v"))
@@ -42,7 +43,7 @@ def inside(hulls: DataFrame, tree: DataFrame) -> DataFrame:
     return kdtree.range_query(tree, hulls).where(C.in_hull("x", "y", "corners")).select("query_id", "v")
 
 
-def hull_window(points: DataFrame, net: RoadNetwork, index: DataFrame, phases: int = 2, seed: DataFrame | None = None, depth: int = 4) -> DataFrame:
+def hull_window(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, phases: int = 2, seed: DataFrame | None = None, depth: int = 4) -> DataFrame:
     """The best of the group's points and of the vertices within its hull.  A heuristic: the optimum may lie outside."""
     hulls = end_hull(points, net) if phases == 1 else path_hull(points, net, index)
     return exact.vertex_scan(points, index, candidates=inside(hulls, kdtree.build(net.vertices, depth)), seed=seed)
@@ -78,12 +79,12 @@ def euclid_bound(points: DataFrame, net: RoadNetwork, bound: DataFrame) -> DataF
     return sums.join(bound, "query_id").where("low <= bound").select("query_id", "v")
 
 
-def ball_scan(points: DataFrame, net: RoadNetwork, index: DataFrame, centre: DataFrame) -> DataFrame:
+def ball_scan(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, centre: DataFrame) -> DataFrame:
     """The exact answer, from the vertices of the ball around ``centre`` and the group's points."""
     return exact.vertex_scan(points, index, candidates=ball(points, net, centre))
 
 
-def window_terms(points: DataFrame, net: RoadNetwork, index: DataFrame, depth: int = 4) -> DataFrame:
+def window_terms(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, depth: int = 4) -> DataFrame:
     """``query_id, ends, corners1, longest, corners2, inside1, inside2``: the sizes that the windows' cost depends on."""
     one, two = end_hull(points, net), path_hull(points, net, index)
     tree = kdtree.build(net.vertices, depth)

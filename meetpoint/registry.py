@@ -34,7 +34,7 @@ class Ground:
         if network == "town":
             net = NW.largest_component(net)
         self.net = NW.RoadNetwork(materialise(net.vertices, "vertices"), materialise(net.edges, "edges"), network)
-        self.spark, self.sf_dir = spark, sf_dir
+        self.spark, self.sf_dir, self.stored = spark, sf_dir, {}
 
     @functools.cached_property
     def points(self) -> DataFrame:
@@ -44,9 +44,20 @@ class Ground:
     def index(self) -> DataFrame:
         return materialise(ix.build(self.net, "full"), "index")
 
+    @functools.cached_property
+    def packed(self) -> ix.Packed:
+        held = ix.pack(self.net)
+        return ix.Packed(materialise(held.rows, "packed"), materialise(held.places, "places"))
+
+    def kept(self, name: str, make) -> DataFrame:
+        """A frame that is computed and stored at its first use."""
+        if name not in self.stored:
+            self.stored[name] = materialise(make(), name)
+        return self.stored[name]
+
     @functools.cached_property
     def best(self) -> DataFrame:
-        return materialise(exact.vertex_scan(self.points, self.index), "best")
+        return materialise(exact.vertex_scan(self.points, self.packed), "best")
 
     @classmethod
     def of(cls, spark: SparkSession, sf_dir: str, network: str = "knn") -> Ground:
@@ -94,38 +105,38 @@ _simple = {
     "index_relax": lambda g: ix.build(g.net, "relax", P.ends(g.points)),
     "index_radius": lambda g: ix.build(g.net, "full", radius=20000).select("src", "dst", "dist"),
     "dist_vv": lambda g: cost.vertex_vertex(g.net.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), g.index),
-    "dist_pv": lambda g: cost.pairwise(g.points, g.index).groupBy("query_id", "q_seq").agg(F.sum("d").alias("total"), F.min("d").alias("nearest"), F.max("d").alias("farthest")),
-    "dist_pp": lambda g: cost.point_point(g.points, g.index),
-    "vertex_scan": lambda g: exact.vertex_scan(g.points, g.index),
-    "vertex_scan_unweighted": lambda g: exact.vertex_scan(g.points.withColumn("w", F.lit(1).cast("long")), g.index),
-    "vertex_scan_ties": lambda g: exact.vertex_scan(g.points, g.index, ties="all"),
+    "dist_pv": lambda g: cost.pairwise(g.points, g.packed).groupBy("query_id", "q_seq").agg(F.sum("d").alias("total"), F.min("d").alias("nearest"), F.max("d").alias("farthest")),
+    "dist_pp": lambda g: cost.point_point(g.points, g.packed),
+    "vertex_scan": lambda g: exact.vertex_scan(g.points, g.packed),
+    "vertex_scan_unweighted": lambda g: exact.vertex_scan(g.points.withColumn("w", F.lit(1).cast("long")), g.packed),
+    "vertex_scan_ties": lambda g: exact.vertex_scan(g.points, g.packed, ties="all"),
     "flow_scan": lambda g: exact.flow_scan(g.points, g.net),
-    "top_k_places": lambda g: exact.top_k(g.points, g.index, 5),
-    "surface": lambda g: exact.surface(g.points, g.index),
-    "local_minima": lambda g: metrics.local_minima(exact.surface(g.points, g.index), g.net),
-    "split_scan": lambda g: baseline.split_scan(g.points, g.net, g.index),
-    "minmax": lambda g: exact.minmax(g.points, g.net, g.index),
+    "top_k_places": lambda g: exact.top_k(g.points, g.packed, 5),
+    "surface": lambda g: exact.surface(g.points, g.packed),
+    "local_minima": lambda g: metrics.local_minima(exact.surface(g.points, g.packed), g.net),
+    "split_scan": lambda g: baseline.split_scan(g.points, g.net, g.packed),
+    "minmax": lambda g: exact.minmax(g.points, g.net, g.packed),
     "hull_phase1": lambda g: _corners(prune.end_hull(g.points, g.net)),
     "hull_phase1_window": lambda g: prune.inside(prune.end_hull(g.points, g.net), kdtree.build(g.net.vertices)),
-    "hull_window1": lambda g: prune.hull_window(g.points, g.net, g.index, phases=1),
-    "hull_phase2": lambda g: _corners(prune.path_hull(g.points, g.net, g.index)),
-    "hull_window2": lambda g: prune.hull_window(g.points, g.net, g.index, phases=2),
-    "window_terms": lambda g: prune.window_terms(g.points, g.net, g.index),
-    "partition_window": lambda g: baseline.partition_window(g.points, g.net, g.index),
+    "hull_window1": lambda g: prune.hull_window(g.points, g.net, g.packed, phases=1),
+    "hull_phase2": lambda g: _corners(prune.path_hull(g.points, g.net, g.packed)),
+    "hull_window2": lambda g: prune.hull_window(g.points, g.net, g.packed, phases=2),
+    "window_terms": lambda g: prune.window_terms(g.points, g.net, g.packed),
+    "partition_window": lambda g: baseline.partition_window(g.points, g.net, g.packed),
     "centroid": lambda g: greedy.centroid(g.points),
     "nearest_vertex": lambda g: greedy.start(g.points, g.net),
     "kd_leaves": lambda g: kdtree.leaves(kdtree.build(g.net.vertices)),
-    "greedy_descent": lambda g: greedy.descend(g.points, g.net, g.index)[0],
-    "greedy_trace": lambda g: greedy.descend(g.points, g.net, g.index)[1],
-    "greedy_steps": lambda g: metrics.steps(greedy.descend(g.points, g.net, g.index)[0]),
-    "greedy_forest": lambda g: greedy.forest(exact.surface(g.points, g.index), g.net),
-    "greedy_with_points": lambda g: greedy.with_points(greedy.descend(g.points, g.net, g.index)[0], g.points, g.index),
-    "abandon_trace": lambda g: cost.abandon_trace(g.points, g.index),
+    "greedy_descent": lambda g: greedy.descend(g.points, g.net, g.packed)[0],
+    "greedy_trace": lambda g: greedy.descend(g.points, g.net, g.packed)[1],
+    "greedy_steps": lambda g: metrics.steps(greedy.descend(g.points, g.net, g.packed)[0]),
+    "greedy_forest": lambda g: greedy.forest(exact.surface(g.points, g.packed), g.net),
+    "greedy_with_points": lambda g: greedy.with_points(greedy.descend(g.points, g.net, g.packed)[0], g.points, g.packed),
+    "abandon_trace": lambda g: cost.abandon_trace(g.points, g.packed),
     "io_cost": lambda g: cost.io_cost(g.points, g.points.select("query_id").distinct().crossJoin(g.net.vertices.agg(F.count("*").alias("n_vertices")))),
     "search_space": lambda g: metrics.search_space(g.points, g.net),
     "weber": lambda g: euclid.weber(g.points),
     "enclosing_circle": lambda g: euclid.enclosing_circle(g.points),
-    "sampled_costs": lambda g: baseline.sampled(g.points, g.net, g.index, 1).groupBy("query_id").agg(F.min("sd").alias("least"), F.count("*").alias("n")),
+    "sampled_costs": lambda g: baseline.sampled(g.points, g.net, g.packed, 1).groupBy("query_id").agg(F.min("sd").alias("least"), F.count("*").alias("n")),
     "method_choice": lambda g: planner.choose(g.points, g.net),
 }
 for _name, _f in _simple.items():
@@ -144,43 +155,43 @@ def _hub_distances(g):
 
 
 def _seed(g) -> DataFrame:
-    return materialise(greedy.descend(g.points, g.net, g.index)[0].select("query_id", "v", "sd"), "seed")
+    return materialise(greedy.descend(g.points, g.net, g.packed)[0].select("query_id", "v", "sd"), "seed")
 
 
 @_query("ball_scan")
 def _ball_scan(g):
-    return prune.ball_scan(g.points, g.net, g.index, _seed(g)).select("query_id", "kind", "cand_id", "sd")
+    return prune.ball_scan(g.points, g.net, g.packed, _seed(g)).select("query_id", "kind", "cand_id", "sd")
 
 
 @_query("seeded_scan")
 def _seeded_scan(g):
-    return exact.vertex_scan(g.points, g.index, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+    return exact.vertex_scan(g.points, g.packed, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
 
 
 @_query("seeded_hull1")
 def _seeded_hull1(g):
-    return prune.hull_window(g.points, g.net, g.index, phases=1, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+    return prune.hull_window(g.points, g.net, g.packed, phases=1, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
 
 
 @_query("seeded_hull2")
 def _seeded_hull2(g):
-    return prune.hull_window(g.points, g.net, g.index, phases=2, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
+    return prune.hull_window(g.points, g.net, g.packed, phases=2, seed=_seed(g)).select("query_id", "kind", "cand_id", "sd")
 
 
 @_query("abandon_trace_seeded")
 def _abandon_trace_seeded(g):
-    return cost.abandon_trace(g.points, g.index, _seed(g).select("query_id", F.col("sd").alias("bound")))
+    return cost.abandon_trace(g.points, g.packed, _seed(g).select("query_id", F.col("sd").alias("bound")))
 
 
 @_query("greedy_budget")
 def _greedy_budget(g):
     budget = g.best.select("query_id", (F.col("sd") + (F.col("query_id") % 3 - 1) * F.floor(F.col("sd") / 500)).alias("budget"))
-    return greedy.within_budget(g.points, g.net, g.index, budget)
+    return greedy.within_budget(g.points, g.net, g.packed, budget)
 
 
 @_query("cosupply_scan", "cosupply")
 def _cosupply_scan(g):
-    return exact.vertex_scan(g.points, g.index)
+    return exact.vertex_scan(g.points, g.packed)
 
 
 @_query("lattice_median", "lattice")
@@ -197,7 +208,7 @@ def _order_flow(g):
 
 @_query("path_hops")
 def _path_hops(g):
-    return ix.path(prune.corner_pairs(prune.end_hull(g.points, g.net)), g.index)
+    return ix.path(prune.corner_pairs(prune.end_hull(g.points, g.net)), g.packed)
 
 
 @_query("metric_violations")
@@ -211,14 +222,14 @@ def _metric_violations(g):
 
 @_query("theorem_violations")
 def _theorem_violations(g):
-    inside = baseline.sampled(g.points, g.net, g.index, 3).groupBy("query_id").agg(F.min("sd").alias("inside"))
+    inside = baseline.sampled(g.points, g.net, g.packed, 3).groupBy("query_id").agg(F.min("sd").alias("inside"))
     return inside.join(g.best, "query_id").agg(F.count_if(F.col("inside") < F.col("sd")).alias("cheaper_inside"))
 
 
 def _answers(g, points: DataFrame) -> tuple[dict[str, DataFrame], DataFrame]:
-    best = materialise(exact.vertex_scan(points, g.index), "exact")
-    walk = materialise(greedy.descend(points, g.net, g.index)[0], "walk")
-    return {"vertex_scan": best, "hull_window1": prune.hull_window(points, g.net, g.index, 1), "hull_window2": prune.hull_window(points, g.net, g.index, 2), "greedy_descent": walk, "partition_window": baseline.partition_window(points, g.net, g.index)}, best
+    best = materialise(exact.vertex_scan(points, g.packed), "exact")
+    walk = materialise(greedy.descend(points, g.net, g.packed)[0], "walk")
+    return {"vertex_scan": best, "hull_window1": prune.hull_window(points, g.net, g.packed, 1), "hull_window2": prune.hull_window(points, g.net, g.packed, 2), "greedy_descent": walk, "partition_window": baseline.partition_window(points, g.net, g.packed)}, best
 
 
 def _sweep(kind: str):
@@ -232,6 +243,27 @@ def _sweep(kind: str):
     return run
 
 
+def _drawn(g, kind: str = "alpha") -> DataFrame:
+    """The published window workload: stored once, as the methods presuppose it."""
+    return g.kept(f"drawn_{kind}", lambda: L.generate(g.net, L.configurations(g.spark, kind)))
+
+
+def _drawn_seed(g) -> DataFrame:
+    return materialise(greedy.descend(_drawn(g), g.net, g.packed)[0].select("query_id", "v", "sd"), "seed")
+
+
+_ANSWER = ["query_id", "kind", "cand_id", "sd"]
+for _name, _f in {
+    "drawn_scan": lambda g: exact.vertex_scan(_drawn(g), g.packed).select(_ANSWER),
+    "drawn_window1": lambda g: prune.hull_window(_drawn(g), g.net, g.packed, 1).select(_ANSWER),
+    "drawn_window2": lambda g: prune.hull_window(_drawn(g), g.net, g.packed, 2).select(_ANSWER),
+    "drawn_descent": lambda g: greedy.descend(_drawn(g), g.net, g.packed)[0],
+    "drawn_seeded_scan": lambda g: exact.vertex_scan(_drawn(g), g.packed, seed=_drawn_seed(g)).select(_ANSWER),
+    "drawn_seeded_window2": lambda g: prune.hull_window(_drawn(g), g.net, g.packed, 2, seed=_drawn_seed(g)).select(_ANSWER),
+}.items():
+    QUERIES[_name] = _on()(_f)
+
+
 for _kind in ("alpha", "np", "groups"):
     QUERIES[f"sweep_{_kind}"] = _on()(_sweep(_kind))
 

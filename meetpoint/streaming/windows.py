@@ -43,7 +43,7 @@ def groups(events: DataFrame, width: str, slide: str | None = None, late: str =
 
 
 def _answer(spark: SparkSession, places: DataFrame, net: RoadNetwork, index: DataFrame | None = None) -> DataFrame:
-    gid = F.unix_seconds("start")
+    gid = F.unix_seconds(F.col("start").cast("timestamp"))
     seq = F.row_number().over(Window.partitionBy("start").orderBy("e", "pct"))
     points = materialise(P.locate(places.select(gid.alias("query_id"), seq.alias("q_seq"), "e", "pct", "w"), net), "stream")
     index = materialise(ix.build(net, "slice", P.ends(points)), "slice") if index is None else index

@@ -207,3 +207,45 @@ def test_abandoning_counts_a_sequential_scan(case):
     got = {r.query_id: r for r in cost.abandon_trace(points, index).collect()}
     for r in got.values():
         assert r.evaluated_terms <= r.full_terms and r.n_candidates == n + len(groups[r.query_id])
+
+
+def test_packed_index_gives_the_same_answers(case):
+    net, edges, n, groups, points, index = case
+    packed = ix.pack(net)
+    rows = lambda f: sorted(map(tuple, f.collect()), key=str)
+    columns = ["src", "dst", "dist", "pred"]
+    assert rows(packed.unpacked().select(columns)) == rows(index.select(columns))
+    for method in (exact.vertex_scan, lambda p, i: prune.hull_window(p, net, i, 2, depth=2), lambda p, i: greedy.descend(p, net, i)[1], cost.abandon_trace, cost.point_point, lambda p, i: cost.pairwise(p, i).orderBy("query_id")):
+        one, two = method(points, packed), method(points, index)
+        assert rows(one.select(two.columns)) == rows(two)
+    pairs = prune.corner_pairs(prune.end_hull(points, net))
+    assert rows(ix.path(pairs, packed)) == rows(ix.path(pairs, index))
+
+
+def test_groups_across_components_have_no_answer(spark):
+    net = from_rows(spark, [(0, 0, 0), (1, 4, 0), (2, 9, 9), (3, 12, 9)], [(0, 1, 4), (2, 3, 3)])
+    rows = [(0, 1, 0, 0, 1), (0, 2, 1, 0, 1), (5, 1, 0, 50, 1), (5, 2, 0, 100, 1)]
+    points = P.locate(spark.createDataFrame(rows, POINTS), net)
+    for index in (ix.build(net), ix.pack(net)):
+        for frame in (exact.vertex_scan(points, index), prune.hull_window(points, net, index, 1, depth=1), prune.hull_window(points, net, index, 2, depth=1), greedy.descend(points, net, index)[0], baseline.split_scan(points, net, index), exact.minmax(points, net, index)):
+            assert {r.query_id for r in frame.collect()} == {5}
+    assert {(r.query_id, r.sd) for r in exact.flow_scan(points, net).collect()} == {(5, 400)}
+
+
+def test_seeded_scan_with_gaps_in_the_numbering(spark):
+    # a star of three roads with a person at each tip
+    net = from_rows(spark, [(0, 0, 0), (1, 10, 0), (2, -10, 3), (3, 0, 9)], [(0, 1, 10), (0, 2, 10), (0, 3, 10)])
+    points = P.locate(spark.createDataFrame([(0, 2 * i, i - 1, 100, 1) for i in (1, 2, 3)], POINTS), net)
+    seed = spark.createDataFrame([(0, 1, 8000)], "query_id long, v long, sd long")
+    for index in (ix.build(net), ix.pack(net)):
+        for blocks in (2, 3, 4):
+            best = exact.vertex_scan(points, index, seed=seed, blocks=blocks).first()
+            assert (best.kind, best.cand_id, best.sd) == ("V", 0, 6000)
+
+
+def test_candidates_are_joined_before_the_index(case):
+    net, *_, points, index = case
+    near = points.select("query_id", "u").withColumnRenamed("u", "v")
+    plan = cost.pairwise(points, index, near)._jdf.queryExecution().optimizedPlan().toString()
+    joins = [line for line in plan.split("\n") if "Join" in line]
+    assert "src" in joins[0] and "v" in joins[0] and "query_id" in joins[1]
