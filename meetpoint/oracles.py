@@ -220,3 +220,100 @@ ORACLES = {
     "optimum_kinds": _with(*_ALL) + f"SELECT kind, count(*) AS n, CAST(sum(sd) AS BIGINT) AS total FROM ({_pick('costs')}) GROUP BY kind",
     "seeded_hull1": _with(*_ALL, *_WALK, *_HULL1) + f"SELECT query_id, CASE WHEN w.sd <= g.sd THEN w.kind ELSE 'V' END AS kind, CASE WHEN w.sd <= g.sd THEN w.cand_id ELSE g.v END AS cand_id, least(w.sd, g.sd) AS sd FROM ({_pick(_windowed('hull1'))}) w JOIN greedy g USING (query_id)",
 }
+
+
+def drawn(kind: str) -> str:
+    """The window workload of ``workloads.configurations(kind)``: its windows and the located points."""
+    grid = {"alpha": [(a, 20, 1) for a in (10, 20, 30, 40, 50)], "np": [(40, 2**i, 1) for i in range(1, 8)], "groups": [(a, 10, 2) for a in (10, 20, 30, 40, 50)]}[kind]
+    rows = ", ".join(f"({i}, {a}, {n}, {w})" for i, (a, n, w) in enumerate(grid))
+    key = "CAST(query_id * 64 + part * 16 + try AS BIGINT)"
+    wish = "CAST(query_id * 4096 + part * 512 + i AS BIGINT)"
+    return f"""
+grid(config_id, alpha_pct, np, nw) AS (VALUES {rows}),
+configs AS (SELECT config_id, alpha_pct, np, nw, config_id * 1000 + s AS query_id FROM grid, range(100) t(s)),
+tries AS (SELECT query_id, np, part, try, x0, y0, x1, y1, ((x1 - x0) * alpha_pct) // 100 AS wide, ((y1 - y0) * alpha_pct) // 100 AS high
+  FROM configs, (SELECT min(x) AS x0, max(x) AS x1, min(y) AS y0, max(y) AS y1 FROM xy), range(2) p(part), range(8) r(try) WHERE part < nw),
+corners AS (SELECT query_id, np, part, try, wide, high, x0 + {lcg_sql(key, 11)} % (x1 - x0 - wide + 1) AS xlo, y0 + {lcg_sql(key, 21)} % (y1 - y0 - high + 1) AS ylo FROM tries),
+windows AS (SELECT query_id, np, part, try, xlo, xlo + wide AS xhi, ylo, ylo + high AS yhi FROM corners),
+held0 AS (SELECT w.query_id, w.part, w.np, w.try, g.e FROM windows w, edges g JOIN xy a ON a.v = g.u JOIN xy b ON b.v = g.v
+  WHERE least(a.x, b.x) >= xlo AND greatest(a.x, b.x) <= xhi AND least(a.y, b.y) >= ylo AND greatest(a.y, b.y) <= yhi),
+held1 AS (SELECT * FROM held0 QUALIFY try = min(try) OVER (PARTITION BY query_id, part)),
+held AS (SELECT query_id, part, np, e, row_number() OVER (PARTITION BY query_id, part ORDER BY e) - 1 AS k, count(*) OVER (PARTITION BY query_id, part) AS n FROM held1),
+wish AS (SELECT query_id, part, i, {lcg_sql(wish, 31)} % n AS k, {lcg_sql(wish, 41)} % 101 AS pct FROM (SELECT DISTINCT query_id, part, np, n FROM held), range(128) t(i) WHERE i < np),
+points AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY part, i) AS q_seq, e, u, edges.v, len, pct, 1 AS w,
+    2 * pct * len AS off_u, 2 * (100 - pct) * len AS off_v, a.x * (100 - pct) + b.x * pct AS px, a.y * (100 - pct) + b.y * pct AS py
+  FROM wish JOIN held USING (query_id, part, k) JOIN edges USING (e) JOIN xy a ON a.v = edges.u JOIN xy b ON b.v = edges.v)"""
+
+
+_CELLS = """
+box AS (SELECT min(x) AS x0, min(y) AS y0, greatest(max(x) - min(x), max(y) - min(y)) + 1 AS side FROM xy),
+cell AS (SELECT v, k, CAST(floor(CAST((x - x0) * 16 AS DOUBLE) / side) AS BIGINT) >> k AS cx, CAST(floor(CAST((y - y0) * 16 AS DOUBLE) / side) AS BIGINT) >> k AS cy FROM xy, box, range(5) t(k)),
+want AS (SELECT query_id, k, min(cx) AS cx, min(cy) AS cy FROM (SELECT query_id, u AS z FROM points UNION SELECT query_id, v FROM points) JOIN cell ON cell.v = z GROUP BY query_id, k HAVING min(cx) = max(cx) AND min(cy) = max(cy)),
+part_in AS (SELECT w.query_id, c.v FROM (SELECT query_id, arg_min({'k': k, 'cx': cx, 'cy': cy}, k) AS b FROM want GROUP BY query_id) w JOIN cell c ON c.k = w.b.k AND c.cx = w.b.cx AND c.cy = w.b.cy)"""
+
+_METHODS = (
+    *_WALK,
+    *_HULL2,
+    _CELLS,
+    "best_ AS MATERIALIZED (" + PICK.format(rows="costs") + ")",
+    "answers AS MATERIALIZED ("
+    + " UNION ALL ".join(
+        f"SELECT '{name}' AS method, query_id, sd FROM ({rows})"
+        for name, rows in (("vertex_scan", "best_"), ("hull_window1", _pick(_windowed("hull1"))), ("hull_window2", _pick(_windowed("hull2"))), ("greedy_descent", "greedy"), ("partition_window", _pick(_windowed("part"))))
+    ).replace("FROM (best_)", "FROM best_").replace("FROM (greedy)", "FROM greedy")
+    + ")",
+    "compared AS (SELECT a.method, query_id, a.sd, b.sd AS best, CASE WHEN b.sd = 0 THEN CASE WHEN a.sd = 0 THEN 0.0 END ELSE CAST(a.sd AS DOUBLE) / b.sd - 1 END AS ratio FROM answers a JOIN best_ b USING (query_id))",
+)
+_STREAM = f"""
+points AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY z.e, pct) AS q_seq, z.e, edges.u, edges.v, len, pct, w, 2 * pct * len AS off_u, 2 * (100 - pct) * len AS off_v,
+    a.x * (100 - pct) + b.x * pct AS px, a.y * (100 - pct) + b.y * pct AS py
+  FROM (SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS query_id, {lcg_sql("CAST(user_id AS BIGINT)", 3)} % (SELECT count(*) FROM edges) AS e, event_id % 101 AS pct, count(*) AS w FROM events GROUP BY ALL) z
+  JOIN edges ON edges.e = z.e JOIN xy a ON a.v = edges.u JOIN xy b ON b.v = edges.v)"""
+_DRAWN = (KNN, drawn("alpha"), PATHS, costs())
+_NAMED = "SELECT query_id, kind, cand_id, sd FROM "
+
+
+def _seeded(hull: str) -> str:
+    return f"SELECT query_id, CASE WHEN w.sd <= g.sd THEN w.kind ELSE 'V' END AS kind, CASE WHEN w.sd <= g.sd THEN w.cand_id ELSE g.v END AS cand_id, least(w.sd, g.sd) AS sd FROM ({_pick(_windowed(hull))}) w JOIN greedy g USING (query_id)"
+
+
+def _leaves(depth: int = 4) -> str:
+    out = "WITH " + KNN.split("ranked AS")[0].rstrip().rstrip(",") + ", t0 AS (SELECT v, x, y, 0 AS leaf FROM xy)"
+    for k in range(depth):
+        out += f", t{k + 1} AS (SELECT v, x, y, leaf * 2 + ntile(2) OVER (PARTITION BY leaf ORDER BY {'xy'[k % 2]}, v) - 1 AS leaf FROM t{k})"
+    return out + f" SELECT leaf, min(x) AS xmin, max(x) AS xmax, min(y) AS ymin, max(y) AS ymax, count(*) AS n FROM t{depth} GROUP BY leaf"
+
+
+ORACLES |= {
+    "drawn_scan": _with(*_DRAWN) + _NAMED + f"({_pick('costs')})",
+    "drawn_window1": _with(*_DRAWN, *_HULL1) + _NAMED + f"({_pick(_windowed('hull1'))})",
+    "drawn_window2": _with(*_DRAWN, *_HULL2) + _NAMED + f"({_pick(_windowed('hull2'))})",
+    "drawn_descent": _with(*_DRAWN, *_WALK) + "SELECT query_id, v, sd, n_steps, n_moves, start_v FROM greedy",
+    "drawn_seeded_scan": _with(*_DRAWN) + _NAMED + f"({_pick('costs')})",
+    "drawn_seeded_window2": _with(*_DRAWN, *_WALK, *_HULL2) + _seeded("hull2"),
+    "generated_points": _with(KNN, drawn("alpha")) + "SELECT * FROM points",
+    "generated_windows": _with(KNN, drawn("groups")) + "SELECT * FROM windows",
+    "kd_leaves": _leaves(),
+    "index_relax": _with(*_GRAPH) + "SELECT s.src, s.dst, s.dist, min(a.src) FILTER (WHERE k.dist + a.len = s.dist) AS pred FROM sp s JOIN arcs a ON a.dst = s.dst JOIN sp k ON k.src = s.src AND k.dst = a.src WHERE s.src IN (SELECT u FROM points UNION SELECT v FROM points) GROUP BY s.src, s.dst, s.dist",
+    "method_choice": _with(KNN, SEGMENTS) + "SELECT query_id, CASE WHEN count(*) <= 32 THEN 'hull_window2' ELSE 'greedy_descent' END AS method, count(*) * (SELECT count(*) FROM xy) AS vertex_terms FROM points GROUP BY query_id",
+    "minmax": _with(*_ALL, SPLIT) + """, spots AS (SELECT DISTINCT query_id, e, lo, hi, t2 FROM (
+        SELECT a.query_id, a.e, a.lo, a.hi, b.db + a.hi - a.lo - a.da AS t2 FROM (SELECT DISTINCT query_id, e, lo, hi, da FROM legs) a JOIN (SELECT DISTINCT query_id, e, lo, db FROM legs) b USING (query_id, e, lo)
+        UNION ALL SELECT DISTINCT query_id, e, lo, hi, unnest([0, 2 * (hi - lo)]) FROM legs) WHERE t2 BETWEEN 0 AND 2 * (hi - lo)),
+      reach AS (SELECT s.query_id, s.e, s.lo, s.t2, max(least(2 * da + t2, 2 * db + 2 * (s.hi - s.lo) - t2)) AS r2 FROM spots s JOIN legs l ON l.query_id = s.query_id AND l.e = s.e AND l.lo = s.lo GROUP BY ALL)
+      SELECT query_id, arg_min(e, {'r': r2, 'e': e, 'a': 2 * lo + t2}) AS e, arg_min(2 * lo + t2, {'r': r2, 'e': e, 'a': 2 * lo + t2}) AS "at", min(r2) / 2 AS radius FROM reach GROUP BY query_id""",
+    "sampled_costs": _with(*_ALL, SPLIT) + """, middles AS (SELECT query_id, e, lo, (hi - lo) // 2 AS t, sum(w * least(da + (hi - lo) // 2, db + hi - lo - (hi - lo) // 2)) AS sd FROM legs GROUP BY query_id, e, lo, hi)
+      SELECT query_id, min(sd) AS least, count(*) AS n FROM middles GROUP BY query_id""",
+    "window_terms": _with(*_GRAPH, *_HULL2) + """SELECT query_id, ends, corners1, longest, corners2, coalesce(inside1, 0) AS inside1, coalesce(inside2, 0) AS inside2
+      FROM (SELECT query_id, count(DISTINCT z) AS ends FROM (SELECT query_id, u AS z FROM points UNION SELECT query_id, v FROM points) GROUP BY query_id)
+      JOIN (SELECT query_id, count(*) AS corners1 FROM hull1 GROUP BY query_id) USING (query_id) JOIN (SELECT query_id, count(*) AS corners2 FROM hull2 GROUP BY query_id) USING (query_id)
+      JOIN (SELECT query_id, max(n) AS longest FROM (SELECT query_id, a, count(DISTINCT z) AS n FROM way GROUP BY query_id, a) GROUP BY query_id) USING (query_id)
+      LEFT JOIN (SELECT query_id, count(*) AS inside1 FROM hull1_in GROUP BY query_id) USING (query_id) LEFT JOIN (SELECT query_id, count(*) AS inside2 FROM hull2_in GROUP BY query_id) USING (query_id)""",
+    "failure_census": _with(*_ALL, *_METHODS) + "SELECT method, count(*) AS n_queries, count(*) FILTER (WHERE sd > best) AS n_failures, round(max(ratio), 6) AS worst FROM compared GROUP BY method",
+    "report_rollup": _with(*_ALL, *_METHODS) + "SELECT method, query_id // 26 AS nation, count(*) AS n_queries, count(*) FILTER (WHERE sd = best) AS hits, round(avg(ratio), 6) AS avg_ratio, quantile_cont(ratio, 0.95) AS p95 FROM compared GROUP BY ROLLUP (method, query_id // 26)",
+    "report_pivot": _with(*_ALL, *_METHODS) + "SELECT query_id, " + ", ".join(f"any_value(sd) FILTER (WHERE method = '{m}') AS {m}" for m in ("vertex_scan", "hull_window1", "hull_window2", "greedy_descent", "partition_window")) + " FROM compared GROUP BY query_id",
+    "stream_windows_batch_twin": _with(KNN, _STREAM, PATHS, costs(), *_WALK) + "SELECT query_id, v, sd, n_steps, n_moves, start_v FROM greedy",
+} | {
+    f"sweep_{kind}": _with(KNN, drawn(kind), PATHS, costs(), *_METHODS) + """SELECT method, config_id, alpha_pct, np, nw, count(*) AS n_queries, count(*) FILTER (WHERE sd = best) AS hits, round(avg(ratio), 6) AS avg_ratio, round(max(ratio), 6) AS max_ratio
+      FROM compared JOIN configs USING (query_id) GROUP BY method, config_id, alpha_pct, np, nw"""
+    for kind in ("alpha", "np", "groups")
+}

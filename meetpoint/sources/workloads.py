@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 from ..functions.columns import lcg
 from ..operators import points as P
 from ..operators.network import RoadNetwork
+from ..plans.scratch import materialise
 from .networks import read
 
 #: Window corners that are tried for a query before it is given up.
@@ -96,7 +97,12 @@ def generate_clipped(net: RoadNetwork, configs: DataFrame, seed: int = 1) -> Dat
     xy = net.vertices
     at = net.edges.join(xy.select(F.col("v").alias("u"), F.col("x").alias("xu"), F.col("y").alias("yu")), "u").join(xy.select("v", F.col("x").alias("xv"), F.col("y").alias("yv")), "v")
     marks = at.select("e", "len", F.explode(F.sequence(F.lit(0), F.lit(99))).alias("pct"), "xu", "yu", "xv", "yv").select("e", "len", "pct", (F.col("xu") * (100 - F.col("pct")) + F.col("xv") * F.col("pct")).alias("mx"), (F.col("yu") * (100 - F.col("pct")) + F.col("yv") * F.col("pct")).alias("my"))
-    held = windows(net, configs, seed).join(marks, (F.col("mx") >= F.col("xlo") * 100) & (F.col("mx") <= F.col("xhi") * 100) & (F.col("my") >= F.col("ylo") * 100) & (F.col("my") <= F.col("yhi") * 100))
+    tries = windows(net, configs, seed)
+    inside = lambda some: some.join(marks, (F.col("mx") >= F.col("xlo") * 100) & (F.col("mx") <= F.col("xhi") * 100) & (F.col("my") >= F.col("ylo") * 100) & (F.col("my") <= F.col("yhi") * 100))
+    # nearly all first windows hold a road: the other tries are drawn for the rest only
+    first = materialise(inside(tries.where("try = 0")), "first")
+    rest = tries.where("try > 0").join(first.select("query_id", "part").distinct(), ["query_id", "part"], "left_anti")
+    held = first.unionByName(inside(rest))
     held = held.withColumn("t", F.min("try").over(Window.partitionBy("query_id", "part"))).where(F.col("try") == F.col("t")).select("query_id", "part", "np", "e", "pct", "len")
     upto = F.sum("len").over(Window.partitionBy("query_id", "part").orderBy("e", "pct").rowsBetween(Window.unboundedPreceding, 0))
     held = held.withColumn("upto", upto).withColumn("total", F.sum("len").over(Window.partitionBy("query_id", "part")))
