@@ -2,8 +2,9 @@
 
 Coarse centroids and the codebooks of residuals are fitted on a bounded sample.  Every vector is indexed: its nearest
 centroid names its list, its residual is coded in one byte for each sub-space.  A query visits the lists whose
-centroids are nearest and scores their members by asymmetric distance tables; the best of every block are merged, and
-the best of all are ranked by the exact cosine of the original vectors.
+centroids are nearest and scores their members by asymmetric distance tables.  Members whose coded score could, by the
+measured noise of the codes, belong to a query's nearest are compared by their vectors in the same task, however many
+they are; the best of every task are ranked by the exact cosine of the original vectors.
 
 Lists are cut into blocks by the rows they hold, so a hot list is many tasks.  Of identical vectors only as many as
 can ever be answered (those of the smallest ids) enter the index, which changes no answer.
@@ -24,9 +25,9 @@ from ..plans.scratch import materialise
 
 #: Vectors in the fitting sample at most; k-means rounds; sub-spaces; centroids of each.
 SAMPLE, ROUNDS, SUBSPACES, CODES = 8192, 6, 16, 256
-#: Share of the lists that a query visits, candidates that reach exact ranking, rows in a block of a list at most.
-PROBE_SHARE, RERANK, BLOCK_ROWS = 0.8, 250, 20_000
-
+#: Share of the lists that a query visits, candidates of a task that are compared by their vectors at least, rows in a
+#: block of a list at most, and deviations of the codes' noise by which a coded score may be off.
+PROBE_SHARE, RERANK, BLOCK_ROWS, DEVIATIONS = 0.7, 100, 20_000, 4.0
 
 #: Rows that a task scores at most on average: blocks are dealt to shards, so that a query sends one answer list a shard.
 SHARD_ROWS, LEAST_SHARDS = 50_000, 8
@@ -39,6 +40,7 @@ class Index:
     centroids: np.ndarray
     books: list[np.ndarray]
     cuts: list[tuple[int, int]]
+    noise: float = 0.0
 
     def lists(self, x: np.ndarray) -> np.ndarray:
         return np.argmax(x @ self.centroids.T, axis=1)
@@ -74,7 +76,11 @@ def fit(sample: np.ndarray, n_lists: int, subspaces: int = SUBSPACES) -> Index:
     d = x.shape[1]
     edges = np.linspace(0, d, min(subspaces, d) + 1).round().astype(int)
     cuts = list(zip(edges[:-1].tolist(), edges[1:].tolist()))
-    return Index(centroids, [_kmeans(rest[:, a:b], CODES, rng) for a, b in cuts], cuts)
+    index = Index(centroids, [_kmeans(rest[:, a:b], CODES, rng) for a, b in cuts], cuts)
+    codes = index.codes(x, index.lists(x))
+    lost = rest - np.concatenate([book[codes[:, j]] for j, book in enumerate(index.books)], axis=1)
+    index.noise = float(np.sqrt((lost * lost).sum(1).mean() / d))  # of a coded score, for a query in any direction
+    return index
 
 
 def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -112,7 +118,7 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
     sample = [r.vec for r in base.where(order <= F.lit(last)).select("vec").collect()] if n else []
     if not sample:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    n_lists = int(min(4096, max(1, math.sqrt(n) / 2)))
+    n_lists = int(min(4096, max(1, 3 * math.sqrt(n))))
     index = fit(_unit(np.array(sample, np.float64)), n_lists)
     probes = max(1, math.ceil(probe_share * len(index.centroids)))
     shared = spark.sparkContext.broadcast(index)  # at most 4096 centroids and 256 codes for each dimension
@@ -123,12 +129,11 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
             if len(b):
                 x = _unit(_matrix(b["vec"])).astype(np.float32)
                 of = ix.lists(x)
-                yield pd.DataFrame({"list": of, "id": b["id"], "codes": [c.tobytes() for c in ix.codes(x, of)]})
+                yield pd.DataFrame({"list": of, "id": b["id"], "codes": [c.tobytes() for c in ix.codes(x, of)], "unit": [v.tobytes() for v in x]})
 
-    coded = base.mapInPandas(code, "list long, id long, codes binary")
-    counts = materialise(coded, "index")
-    blocks = materialise(counts.groupBy("list").agg(F.ceil(F.count("*") / F.lit(BLOCK_ROWS)).alias("blocks")), "blocks")  # at most 4096 rows
-    placed = counts.join(F.broadcast(blocks), "list").select("list", "id", "codes", F.pmod(F.xxhash64("id"), "blocks").alias("block"))
+    coded = materialise(base.mapInPandas(code, "list long, id long, codes binary, unit binary"), "index")
+    blocks = materialise(coded.groupBy("list").agg(F.ceil(F.count("*") / F.lit(BLOCK_ROWS)).alias("blocks")), "blocks")  # at most 4096 rows
+    placed = coded.join(F.broadcast(blocks), "list").withColumn("block", F.pmod(F.xxhash64("id"), "blocks")).drop("blocks")
 
     def route(batches):
         ix = shared.value
@@ -136,40 +141,51 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
             if len(b):
                 x = _unit(_matrix(b["vec"])).astype(np.float32)
                 near = np.argsort(-(x @ ix.centroids.T), axis=1, kind="stable")[:, :probes]
-                yield pd.DataFrame({"list": near.ravel(), "query_id": np.repeat(b["id"].to_numpy(), near.shape[1]), "query": [v for v in x.tolist() for _ in range(near.shape[1])]})
+                yield pd.DataFrame({"query_id": b["id"], "unit": [v.tobytes() for v in x], "lists": [*near]})
 
-    routed = asked.mapInPandas(route, "list long, query_id long, query array<float>").join(F.broadcast(blocks), "list").select("list", "query_id", "query", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"))
     shards = max(LEAST_SHARDS, math.ceil(n / SHARD_ROWS))
     shard = F.pmod(F.xxhash64("list", "block"), F.lit(shards)).alias("shard")
-    keep = rerank + k + 1
+    routed = materialise(asked.mapInPandas(route, "query_id long, unit binary, lists array<long>"), "routed").withColumn("ask", F.monotonically_increasing_id())
+    units = routed.select("ask", F.explode("lists").alias("list")).join(F.broadcast(blocks), "list").select("ask", "list", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"))
+    # a query's vector goes once to each task that holds lists of it
+    asks = units.select("ask", shard, "list", "block").groupBy("ask", "shard").agg(F.collect_list(F.struct("list", "block")).alias("units")).join(routed.select("ask", "query_id", "unit"), "ask")
+    least = rerank + k + 1
 
     def score(members: pd.DataFrame, questions: pd.DataFrame) -> pd.DataFrame:
         ix = shared.value
         out = []
         if len(members) and len(questions):
-            units = {}
+            held = {}
             for unit, m in members.sort_values("id", kind="stable").groupby(["list", "block"], sort=False):
-                units[unit] = (m["id"].to_numpy(), np.frombuffer(b"".join(m["codes"]), np.uint8).reshape(len(m), -1))
-            for qid, asks in questions.groupby("query_id", sort=False):
-                q = np.array(asks["query"].iloc[0], np.float32)
+                width = len(ix.centroids[0])
+                held[unit] = (m["id"].to_numpy(), np.frombuffer(b"".join(m["codes"]), np.uint8).reshape(len(m), -1), np.frombuffer(b"".join(m["unit"]), np.float32).reshape(-1, width))
+            for qid, unit, units in zip(questions["query_id"], questions["unit"], questions["units"]):
+                q = np.frombuffer(unit, np.float32)
                 tables = [book @ q[a:b] for (a, b), book in zip(ix.cuts, ix.books)]  # asymmetric: exact query, coded rows
-                ids, near = [], []
-                for unit in dict.fromkeys(zip(asks["list"], asks["block"])):
-                    if unit in units:
-                        s = np.full(len(units[unit][0]), q @ ix.centroids[unit[0]], np.float32)
-                        for j, t in enumerate(tables):
-                            s += t[units[unit][1][:, j]]
-                        ids.append(units[unit][0])
-                        near.append(s)
-                if ids:
-                    ids, near = np.concatenate(ids), np.concatenate(near)
-                    top = np.lexsort((ids, -near))[:keep]
-                    out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[top], "near": near[top]}))
-        return pd.concat(out) if out else pd.DataFrame({"query_id": np.empty(0, np.int64), "vec_id": np.empty(0, np.int64), "near": np.empty(0, np.float32)})
-
-    found = placed.select("*", shard).groupBy("shard").cogroup(routed.select("*", shard).groupBy("shard")).applyInPandas(score, "query_id long, vec_id long, near float")
-    best = W.Window.partitionBy("query_id").orderBy(F.desc("near"), "vec_id")
-    short = found.where("query_id <> vec_id").withColumn("at", F.row_number().over(best)).where(F.col("at") <= rerank)
+                visited = [(u["list"], u["block"]) for u in units if (u["list"], u["block"]) in held]
+                if not visited:
+                    continue
+                near = []
+                for u in visited:
+                    s = np.full(len(held[u][0]), q @ ix.centroids[u[0]], np.float32)
+                    for j, t in enumerate(tables):
+                        s += t[held[u][1][:, j]]
+                    near.append(s)
+                every = np.concatenate(near)
+                best = np.partition(every, [-min(least, every.size), -min(k + 1, every.size)])
+                floor = min(best[-min(least, every.size)], best[-min(k + 1, every.size)] - 2 * DEVIATIONS * ix.noise)
+                ids, exact = [], []
+                for u, s in zip(visited, near):
+                    at = np.flatnonzero(s >= floor)
+                    ids.append(held[u][0][at])
+                    exact.append(held[u][2][at] @ q)
+                ids, exact = np.concatenate(ids), np.concatenate(exact)
+                top = np.lexsort((ids, -exact))[: 2 * k + 9]  # some more than are asked for, as these are single precision
+                out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[top]}))
+        return pd.concat(out) if out else pd.DataFrame({"query_id": np.empty(0, np.int64), "vec_id": np.empty(0, np.int64)})
+
+    found = placed.select("*", shard).groupBy("shard").cogroup(asks.groupBy("shard")).applyInPandas(score, "query_id long, vec_id long")
+    short = found.where("query_id <> vec_id").distinct()
     pairs = short.join(base.select(F.col("id").alias("vec_id"), "vec"), "vec_id").join(asked.select(F.col("id").alias("query_id"), F.col("vec").alias("query")), "query_id")
 
     @F.pandas_udf("double")

@@ -223,7 +223,9 @@ def similar(parts: DataFrame, threshold: float = THRESHOLD, recall: float = RECA
     pairs = small.select(F.explode(F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> struct(x.mark as a, y.mark as b, x.fp as fa, y.fp as fb))))")).alias("p")).select("p.*")
     large = filed.where(F.col("n") > SMALL_BUCKET)
     stars = large.where("m.mark <> least.mark").select(F.col("least.mark").alias("a"), F.col("m.mark").alias("b"), F.col("least.fp").alias("fa"), F.col("m.fp").alias("fb"))
-    verified = materialise(_verified(pairs.unionByName(stars).where(close).select("a", "b").distinct(), bodies, threshold), "verified")
+    # a table of its own, so that the rows of a member with many pairs can be split at the joins
+    asked = materialise(pairs.unionByName(stars).where(close).select("a", "b").distinct(), "pairs")
+    verified = materialise(_verified(asked, bodies, threshold), "verified")
     links = verified.where("same").select("a", "b")
     large = large.select("key", F.col("m.mark").alias("mark"), F.col("least.mark").alias("least"), "n")
     found = links.select(F.col("a").alias("least"), F.col("b").alias("mark"), F.lit(True).alias("same"))
