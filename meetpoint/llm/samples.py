@@ -19,22 +19,23 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
 
     Of each class the ``per_class`` ids of smallest hash are drawn; texts beyond ``all_chars`` in that order are left
     out whole.  Rows without id or label are ignored; a label 1 or 0 that occurs nowhere gives a sample without it.
+    Of repeated labels of an id 1 counts, of repeated documents the text of the smallest hash.
     """
     spark = docs.sparkSession
-    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & in_training_fold()).select("doc_id", F.col(label).cast("int").alias("y"))
+    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & in_training_fold()).groupBy("doc_id").agg(F.max(F.col(label).cast("int")).alias("y"))
     order = (F.xxhash64("doc_id"), F.col("doc_id"))
     picked = known.where("y = 1").orderBy(*order).limit(per_class).collect() + known.where("y = 0").orderBy(*order).limit(per_class).collect()
     if not picked:
         return []
-    chosen = spark.createDataFrame(picked, known.schema)
-    size = F.sum("n").over(_running())
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "y", F.coalesce("text", F.lit("")).alias("text"), F.length(F.coalesce("text", F.lit(""))).alias("n"))
-    fits = rows.select("doc_id", "y", "text", size.alias("upto")).where(F.col("upto") <= all_chars)
-    return sorted((r.text, r.y) for r in fits.select("text", "y").collect())
-
-
-def _running():
-    from pyspark.sql.window import Window
-
-    # at most two classes of rows: a bounded sample, so one partition is fine
-    return Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0)
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    rows = docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("h"))
+    chosen = F.broadcast(spark.createDataFrame(picked, known.schema))
+    sizes = rows.select("doc_id", "h", F.length("text").alias("n")).join(chosen, "doc_id").groupBy("doc_id", "y").agg(F.min(F.struct("h", "n")).alias("t"))
+    fits, left = [], all_chars
+    for r in sizes.orderBy(*order).collect():  # as many rows as were picked, without texts
+        left -= r.t.n
+        if left < 0:
+            break
+        fits.append((r.doc_id, r.y, r.t.h))
+    kept = spark.createDataFrame(fits, known.schema.add("h", "long"))
+    return sorted((r.text, r.y) for r in rows.join(F.broadcast(kept), ["doc_id", "h"]).dropDuplicates(["doc_id"]).collect())

@@ -251,7 +251,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, text_col: str = "text",
     """``docs`` with ``score_col``, by a model fitted on ``labels`` (``doc_id, toxic``) of the training fold.
 
     Null and empty texts are scored like a text without any words.  All columns pass through; repeated rows are scored
-    row by row; an empty table gives an empty result.
+    row by row; an empty table gives an empty result.  An input column named ``score_col`` is replaced.
     """
     model = fit(labelled_sample(docs, labels, "toxic"))
     return docs.withColumn(score_col, score_column(F.col(text_col), model, docs.sparkSession))
