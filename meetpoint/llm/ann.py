@@ -155,33 +155,29 @@ def search(vectors: DataFrame, queries: DataFrame, id_col: str, vec_col: str, k:
         ix = shared.value
         out = []
         if len(members) and len(questions):
-            held = {}
-            for unit, m in members.sort_values("id", kind="stable").groupby(["list", "block"], sort=False):
-                width = len(ix.centroids[0])
-                held[unit] = (m["id"].to_numpy(), np.frombuffer(b"".join(m["codes"]), np.uint8).reshape(len(m), -1), np.frombuffer(b"".join(m["unit"]), np.float32).reshape(-1, width))
+            members = members.sort_values(["list", "block", "id"], kind="stable")
+            of, block, ids = (members[c].to_numpy() for c in ("list", "block", "id"))
+            codes = np.frombuffer(b"".join(members["codes"]), np.uint8).reshape(len(members), -1)
+            vectors = np.frombuffer(b"".join(members["unit"]), np.float32).reshape(len(members), -1)
+            first = np.flatnonzero(np.append(True, (np.diff(of) != 0) | (np.diff(block) != 0)))
+            sizes = np.diff(np.append(first, len(members)))
+            number = {u: i for i, u in enumerate(zip(of[first].tolist(), block[first].tolist()))}
             for qid, unit, units in zip(questions["query_id"], questions["unit"], questions["units"]):
                 q = np.frombuffer(unit, np.float32)
-                tables = [book @ q[a:b] for (a, b), book in zip(ix.cuts, ix.books)]  # asymmetric: exact query, coded rows
-                visited = [(u["list"], u["block"]) for u in units if (u["list"], u["block"]) in held]
-                if not visited:
+                visited = np.zeros(first.size, bool)
+                visited[[number[u["list"], u["block"]] for u in units if (u["list"], u["block"]) in number]] = True
+                at = np.flatnonzero(np.repeat(visited, sizes))
+                if not at.size:
                     continue
-                near = []
-                for u in visited:
-                    s = np.full(len(held[u][0]), q @ ix.centroids[u[0]], np.float32)
-                    for j, t in enumerate(tables):
-                        s += t[held[u][1][:, j]]
-                    near.append(s)
-                every = np.concatenate(near)
-                best = np.partition(every, [-min(least, every.size), -min(k + 1, every.size)])
-                floor = min(best[-min(least, every.size)], best[-min(k + 1, every.size)] - 2 * DEVIATIONS * ix.noise)
-                ids, exact = [], []
-                for u, s in zip(visited, near):
-                    at = np.flatnonzero(s >= floor)
-                    ids.append(held[u][0][at])
-                    exact.append(held[u][2][at] @ q)
-                ids, exact = np.concatenate(ids), np.concatenate(exact)
-                top = np.lexsort((ids, -exact))[: 2 * k + 9]  # some more than are asked for, as these are single precision
-                out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[top]}))
+                near = (ix.centroids @ q)[of[at]]
+                for j, ((x, y), book) in enumerate(zip(ix.cuts, ix.books)):  # asymmetric: exact query, coded rows
+                    near += (book @ q[x:y])[codes[at, j]]
+                best = np.partition(near, [-min(least, near.size), -min(k + 1, near.size)])
+                floor = min(best[-min(least, near.size)], best[-min(k + 1, near.size)] - 2 * DEVIATIONS * ix.noise)
+                at = at[near >= floor]
+                exact = vectors[at] @ q
+                top = np.lexsort((ids[at], -exact))[: 2 * k + 9]  # some more than are asked for, as these are single precision
+                out.append(pd.DataFrame({"query_id": np.full(top.size, qid), "vec_id": ids[at][top]}))
         return pd.concat(out) if out else pd.DataFrame({"query_id": np.empty(0, np.int64), "vec_id": np.empty(0, np.int64)})
 
     found = placed.select("*", shard).groupBy("shard").cogroup(asks.groupBy("shard")).applyInPandas(score, "query_id long, vec_id long")
