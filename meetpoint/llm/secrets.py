@@ -34,7 +34,7 @@ WITH_FIND, WITHOUT_FIND, WINDOW, STEPS, RATE, DECAY = 400, 400, 25, 120, 0.1, 2e
 #: Characters of all texts of the sample at most.
 ALL_CHARS = 8_000_000
 #: Words that a worker remembers the scores of at most, and tokens that are scored together.
-CACHE_WORDS, BATCH_TOKENS = 100_000, 100_000
+CACHE_WORDS, BATCH_TOKENS = 300_000, 100_000
 KINDS = ("assign", "access", "hex", "crf")
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 _ACCESS = re.compile(r"AKIA[A-Z0-9]{12,}")
