@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from . import worker
 
 #: Longest sequence, the id that ends each document, and entries that a worker's word cache holds at most.
-MAX_LENGTH, END_ID, CACHE_ENTRIES = 4096, 2, 600_000
+MAX_LENGTH, END_ID, CACHE_ENTRIES = 4096, 2, 300_000
 
 #: Words of these letters only are composed and a single pre-token, so the normaliser only lower-cases them.
 _LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+").fullmatch
