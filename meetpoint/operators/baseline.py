@@ -12,13 +12,19 @@ from .index import Packed
 from .network import RoadNetwork
 
 
-def split_scan(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed) -> DataFrame:
+def split_scan(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, within: DataFrame | None = None) -> DataFrame:
     """``query_id, sd, n_split_points, n_distinct``: the least total distance over split points and the group's points.
 
     A split point of an edge and a point is where both ways round are equally long; edges are cut at the group's points
-    first.  Every candidate is integral in stored units because positions are whole percents.
+    first.  Every candidate is integral in stored units because positions are whole percents.  ``within(query_id, v)``
+    leaves a group the edges that have both ends among its vertices.
     """
-    legs = materialise(exact.end_distances(points, net, index), "legs")
+    legs = exact.end_distances(points, net, index)
+    if within is not None:
+        kept = materialise(within.select("query_id", "v").distinct(), "within")
+        both = net.edges.join(kept.withColumnRenamed("v", "u"), "u").join(kept, ["query_id", "v"]).select("query_id", "e")
+        legs = legs.join(both, ["query_id", "e"], "left_semi")
+    legs = materialise(legs, "legs")
     key = ["query_id", "e", "lo", "hi"]
     size = F.col("hi") - F.col("lo")
     raw = legs.select(*key, ((size + F.col("db") - F.col("da")) / 2).cast("long").alias("t"))
@@ -39,17 +45,27 @@ def cells(net: RoadNetwork, levels: int = 4) -> DataFrame:
     return at.select("v", morton(cell("x", "x0"), cell("y", "y0"), levels).alias("code"))
 
 
-def partition_window(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, levels: int = 4) -> DataFrame:
-    """The best of the group's points and the vertices of the smallest partition that holds all ends of its edges.
-
-    Misses the optimum where roads cross without a vertex and a better place lies beyond the partition's border.
-    """
+def partition_vertices(points: DataFrame, net: RoadNetwork, levels: int = 4) -> DataFrame:
+    """``query_id, v``: the vertices of the smallest partition that holds all ends of a group's edges."""
     code = materialise(cells(net, levels), "cells")
     ends = points.select("query_id", F.explode(F.array("u", "v")).alias("v")).join(code, "v").groupBy("query_id").agg(F.min("code").alias("lo"), F.max("code").alias("hi"))
     common = F.coalesce(*[F.when(F.shiftright("lo", 2 * k) == F.shiftright("hi", 2 * k), F.lit(k)) for k in range(levels + 1)])
     windows = ends.select("query_id", common.alias("up")).join(ends, "query_id").select("query_id", "up", F.expr("shiftright(lo, cast(2 * up as int))").alias("cell"))
     stacked = code.select("v", F.explode(F.sequence(F.lit(0), F.lit(levels))).alias("up"), "code").select("v", "up", F.expr("shiftright(code, cast(2 * up as int))").alias("cell"))
-    return exact.vertex_scan(points, index, candidates=windows.join(stacked, ["up", "cell"]).select("query_id", "v"))
+    return windows.join(stacked, ["up", "cell"]).select("query_id", "v")
+
+
+def partition_window(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, levels: int = 4, scan: str = "vertex") -> DataFrame:
+    """The best place of the smallest partition that holds all ends of a group's edges, the group's points included.
+
+    ``scan='vertex'`` looks at the partition's vertices and answers as ``vertex_scan``; ``scan='split'`` looks at the
+    split points of the edges inside it and answers as ``split_scan``.  Both miss the optimum where roads cross without a
+    vertex and a better place lies beyond the partition's border.
+    """
+    inside = partition_vertices(points, net, levels)
+    if scan == "split":
+        return split_scan(points, net, index, inside)
+    return exact.vertex_scan(points, index, candidates=inside)
 
 
 def sampled(points: DataFrame, net: RoadNetwork, index: DataFrame | Packed, k: int = 3) -> DataFrame:

@@ -84,7 +84,7 @@ def flow_scan(points: DataFrame, net: RoadNetwork) -> DataFrame:
         return cost.union_all([flow_scan(cut.where(F.pmod(F.xxhash64("query_id"), F.lit(parts)) == k), net) for k in range(parts)])
     graph = adjacency(net)
     # one row for each point, grouped by query: bounded by the check above
-    rows = points.select("query_id", "q_seq", "u", "v", "len", "off_u", "off_v", "w").orderBy("query_id", "q_seq").toPandas()
+    rows = points.select("query_id", "q_seq", "e", "u", "v", "off_u", "off_v", "w").orderBy("query_id", "q_seq").toPandas()
     rows["u"], rows["v"] = np.searchsorted(graph.ids, rows["u"]), np.searchsorted(graph.ids, rows["v"])
     query, first = np.unique(rows["query_id"].to_numpy(), return_index=True)
     cols = {c: rows[c].to_numpy(np.int64) for c in rows}
@@ -131,7 +131,7 @@ def flow_scan(points: DataFrame, net: RoadNetwork) -> DataFrame:
                     continue
                 way = lambda d, off, j=j: off + np.minimum(c["off_u"][j] + GRAIN * d[c["u"][j]], c["off_v"][j] + GRAIN * d[c["v"][j]])
                 ways = np.minimum(way(du, c["off_u"][k]), way(dv, c["off_v"][k]))
-                same = (c["u"][j] == u) & (c["v"][j] == v) & (c["len"][j] == c["len"][k])
+                same = c["e"][j] == c["e"][k]
                 ways = np.where(same, np.minimum(ways, np.abs(c["off_u"][j] - c["off_u"][k])), ways)
                 out.append((int(q[s]), int(c["q_seq"][k]), int((c["w"][j] * ways).sum())))
             yield pd.DataFrame(out, columns=["query_id", "cand_id", "sd"], dtype="int64")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .network import RoadNetwork
@@ -30,6 +30,22 @@ def failures(compared: DataFrame) -> DataFrame:
     return compared.groupBy("method").agg(F.count("*").alias("n_queries"), F.count_if(F.col("sd") > F.col("best")).alias("n_failures"), F.round(F.max("ratio"), 6).alias("worst"))
 
 
+def counters(answers: DataFrame, **expressions) -> tuple[DataFrame, Observation]:
+    """``answers`` with an observation of aggregates that any action on it fills, without a pass of its own.
+
+    By default the answers and the candidates that were priced for them are counted.
+    """
+    seen = Observation()
+    wanted = expressions or {"n_answers": F.count("*"), "n_candidates": F.sum("n_candidates")}
+    return answers.observe(seen, *[e.alias(name) for name, e in wanted.items()]), seen
+
+
+def totals(compared: DataFrame, keys: list[str]) -> DataFrame:
+    """For each method and ``keys``: queries, answers that are not optimal, their share's complement, and the worst."""
+    failed = F.count_if(F.col("sd") > F.col("best"))
+    return compared.groupBy("method", *keys).agg(F.count("*").alias("n_queries"), failed.alias("n_failures"), F.round(1 - failed / F.count("*"), 6).alias("share_optimal"), F.round(F.avg("ratio"), 6).alias("avg_ratio"), F.round(F.max("ratio"), 6).alias("worst"))
+
+
 def steps(walks: DataFrame) -> DataFrame:
     return walks.agg(F.count("*").alias("n_queries"), F.round(F.avg("n_steps"), 6).alias("avg_steps"), F.max("n_steps").alias("max_steps"), F.round(F.avg("n_moves"), 6).alias("avg_moves"))
 

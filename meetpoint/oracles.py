@@ -264,6 +264,24 @@ _METHODS = (
     + ")",
     "compared AS (SELECT a.method, query_id, a.sd, b.sd AS best, CASE WHEN b.sd = 0 THEN CASE WHEN a.sd = 0 THEN 0.0 END ELSE CAST(a.sd AS DOUBLE) / b.sd - 1 END AS ratio FROM answers a JOIN best_ b USING (query_id))",
 )
+_SWEPT = (
+    *_METHODS[:-1],
+    """compared AS (SELECT a.method, query_id, a.sd, b.sd AS best, CASE WHEN b.sd = 0 THEN CASE WHEN a.sd = 0 THEN 0.0 END ELSE CAST(a.sd AS DOUBLE) / b.sd - 1 END AS ratio
+  FROM (SELECT * FROM answers UNION ALL
+    SELECT replace(replace(a.method, 'hull_window', 'seeded_hull'), 'vertex_scan', 'seeded_scan'), query_id, least(a.sd, g.sd) FROM answers a JOIN greedy g USING (query_id) WHERE a.method IN ('vertex_scan', 'hull_window1', 'hull_window2')) a
+  JOIN best_ b USING (query_id))""",
+)
+#: The largest component of the town, under the names that the methods' tables build on.
+_TOWN_NET = (
+    _TOWN.replace("edges AS", "all_edges AS").replace("arcs AS", "all_arcs AS").replace("FROM edges", "FROM all_edges"),
+    _LABELS.replace("JOIN arcs", "JOIN all_arcs"),
+    """
+xy AS MATERIALIZED (SELECT k AS v, x, y FROM place JOIN lab ON lab.v = k JOIN (SELECT label FROM lab GROUP BY label ORDER BY count(*) DESC, label LIMIT 1) USING (label)),
+edges AS MATERIALIZED (SELECT e, u, a.v, len FROM all_edges a JOIN xy ON xy.v = a.u),
+arcs AS MATERIALIZED (SELECT src, dst, min(len) AS len FROM (SELECT u AS src, v AS dst, len FROM edges UNION ALL SELECT v, u, len FROM edges) GROUP BY src, dst)""",
+)
+_SUMMARY = """SELECT method, config_id, alpha_pct, np, nw, count(*) AS n_queries, count(*) FILTER (WHERE sd = best) AS hits, round(avg(ratio), 6) AS avg_ratio, round(max(ratio), 6) AS max_ratio
+      FROM compared JOIN configs USING (query_id) GROUP BY method, config_id, alpha_pct, np, nw"""
 _STREAM = f"""
 points AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY z.e, pct) AS q_seq, z.e, edges.u, edges.v, len, pct, w, 2 * pct * len AS off_u, 2 * (100 - pct) * len AS off_v,
     a.x * (100 - pct) + b.x * pct AS px, a.y * (100 - pct) + b.y * pct AS py
@@ -313,7 +331,23 @@ ORACLES |= {
     "report_pivot": _with(*_ALL, *_METHODS) + "SELECT query_id, " + ", ".join(f"any_value(sd) FILTER (WHERE method = '{m}') AS {m}" for m in ("vertex_scan", "hull_window1", "hull_window2", "greedy_descent", "partition_window")) + " FROM compared GROUP BY query_id",
     "stream_windows_batch_twin": _with(KNN, _STREAM, PATHS, costs(), *_WALK) + "SELECT query_id, v, sd, n_steps, n_moves, start_v FROM greedy",
 } | {
-    f"sweep_{kind}": _with(KNN, drawn(kind), PATHS, costs(), *_METHODS) + """SELECT method, config_id, alpha_pct, np, nw, count(*) AS n_queries, count(*) FILTER (WHERE sd = best) AS hits, round(avg(ratio), 6) AS avg_ratio, round(max(ratio), 6) AS max_ratio
-      FROM compared JOIN configs USING (query_id) GROUP BY method, config_id, alpha_pct, np, nw"""
-    for kind in ("alpha", "np", "groups")
+    f"sweep_{kind}": _with(KNN, drawn(kind), PATHS, costs(), *_SWEPT) + _SUMMARY for kind in ("alpha", "np", "groups")
+} | {
+    f"sweep_town_{kind}": _with(*_TOWN_NET, drawn(kind), PATHS, costs(), *_SWEPT) + _SUMMARY for kind in ("alpha", "groups")
+}
+ORACLES |= {
+    "sweep_steps": " UNION ALL ".join(
+        f"SELECT * FROM ({_with(KNN, drawn(kind), PATHS, costs(), *_WALK)} SELECT config_id, alpha_pct, np, nw, count(*) AS n_queries, round(avg(n_steps), 6) AS avg_steps, max(n_steps) AS max_steps, round(avg(n_moves), 6) AS avg_moves, '{kind}' AS sweep FROM greedy JOIN configs USING (query_id) GROUP BY ALL)"
+        for kind in ("alpha", "np", "groups")
+    ),
+    "partition_split": _with(*_ALL, SPLIT, _CELLS) + """, near AS (SELECT l.* FROM legs l JOIN edges g ON g.e = l.e JOIN part_in a ON a.query_id = l.query_id AND a.v = g.u JOIN part_in b ON b.query_id = l.query_id AND b.v = g.v),
+      raw AS (SELECT query_id, e, lo, hi, (hi - lo + db - da) // 2 AS t FROM near), spots AS (SELECT DISTINCT * FROM raw),
+      sums AS (SELECT s.query_id, s.e, s.lo, s.t, sum(w * least(da + t, db + s.hi - s.lo - t)) AS sd FROM spots s JOIN near l ON l.query_id = s.query_id AND l.e = s.e AND l.lo = s.lo GROUP BY ALL)
+      SELECT query_id, least(s.sd, o.sd) AS sd, n_split_points, n_distinct FROM (SELECT query_id, min(sd) AS sd, count(*) AS n_distinct FROM sums GROUP BY query_id) s
+      JOIN (SELECT query_id, min(sd) AS sd FROM own GROUP BY query_id) o USING (query_id) JOIN (SELECT query_id, count(*) AS n_split_points FROM raw GROUP BY query_id) USING (query_id)""",
+    # by hand: over the viaduct 3355 + 3355 + 1000 to the far hub, else 4355 + 4355 to the third town
+    "viaduct_failure": "SELECT method, CAST(200 * len AS BIGINT) AS sd, CAST(200 * 7710 AS BIGINT) AS best FROM (VALUES ('vertex_scan', 7710), ('partition_window', 8710), ('partition_split', 8710), ('hull_window1', 8710), ('hull_window2', 7710)) t(method, len)",
+    "sql_meeting_point": _with(*_ALL) + _NAMED + f"({_pick('costs')})",
+    "sql_road_path": _with(KNN, PATHS) + "SELECT e, dist FROM edges JOIN sp ON sp.src = u AND sp.dst = v",
+    "scan_counters": _with(KNN, SEGMENTS) + "SELECT count(DISTINCT query_id) AS n_answers, count(*) + count(DISTINCT query_id) * (SELECT count(*) FROM xy) AS n_candidates FROM points",
 }

@@ -12,6 +12,7 @@ import functools
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .functions import tables as T
 from .operators import baseline, cost, euclid, exact, greedy, kdtree, metrics, prune
 from .operators import index as ix
 from .operators import network as NW
@@ -226,21 +227,63 @@ def _theorem_violations(g):
     return inside.join(g.best, "query_id").agg(F.count_if(F.col("inside") < F.col("sd")).alias("cheaper_inside"))
 
 
-def _answers(g, points: DataFrame) -> tuple[dict[str, DataFrame], DataFrame]:
+def _answers(g, points: DataFrame, seeded: bool = False) -> tuple[dict[str, DataFrame], DataFrame]:
     best = materialise(exact.vertex_scan(points, g.packed), "exact")
     walk = materialise(greedy.descend(points, g.net, g.packed)[0], "walk")
+    seed = walk.select("query_id", "v", "sd")
+    primed = {
+        "seeded_scan": lambda: exact.vertex_scan(points, g.packed, seed=seed),
+        "seeded_hull1": lambda: prune.hull_window(points, g.net, g.packed, 1, seed=seed),
+        "seeded_hull2": lambda: prune.hull_window(points, g.net, g.packed, 2, seed=seed),
+    }
+    answers, best = _plain_answers(g, points, best, walk)
+    return answers | {name: make() for name, make in primed.items() if seeded}, best
+
+
+def _plain_answers(g, points: DataFrame, best: DataFrame, walk: DataFrame) -> tuple[dict[str, DataFrame], DataFrame]:
     return {"vertex_scan": best, "hull_window1": prune.hull_window(points, g.net, g.packed, 1), "hull_window2": prune.hull_window(points, g.net, g.packed, 2), "greedy_descent": walk, "partition_window": baseline.partition_window(points, g.net, g.packed)}, best
 
 
-def _sweep(kind: str):
-    def run(g):
+_CONFIG = ["config_id", "alpha_pct", "np", "nw"]
+_KINDS = ("alpha", "np", "groups")
+
+
+def _swept(g, kind: str) -> DataFrame:
+    """Every query of a sweep with every method's cost against the optimum; stored, as reports share it."""
+
+    def make():
         configs = L.configurations(g.spark, kind)
-        points = materialise(L.generate(g.net, configs), "generated")
-        answers, best = _answers(g, points)
-        compared = metrics.compare(answers, best).join(F.broadcast(configs.select("query_id", "config_id", "alpha_pct", "np", "nw")), "query_id")
-        return metrics.summary(compared, ["config_id", "alpha_pct", "np", "nw"])
+        answers, best = _answers(g, _drawn(g, kind), seeded=True)
+        return metrics.compare(answers, best).join(F.broadcast(configs.select("query_id", *_CONFIG)), "query_id")
+
+    return g.kept(f"swept_{kind}", make)
+
+
+def _sweep(kind: str):
+    return lambda g: metrics.summary(_swept(g, kind), _CONFIG)
+
+
+def _placed_anywhere(g, kind: str) -> DataFrame:
+    """A sweep's groups without windows: for graphs whose positions say nothing about their roads."""
+
+    def make():
+        points = materialise(L.generate(g.net, L.configurations(g.spark, kind).withColumn("alpha_pct", F.lit(100))), "anywhere")
+        best = materialise(exact.vertex_scan(points, g.packed), "exact")
+        seed = materialise(greedy.descend(points, g.net, g.packed)[0], "walk")
+        answers = {"vertex_scan": best, "greedy_descent": seed, "seeded_scan": exact.vertex_scan(points, g.packed, seed=seed.select("query_id", "v", "sd"))}
+        return metrics.compare(answers, best)
+
+    return g.kept(f"anywhere_{kind}", make)
+
+
+def _network_totals(spark, sf_dir: str) -> DataFrame:
+    """All configurations on all networks: how often each method finds the optimum, and how far it is at worst."""
+    rows = [_swept(Ground.of(spark, sf_dir, n), k).select("method", "sd", "best", "ratio", F.lit(n).alias("network")) for n in ("town", "knn") for k in _KINDS]
+    rows += [_placed_anywhere(Ground.of(spark, sf_dir, "cosupply"), k).select("method", "sd", "best", "ratio", F.lit("cosupply").alias("network")) for k in _KINDS]
+    return metrics.totals(cost.union_all(rows), ["network"])
 
-    return run
+
+QUERIES["network_totals"] = _network_totals
 
 
 def _drawn(g, kind: str = "alpha") -> DataFrame:
@@ -264,8 +307,63 @@ for _name, _f in {
     QUERIES[_name] = _on()(_f)
 
 
-for _kind in ("alpha", "np", "groups"):
+for _kind in _KINDS:
     QUERIES[f"sweep_{_kind}"] = _on()(_sweep(_kind))
+    QUERIES[f"sweep_town_{_kind}"] = _on("town")(_sweep(_kind))
+
+
+@_query("sweep_steps")
+def _sweep_steps(g):
+    """Steps of the descent by configuration, over all three sweeps."""
+    rows = [_steps_by_config(greedy.descend(_drawn(g, kind), g.net, g.packed)[0], L.configurations(g.spark, kind), kind) for kind in _KINDS]
+    return cost.union_all(rows)
+
+
+def _steps_by_config(walks: DataFrame, configs: DataFrame, sweep: str) -> DataFrame:
+    keyed = walks.join(F.broadcast(configs.select("query_id", *_CONFIG)), "query_id")
+    return keyed.groupBy(*_CONFIG).agg(F.count("*").alias("n_queries"), F.round(F.avg("n_steps"), 6).alias("avg_steps"), F.max("n_steps").alias("max_steps"), F.round(F.avg("n_moves"), 6).alias("avg_moves")).withColumn("sweep", F.lit(sweep))
+
+
+@_query("partition_split")
+def _partition_split(g):
+    return baseline.partition_window(g.points, g.net, g.packed, scan="split")
+
+
+@_query("viaduct_failure", None)
+def _viaduct_failure(spark, sf_dir):
+    """Where roads cross without a vertex: what each method answers for one traveller in each town."""
+    net = N.viaduct(spark)
+    # the three towns are the first ends of roads 0, 1 and 2
+    points = P.locate(spark.range(3).select(F.lit(0).cast("long").alias("query_id"), (F.col("id") + 1).cast("int").alias("q_seq"), F.col("id").alias("e"), F.lit(0).alias("pct"), F.lit(1).cast("long").alias("w")), net)
+    held = ix.pack(net)
+    index = ix.Packed(materialise(held.rows, "packed"), materialise(held.places, "places"))
+    best = exact.vertex_scan(points, index)
+    answers = {"vertex_scan": best, "partition_window": baseline.partition_window(points, net, index), "partition_split": baseline.partition_window(points, net, index, scan="split"), "hull_window1": prune.hull_window(points, net, index, 1), "hull_window2": prune.hull_window(points, net, index, 2)}
+    return metrics.compare(answers, best).select("method", "sd", "best")
+
+
+@_query("sql_meeting_point")
+def _sql_meeting_point(g):
+    """The table function: every group is a partition of its argument."""
+    T.register(g.net)
+    rows = g.points.select(*T.COLUMNS)
+    return g.spark.sql("SELECT * FROM meeting_point(TABLE({rows}) PARTITION BY query_id)", rows=rows)
+
+
+@_query("sql_road_path")
+def _sql_road_path(g):
+    """The table function on both ends of every road: the length of the shortest way."""
+    T.register(g.net)
+    ways = g.spark.sql("SELECT e.e, p.* FROM {edges} e, LATERAL road_path(e.u, e.v) p", edges=g.net.edges)
+    return ways.groupBy("e").agg(F.max("dist_from_start").alias("dist"))
+
+
+@_query("scan_counters")
+def _scan_counters(g):
+    """What an action on the scan counts on its way."""
+    answers, seen = metrics.counters(exact.vertex_scan(g.points, g.packed))
+    materialise(answers, "answers")
+    return g.spark.createDataFrame([(seen.get["n_answers"], seen.get["n_candidates"])], "n_answers long, n_candidates long")
 
 
 @_query("generated_points")

@@ -111,6 +111,18 @@ def from_rows(spark: SparkSession, vertices: list[tuple], edges: list[tuple], na
     return RoadNetwork(spark.createDataFrame(vertices, "v long, x long, y long"), spark.createDataFrame([(i, *e) for i, e in enumerate(edges)], "e long, u long, v long, len long"), name)
 
 
+def viaduct(spark: SparkSession) -> RoadNetwork:
+    """Three towns whose fast roads cross a border road without a vertex and meet beyond it.
+
+    Vertices 0, 1, 2 are the towns and 3 their slow local hub, all left of the border road 5-6; roads 3, 4, 5 lead over
+    it to vertex 4.  Vertices 7 and 8 span the grid of partitions, whose middle line lies between 5-6 and 4.
+    """
+    xy = [(7000, 7000), (7000, 1000), (7500, 4000), (1000, 4000), (8500, 4000), (7900, 0), (7900, 8000), (0, 0), (16000, 16000)]
+    pairs = [(0, 3), (1, 3), (2, 3), (0, 4), (1, 4), (2, 4), (5, 6), (3, 7), (5, 7), (6, 8)]
+    length = lambda a, b: math.isqrt((xy[a][0] - xy[b][0]) ** 2 + (xy[a][1] - xy[b][1]) ** 2 - 1) + 1
+    return from_rows(spark, [(v, *at) for v, at in enumerate(xy)], [(a, b, length(a, b)) for a, b in pairs], "viaduct")
+
+
 def from_files(spark: SparkSession, vertices: str, edges: str, fmt: str = "csv", **options) -> RoadNetwork:
     """A network from CSV (with or without header), JSON or Parquet files with the declared schemas."""
     load = lambda path, schema: spark.read.format(fmt).schema(schema).options(**options).load(path)
