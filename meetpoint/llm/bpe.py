@@ -25,8 +25,9 @@ from pyspark.sql import functions as F
 
 from ..plans.scratch import materialise
 
-#: Characters in a block (one longer text is a block of its own), and ranges of word hashes.
-BLOCK_CHARS, RANGES = 32_000_000, 64
+#: Characters in a block (one longer text is a block of its own), and ranges of word hashes: at least so many, else one
+#: for each partition of the input, so that a range's words do not grow with it, up to where a block's share gets small.
+BLOCK_CHARS, RANGES, MOST_RANGES = 32_000_000, 64, 4096
 #: Distinct words that a task keeps encoded.
 CACHE_WORDS = 400_000
 #: White space as Unicode defines it, which the tokenizer's pattern means by ``\\s``.
@@ -245,7 +246,7 @@ def _reassemble(with_ids: bool, out_type: pa.DataType, token_path: str):
     return run
 
 
-def encode_and_decode(docs: DataFrame, rank_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = True, block_chars: int = BLOCK_CHARS, ranges: int = RANGES) -> DataFrame:
+def encode_and_decode(docs: DataFrame, rank_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = True, block_chars: int = BLOCK_CHARS, ranges: int | None = None) -> DataFrame:
     """One row for each text: ``id_col, n_tokens, ids_sha256, decoded_sha256`` and, ``with_ids``, ``ids``.
 
     A null text is empty and has no ids.  Repeated rows and null ids are encoded row by row.  An empty table gives an
@@ -256,6 +257,8 @@ def encode_and_decode(docs: DataFrame, rank_path: str, pattern: str, id_col: str
     spark = docs.sparkSession
     kind = docs.schema[id_col].dataType
     arrow_kind = to_arrow_type(kind)
+    if ranges is None:
+        ranges = min(max(RANGES, docs.rdd.getNumPartitions()), MOST_RANGES)
     blocks = materialise(docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string")).mapInArrow(_explode(arrow_kind, block_chars, ranges), _BLOCK), "blocks")
     tasks = max(ranges, int(spark.conf.get("spark.sql.shuffle.partitions")))
     encoded = blocks.where("part >= 0").repartition(tasks, "part").mapInArrow(_encode_parts(rank_path, pattern), _BLOCK)

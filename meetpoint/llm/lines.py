@@ -21,8 +21,8 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     ``removed_lines`` are the positions (from 0) that went.  A null text has the single empty line and stays as it is;
     texts of fewer than three lines lose nothing.  Rows that agree in id and text are one text: each gets its result.
-    Rows with a null id come after all others.  Other columns pass through, whatever their names.  An empty table
-    gives an empty result.
+    Rows with a null id come after all others.  Other columns pass through, but for those named as results, which are
+    replaced.  An empty table gives an empty result.
     """
     lines = F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")
     base = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__mp_row"), F.col(id_col).alias("__mp_id"), F.xxhash64(text_col).alias("__mp_text"), lines.alias("__mp_lines"))
