@@ -23,3 +23,32 @@ def test_generated_clipped_takes_all_sets_and_the_first_try_with_a_road(spark, m
     assert len(rows) == 3 and all(20 <= r.pct <= 40 for r in rows)
     monkeypatch.setattr(L, "generate_clipped", lambda net, configs: configs)
     assert registry._generated_clipped(SimpleNamespace(spark=spark, net=None)).count() == 500
+
+
+def test_generators_agree_with_percent_by_percent(spark):
+    xy = {1: (0, 0), 2: (100, 0), 3: (100, 90), 4: (3, 95), 5: (50, 50)}
+    roads = [(0, 1, 2, 100), (1, 2, 3, 91), (2, 1, 4, 96), (3, 4, 5, 66), (4, 3, 5, 65)]
+    net = SimpleNamespace(vertices=spark.createDataFrame([(v, *at) for v, at in xy.items()], "v long, x long, y long"), edges=spark.createDataFrame(roads, "e long, u long, v long, len long"))
+    configs = spark.createDataFrame([(a * 10 + s, 12, 2, a) for a in (20, 60) for s in range(6)], "query_id long, np int, nw int, alpha_pct int")
+    boxes = {}
+    for r in sorted(L.windows(net, configs).collect(), key=lambda r: r["try"]):
+        boxes.setdefault((r.query_id, r.part), []).append((r.xlo, r.xhi, r.ylo, r.yhi))
+    lcg = lambda k, stream: (((k + 1) * 48271 % 2147483647) * (2 * stream + 16807) % 2147483647) * 69621 % 2147483647
+    inside = lambda b, x, y, g=1: b[0] * g <= x <= b[1] * g and b[2] * g <= y <= b[3] * g
+    clipped, whole = {}, {}
+    for (q, part), tries in boxes.items():
+        for marks in ([(e, p, n) for e, u, v, n in roads for p in range(100) if inside(b, xy[u][0] * (100 - p) + xy[v][0] * p, xy[u][1] * (100 - p) + xy[v][1] * p, 100)] for b in tries):
+            if marks:
+                upto = [sum(n for *_, n in marks[: i + 1]) for i in range(len(marks))]
+                clipped[q, part] = [next(m[:2] for m, x in zip(marks, upto) if z < x) for z in (lcg(q * 4096 + part * 512 + i, 51) % upto[-1] for i in range(12))]
+                break
+        held = next((h for h in ([e for e, u, v, _ in roads if inside(b, *xy[u]) and inside(b, *xy[v])] for b in tries) if h), None)
+        if held:
+            whole[q, part] = [(held[lcg(q * 4096 + part * 512 + i, 31) % len(held)], lcg(q * 4096 + part * 512 + i, 41) % 101) for i in range(12)]
+    for make, want in ((L.generate, whole),):
+        got = {}
+        for r in sorted(make(net, configs).collect(), key=lambda r: (r.query_id, r.q_seq)):
+            got.setdefault(r.query_id, []).append((r.e, r.pct))
+        assert want and got == {q: [x for part in (0, 1) for x in want.get((q, part), [])] for q in {q for q, _ in want}}
+        plan = make(net, configs)._jdf.queryExecution().optimizedPlan().toString()
+        assert not [x for x in plan.splitlines() if "Join" in x and "xlo#" in x]  # windows meet edges inside tasks, unjoined
