@@ -45,7 +45,7 @@ def test_generators_agree_with_percent_by_percent(spark):
         held = next((h for h in ([e for e, u, v, _ in roads if inside(b, *xy[u]) and inside(b, *xy[v])] for b in tries) if h), None)
         if held:
             whole[q, part] = [(held[lcg(q * 4096 + part * 512 + i, 31) % len(held)], lcg(q * 4096 + part * 512 + i, 41) % 101) for i in range(12)]
-    for make, want in ((L.generate, whole),):
+    for make, want in ((L.generate_clipped, clipped), (L.generate, whole)):
         got = {}
         for r in sorted(make(net, configs).collect(), key=lambda r: (r.query_id, r.q_seq)):
             got.setdefault(r.query_id, []).append((r.e, r.pct))
