@@ -3,6 +3,8 @@
 from types import SimpleNamespace
 
 from meetpoint import registry
+from meetpoint.operators import points as P
+from meetpoint.sources import networks as N
 from meetpoint.sources import workloads as L
 
 
@@ -52,3 +54,10 @@ def test_generators_agree_with_percent_by_percent(spark):
         assert want and got == {q: [x for part in (0, 1) for x in want.get((q, part), [])] for q in {q for q, _ in want}}
         plan = make(net, configs)._jdf.queryExecution().optimizedPlan().toString()
         assert not [x for x in plan.splitlines() if "Join" in x and "xlo#" in x]  # windows meet edges inside tasks, unjoined
+
+
+def test_scan_counters_count_groups_across_components(spark):
+    net = N.from_rows(spark, [(v, v, 0) for v in range(4)], [(0, 1, 10), (2, 3, 10)])
+    points = P.locate(spark.createDataFrame([(1, 1, 0, 50), (2, 1, 0, 50), (2, 2, 1, 50)], "query_id long, q_seq int, e long, pct int"), net)
+    row = registry._scan_counters(SimpleNamespace(spark=spark, net=net, points=points, packed=registry.ix.pack(net))).first()
+    assert (row.n_answers, row.n_candidates) == (2, 3 + 2 * 4)  # as the SQL: points, and every vertex for every group
