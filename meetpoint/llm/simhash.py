@@ -31,6 +31,8 @@ HOT = 1024
 SEED = 42
 #: MinHash values of a document's band, and bits in which fingerprints of near duplicates differ at most.
 DOC_ROWS, FAR = 4, 24
+#: Bits up to which the ring proposes pairs of documents: its keys have 18 bits and stay selective on large inputs.
+NEAR = 3
 _BITS = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 
 
@@ -202,19 +204,38 @@ def signature(text: Column, k: int, bands: int, rows: int) -> Column:
     return run(text.cast("string"))
 
 
+def ring_pairs(marked: DataFrame, t: int = NEAR) -> DataFrame:
+    """Pairs ``(a, b)``, a < b, of ``marked(mark, fp)`` that connect all rows whose fingerprints differ in at most ``t`` bits.
+
+    Rows of one fingerprint are paired with the least of them, which stands for it in the ring's links.
+    """
+    distinct = materialise(marked.groupBy("fp").agg(F.min("mark").alias("least")), "distinct")
+    same = marked.join(distinct, "fp").where("mark <> least").select(F.col("least").alias("x"), F.col("mark").alias("y"))
+    least = lambda end, name: distinct.select(F.col("fp").alias(end), F.col("least").alias(name))
+    across = linked(distinct.select("fp"), t).join(least("a", "x"), "a").join(least("b", "y"), "b").select("x", "y")
+    return same.unionByName(across).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+
+
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, threshold: float = 0.8, recall: float = 0.995) -> DataFrame:
     """``docs`` with one row of each component of near duplicates: the smallest id, null last; all columns stay.
 
-    Two texts are near duplicates if the Jaccard similarity of their k-word shingles is ``threshold`` or more.  At that
-    similarity fingerprints differ in 10 of 64 bits on average, where segments of the ring are no longer selective.  So
-    bands of a MinHash sketch propose pairs (``recall`` at the threshold, more above), fingerprints that differ in more
-    than ``FAR`` bits prune them, and the texts decide.  Null and blank texts are near duplicates of each other.
+    Two texts are near duplicates if the Jaccard similarity of their k-word shingles is ``threshold`` or more.  The ring
+    proposes pairs whose SimHash fingerprints differ in at most ``NEAR`` bits.  At the threshold fingerprints differ in
+    10 of 64 bits on average, where segments of the ring are no longer selective; so bands of a MinHash sketch propose
+    pairs besides (``recall`` at the threshold, more above), without those whose fingerprints differ in more than ``FAR``
+    bits.  The texts decide about all pairs.  Null and blank texts are near duplicates of each other.
     """
     bands, rows = choose_bands(threshold, recall, DOC_ROWS)
     nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("body"), F.monotonically_increasing_id().alias("mark"))
     rows_ = materialise(nested.withColumn("s", signature(F.col("body"), k, bands, rows)).select("doc", "id", "mark", "s.fp", "s.keys"), "marked")
     parts = rows_.select("mark", "fp", "keys", F.coalesce(F.col(f"doc.`{text_col}`").cast("string"), F.lit("")).alias("body"))
-    roots = connected_components(similar(with_partners(parts), threshold, recall, FAR), "a", "b")
+    ring = materialise(ring_pairs(rows_.select("mark", "fp")), "ring")
+    partners = with_partners(parts)
+    # what the ring pairs but no band does: marks first, so that no text is moved for those that stay away
+    lone = materialise(ring.select(F.explode(F.array("a", "b")).alias("mark")).distinct().join(partners.select("mark"), "mark", "left_anti"), "lone")
+    more = parts.join(lone, "mark", "left_semi").withColumn("keys", F.array().cast("array<long>"))
+    links = similar(partners.unionByName(more.select(partners.columns)), threshold, recall, FAR, ring)
+    roots = connected_components(links, "a", "b")
     twins = roots.select("node", "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
     placed = rows_.select("mark", F.struct(F.col("id").isNull().alias("n"), "id", "mark").alias("first")).join(twins.withColumnRenamed("node", "mark"), "mark")
     stays = placed.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.mark").alias("mark"))

@@ -2,7 +2,9 @@
 
 import random
 
+import numpy as np
 import pyarrow.parquet as pq
+from pyspark.sql import functions as F
 
 from meetpoint.llm import similarity, simhash
 
@@ -92,3 +94,26 @@ def test_large_buckets_lose_no_link(spark, monkeypatch):
         found = {frozenset(x) for x in links}
         pairs = [(i, i + 1) for i in range(0, 240, 2) if root[i] == root[i + 1]]
         assert len(pairs) > 100 and sum(frozenset(p) in found for p in pairs) >= 0.98 * len(pairs)
+
+
+def test_ring_proposes_pairs_of_the_near_stage(spark, monkeypatch):
+    """Without any band, what differs in few fingerprint bits is still found, and the texts still decide."""
+    rng = random.Random(5)
+    texts = []
+    for k in range(40):
+        words = [f"r{rng.randrange(5000)}" for _ in range(400)]
+        texts.append(" ".join(words))
+        words[200] = "other"
+        texts.append(" ".join(words))
+    fps = [simhash.simhash(np.unique(simhash.shingle_hashes(t, 5))) for t in texts]
+    close = [2 * k + 1 for k in range(40) if (fps[2 * k] ^ fps[2 * k + 1]).bit_count() <= simhash.NEAR]
+    assert 10 < len(close) < 40
+    signature = simhash.signature
+    monkeypatch.setattr(simhash, "signature", lambda *a: signature(*a).withField("keys", F.array().cast("array<long>")))
+    assert stay(spark, texts) == sorted(set(range(80)) - set(close))
+    # equal or close fingerprints of texts that are not similar: the ring pairs them, the texts do not
+    rows = [(0, "a b c d e f", 7), (1, "g h i j k l", 7), (2, "a b c d e f", 6)]
+    pairs = simhash.ring_pairs(spark.createDataFrame(rows, "mark long, body string, fp long"))
+    assert sorted(map(tuple, pairs.collect())) == [(0, 1), (0, 2)]
+    parts = spark.createDataFrame(rows, "mark long, body string, fp long").withColumn("keys", F.array().cast("array<long>"))
+    assert [tuple(r) for r in similarity.similar(parts, proposed=pairs).collect()] == [(0, 2)]
