@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from meetpoint.operators import cost, exact, greedy, index, prune
+from meetpoint.operators import cost, exact, greedy, index, kdtree, prune
 from meetpoint.operators import points as P
 from meetpoint.operators.search import Contracted
 from meetpoint.sources import networks as N
@@ -64,3 +64,24 @@ def test_networks_of_many_vertices_store_no_pairs(spark, monkeypatch):
     ground = registry.Ground(spark, "/root/testdata/sf0.001")
     monkeypatch.setattr(greedy, "MATRIX_SIDE", 100)
     assert isinstance(ground.packed, index.Live)
+
+
+def test_hulls_are_tested_in_tasks(spark, monkeypatch):
+    """The vertices in each hull, flat and single-cornered ones too, by tasks and by the column function."""
+    rng = random.Random(4)
+    tree = kdtree.build(spark.createDataFrame([(v, rng.randrange(30), rng.randrange(30)) for v in range(400)], "v long, x long, y long"), 2)
+    spots = [(q, rng.randrange(30), rng.randrange(30), k) for q in range(12) for k in range(1 + q)] + [(20, k, k, k) for k in range(25)]
+    hulls = prune.hull(spark.createDataFrame(spots, "query_id long, x long, y long, v long")).cache()
+    quick = prune.inside(hulls, tree)
+    assert "MapInPandas" in quick._jdf.queryExecution().toString()  # no expression for each vertex and hull
+    monkeypatch.setattr(prune, "BROADCAST_VERTICES", 10)
+    assert rows(quick) == rows(prune.inside(hulls, tree)) and quick.count() > 100
+    assert prune.inside(hulls.where("query_id < 0"), tree).count() == 0
+
+
+def test_balls_leave_a_task_one_by_one(town):
+    """A frame that leaves a task holds one centre's vertices, and these are the ones within its radius."""
+    net, _, held, live = town
+    centres = net.vertices.sparkSession.createDataFrame([(q, q, 200 * r) for q, r in ((0, 0), (5, 30), (41, 10**6))], "query_id long, src long, r long")
+    want = sorted((r.src, v) for r in held.unpacked().collect() for v in [r.dst] if r.src in (0, 5, 41) and r.dist <= {0: 0, 5: 30, 41: 10**6}[r.src])
+    assert rows(live.within(centres)) == want
