@@ -85,3 +85,30 @@ def test_balls_leave_a_task_one_by_one(town):
     centres = net.vertices.sparkSession.createDataFrame([(q, q, 200 * r) for q, r in ((0, 0), (5, 30), (41, 10**6))], "query_id long, src long, r long")
     want = sorted((r.src, v) for r in held.unpacked().collect() for v in [r.dst] if r.src in (0, 5, 41) and r.dist <= {0: 0, 5: 30, 41: 10**6}[r.src])
     assert rows(live.within(centres)) == want
+
+
+def test_places_are_proved_too_dear_and_not_priced(town, monkeypatch):
+    """The scan in tasks gives the full scan's answers, with windows for some groups only, and prices few places."""
+    from meetpoint.operators import search
+
+    net, points, held, live = town
+    spark = net.vertices.sparkSession
+    some = spark.createDataFrame([(q, v) for q in (0, 3, 8, 77) for v in range(q, 60, 3)], "query_id long, v long").cache()
+    assert rows(exact.vertex_scan(points, held, some)) == rows(exact.vertex_scan(points, live, some))
+    near = points.where("query_id < 8").withColumn("w", (points.w * (points.query_id % 2)).cast("long")).cache()  # groups of no weight too
+    assert rows(exact.vertex_scan(near, held)) == rows(exact.vertex_scan(near, live))
+    for scan in ("partition_window",):
+        from meetpoint.operators import baseline
+
+        assert rows(getattr(baseline, scan)(points, net, held)) == rows(getattr(baseline, scan)(points, net, live))
+    walked = greedy.descend(points, net, held)[0].cache()
+    assert rows(greedy.with_points(walked, points, held)) == rows(greedy.with_points(walked, points, live))
+
+    graph, searched = live.graph, []
+    monkeypatch.setattr(search, "BATCH", 4)
+    monkeypatch.setattr(Contracted, "distances", lambda self, s, f=Contracted.distances: searched.extend(s.tolist()) or f(self, s))
+    row = {k: [r[k] for r in points.where("query_id = 0").orderBy("q_seq").collect()] for k in ("q_seq", *search.POINT)} | {"query_id": 0}
+    hunt = search.Hunt(graph, row, [], None, True)
+    search.hunt_all(graph, [hunt])
+    want = exact.vertex_scan(points.where("query_id = 0"), held).first()
+    assert hunt.answer(graph.ids) == (0, want.kind, want.cand_id, want.sd, want.n_candidates) and len(set(searched)) < 30
