@@ -108,7 +108,12 @@ def test_places_are_proved_too_dear_and_not_priced(town, monkeypatch):
     monkeypatch.setattr(search, "BATCH", 4)
     monkeypatch.setattr(Contracted, "distances", lambda self, s, f=Contracted.distances: searched.extend(s.tolist()) or f(self, s))
     row = {k: [r[k] for r in points.where("query_id = 0").orderBy("q_seq").collect()] for k in ("q_seq", *search.POINT)} | {"query_id": 0}
+    want = exact.vertex_scan(points.where("query_id = 0"), held).first()
+    few = search.Hunt(graph, row, [], None, True)
+    search.hunt_all(graph, [few])
+    assert few.answer(graph.ids) == (0, want.kind, want.cand_id, want.sd, want.n_candidates) and len(set(searched)) <= 12  # the ends alone
+    monkeypatch.setattr(search, "FEW", 0)
+    searched.clear()
     hunt = search.Hunt(graph, row, [], None, True)
     search.hunt_all(graph, [hunt])
-    want = exact.vertex_scan(points.where("query_id = 0"), held).first()
     assert hunt.answer(graph.ids) == (0, want.kind, want.cand_id, want.sd, want.n_candidates) and len(set(searched)) < 30
