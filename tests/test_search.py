@@ -117,3 +117,38 @@ def test_places_are_proved_too_dear_and_not_priced(town, monkeypatch):
     hunt = search.Hunt(graph, row, [], None, True)
     search.hunt_all(graph, [hunt])
     assert hunt.answer(graph.ids) == (0, want.kind, want.cand_id, want.sd, want.n_candidates) and len(set(searched)) < 30
+
+
+def test_points_are_spread_over_all_vertices_in_few_rows(town, monkeypatch):
+    """Totals and extremes of each point, with batches of any width; a task gives a row for a point, and there are few tasks."""
+    from meetpoint.operators import search
+
+    net, points, held, live = town
+    want = rows(cost.spread(points, held))
+    for wide in (1, 7, 128):
+        monkeypatch.setattr(search, "WIDE", wide)
+        assert rows(cost.spread(points, live)) == want
+    assert live.toured().rdd.getNumPartitions() <= 2 * net.vertices.sparkSession.sparkContext.defaultParallelism
+    assert sorted(r.n for r in live.toured().collect()) == list(range(live.graph.ids.size))
+
+
+def test_sums_in_floats_and_in_integers_agree():
+    """Weights and ways beyond the exact range of floats, and beyond 32 bits, and more groups than one product takes."""
+    from meetpoint.operators import search
+
+    draw = np.random.default_rng(3)
+    for scale, groups in ((1, 5), (10**6, 5), (10**11, 5), (1, 200)):
+        n = 1200
+        c = {k: draw.integers(0, 50, n) for k in ("u", "v")} | {k: draw.integers(0, 1000, n) * scale for k in ("off_u", "off_v")} | {"w": draw.integers(0, 6, n) * 1000}
+        first = np.sort(np.r_[0, draw.choice(np.arange(1, n), groups - 1, replace=False), n])
+        d, live = draw.integers(0, 1000, (50, 9)) * scale, np.arange(0, groups, 2)
+        every = c["w"][:, None] * search.ways(c, slice(0, n), d)
+        assert (search.totals(c, first, live, d, 2**60) == np.stack([every[first[q] : first[q + 1]].sum(axis=0) for q in live])).all()
+
+
+def test_levels_are_gone_down_in_few_turns(town):
+    graph = town[3].graph
+    vertices = sum(1 for lo, hi, arcs in graph.turns for _ in range(lo, hi) if arcs < 0)
+    assert vertices + sum(hi - lo for lo, hi, arcs in graph.turns if arcs >= 0) >= graph.ids.size - len(set(graph.part.tolist()))
+    assert sorted(graph.tour.tolist()) == list(range(graph.ids.size))
+    assert (np.diff(graph.part[graph.tour]) != 0).sum() == len(set(graph.part.tolist())) - 1
