@@ -152,3 +152,13 @@ def test_levels_are_gone_down_in_few_turns(town):
     assert vertices + sum(hi - lo for lo, hi, arcs in graph.turns if arcs >= 0) >= graph.ids.size - len(set(graph.part.tolist()))
     assert sorted(graph.tour.tolist()) == list(range(graph.ids.size))
     assert (np.diff(graph.part[graph.tour]) != 0).sum() == len(set(graph.part.tolist())) - 1
+
+
+def test_forests_are_followed_in_tasks(town, monkeypatch):
+    net, points, held, _ = town
+    surface = exact.surface(points, held).cache()
+    quick = greedy.forest(surface, net)
+    assert "FlatMapGroupsInPandas" in quick._jdf.queryExecution().toString()  # a group's surface at once, no rounds of joins
+    want = rows(quick)
+    monkeypatch.setattr(greedy, "BROADCAST_ARCS", 0)
+    assert rows(greedy.forest(surface, net)) == want
