@@ -4,8 +4,9 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from meetpoint.operators import cost, exact, greedy, index, kdtree, prune
+from meetpoint.operators import cost, exact, greedy, index, kdtree, prune, search
 from meetpoint.operators import points as P
 from meetpoint.operators.search import Contracted
 from meetpoint.sources import networks as N
@@ -162,3 +163,18 @@ def test_forests_are_followed_in_tasks(town, monkeypatch):
     want = rows(quick)
     monkeypatch.setattr(greedy, "BROADCAST_ARCS", 0)
     assert rows(greedy.forest(surface, net)) == want
+
+
+@pytest.mark.parametrize("most", [0, 60])
+def test_networks_that_keep_a_core_price_all_places_once(town, monkeypatch, most):
+    net, points, held, _ = town
+    graph = Contracted(index.adjacency(net), most)
+    assert graph.graph is not None and graph.core and graph.dtype == np.int32
+    monkeypatch.setattr(search, "FEW", 8)  # groups of more than 4 points are priced everywhere, that of 4 is hunted
+    live = search.Live(net, graph)
+    some = points.where("query_id < 8")
+    assert rows(exact.vertex_scan(some, live)) == rows(exact.vertex_scan(some, held))
+    assert rows(live.everywhere(some)) == rows(exact.vertex_scan(some, held))
+    idle = some.withColumn("w", F.lit(0).cast("long"))
+    assert rows(exact.vertex_scan(idle, live)) == rows(exact.vertex_scan(idle, held))
+    assert rows(exact.vertex_scan(points, live)) == rows(exact.vertex_scan(points, held))
