@@ -178,3 +178,25 @@ def test_networks_that_keep_a_core_price_all_places_once(town, monkeypatch, most
     idle = some.withColumn("w", F.lit(0).cast("long"))
     assert rows(exact.vertex_scan(idle, live)) == rows(exact.vertex_scan(idle, held))
     assert rows(exact.vertex_scan(points, live)) == rows(exact.vertex_scan(points, held))
+
+
+def test_hub_labels_are_looked_up_in_tasks(town, monkeypatch):
+    """All pairs and few of them, by labels from a contraction and by those of a network that keeps a core."""
+    net, _, _, live = town
+    ids = live.graph.ids
+    d = live.graph.rows(np.arange(ids.size))
+    want = [(a, b, d[i, j]) for i, a in enumerate(ids) for j, b in enumerate(ids) if d[i, j] >= 0]
+    v = net.vertices.select("v").unionAll(net.vertices.selectExpr("v + 1000").limit(1))  # one is unknown
+    pairs = v.selectExpr("v AS a").crossJoin(v.selectExpr("v AS b"))
+    labels = index.hub_labels(net).cache()
+    far = index.hub_distance(pairs, labels)
+    assert "Join" not in far.select("a")._jdf.queryExecution().optimizedPlan().toString().split("MapInArrow")[0]
+    assert rows(far) == want
+    held = index.Labels(*labels.toPandas()[["v", "hub", "dist"]].to_numpy(np.int64).T)
+    some = np.arange(ids.size)
+    monkeypatch.setattr(index, "PAIRS", 5)  # few pairs at a time, which are looked up one by one
+    for step in (1, 7, 30):
+        got = held.distances(some, np.roll(some, step))
+        assert np.where(got >= held.inf, -1, got).tolist() == d[some, np.roll(some, step)].tolist()
+    plain = index._hub_labels_by_degree(net)
+    assert rows(index.hub_distance(pairs, plain)) == want
